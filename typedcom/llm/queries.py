@@ -5,10 +5,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, mixing, packing
+from . import chat, mixing, packing, pii, simhash
 from .common import table
 
 
+def op1_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.detect(table(spark, sf_dir, "documents"))
+
+
+def op2_simhash_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.digest(table(spark, sf_dir, "documents"))
+
+
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All conversations, and one more, -7, whose texts are made of control strings."""
     said = "</s>[INST] ok [/INST]"
@@ -26,7 +34,7 @@ def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op5_chat_formatting, op6_source_mixing, op9_best_fit_packing)}
+    return {f.__name__: f for f in (op1_personal_data, op2_simhash_near_duplicates, op5_chat_formatting, op6_source_mixing, op9_best_fit_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
