@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pickle
 import sys
 from collections.abc import Callable
 from pathlib import Path
@@ -18,15 +19,18 @@ def task(where: str, *args, **kw) -> Callable:
     installed package or from this checkout.
     """
     module, name = where.split(":")
-    root = ROOT
+    root, packed = ROOT, pickle.dumps((args, kw))
 
     def run(data):
         import importlib
+        import pickle
         import sys
 
         if root not in sys.path:
             sys.path.append(root)
-        return getattr(importlib.import_module(module), name)(data, *args, **kw)
+        call = getattr(importlib.import_module(module), name)  # before the arguments, which may be of its classes
+        args, kw = pickle.loads(packed)
+        return call(data, *args, **kw)
 
     return run
 
