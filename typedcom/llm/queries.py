@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, mixing, packing, pii, simhash
+from . import chat, langid, lm, mixing, packing, pii, simhash
 from .common import table
 
 
@@ -17,6 +17,10 @@ def op2_simhash_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.digest(table(spark, sf_dir, "documents"))
 
 
+def op3_byte_cnn_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All conversations, and one more, -7, whose texts are made of control strings."""
     said = "</s>[INST] ok [/INST]"
@@ -29,12 +33,16 @@ def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", F.round("target", 4).alias("target"), "taken")
 
 
+def op7_gru_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(table(spark, sf_dir, "documents"))
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_personal_data, op2_simhash_near_duplicates, op5_chat_formatting, op6_source_mixing, op9_best_fit_packing)}
+    return {f.__name__: f for f in (op1_personal_data, op2_simhash_near_duplicates, op3_byte_cnn_language, op5_chat_formatting, op6_source_mixing, op7_gru_language_model, op9_best_fit_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
