@@ -14,6 +14,7 @@ packed each.  An empty table gives an empty result.
 
 from __future__ import annotations
 
+import re
 import zlib
 from bisect import bisect_left, insort
 from collections import defaultdict
@@ -28,12 +29,24 @@ from ..plans.remote import task
 
 CAPACITY = 2048
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-#: Chunks of text whose ids a worker remembers; beyond that it starts anew.
-MEMO = 300_000
-BUCKET_ROWS = 50_000
+#: Chunks and letter runs whose ids a worker remembers, the first it meets; others are encoded each time.
+MEMO = 400_000
+BUCKET_ROWS = 2_000
 
 _tokenizer: dict[str, object] = {}
-_memo: dict[bytes, bytes] = {}
+_chunks: dict[bytes, bytes] = {}
+_runs: dict[str, bytes] = {}
+#: The tokenizer file's own pre-token pattern.
+PRE_TOKENS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: Texts of these characters are already in normal form C and have one-to-one lower case.
+PLAIN = re.compile("[!-~À-ÿ]+")
+
+
+def _visible_bytes() -> dict[int, str]:
+    """Byte-level alphabet: printable Latin-1 bytes stand for themselves, the others for characters from 256 on."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    byte = {b: chr(b) for b in own} | {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in own)}
+    return {c: "".join(byte[b] for b in chr(c).encode()) for c in range(256)}
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -44,38 +57,47 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
 
 def _encoder(name: str):
     if name not in _tokenizer:
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        import regex
         from tokenizers import Tokenizer
 
-        _tokenizer.clear()
-        _memo.clear()
-        _tokenizer[name] = Tokenizer.from_file(tokenizer_path(name))
+        whole = Tokenizer.from_file(tokenizer_path(name))
+        for memo in (_tokenizer, _chunks, _runs):
+            memo.clear()
+        _tokenizer[name] = (whole, whole.model, regex.compile(PRE_TOKENS).findall, _visible_bytes())
     return _tokenizer[name]
 
 
+def _ids(ids) -> bytes:
+    return b"".join([i.to_bytes(4, "little") for i in ids])
+
+
 def encode_bytes(texts: list[bytes | None], name: str) -> list[bytes]:
     """Little-endian 32-bit ids of each text.
 
     This tokenizer's pre-tokenizer never joins across white space, so a text's ids are those of
-    its chunks between white space, and a chunk seen before is looked up.
+    its chunks between white space, and a chunk met before is looked up.  A new chunk of plain
+    characters is split as the pre-tokenizer would, so that only its new letter runs need merges;
+    any other chunk goes through the whole tokenizer.
     """
-    enc, out = _encoder(name), []
-    for text in texts:
-        words = (text or b"").split()
-        try:
-            out.append(b"".join([_memo[w] for w in words]))
-            continue
-        except KeyError:
-            new = list({w for w in words if w not in _memo})
-        if len(_memo) + len(new) > MEMO:
-            _memo.clear()
-            new = list(set(words))
-        for w, e in zip(new, enc.encode_batch([w.decode("utf-8", "replace") for w in new], add_special_tokens=False), strict=True):
-            _memo[w] = b"".join(i.to_bytes(4, "little") for i in e.ids)
-        out.append(b"".join([_memo[w] for w in words]))
-    return out
+    whole, model, split, visible = _encoder(name)
+
+    def run(p: str) -> bytes:
+        out = _ids([t.id for t in model.tokenize(p.translate(visible))])
+        if len(_runs) < MEMO:
+            _runs[p] = out
+        return out
+
+    def chunk(w: bytes) -> bytes:
+        s = w.decode("utf-8", "replace")
+        if "<|" in s or not PLAIN.fullmatch(s):
+            out = _ids(whole.encode(s, add_special_tokens=False).ids)
+        else:
+            out = b"".join([_runs.get(p) or run(p) for p in split(s.lower())])
+        if len(_chunks) < MEMO:
+            _chunks[w] = out
+        return out
+
+    return [b"".join([_chunks[w] if w in _chunks else chunk(w) for w in (text or b"").split()]) for text in texts]
 
 
 def pieces_of(batches, name: str, capacity: int):
