@@ -19,7 +19,7 @@ from pyspark.sql.window import Window
 from ..plans.durable import cut
 from .common import word_count
 
-WEIGHTS, SHARE, MOST, SEED, BUCKET_ROWS = (5, 2, 1), 1.5, 2.0, "mix-1", 50_000
+WEIGHTS, SHARE, MOST, SEED, BUCKET_ROWS = (5, 2, 1), 1.5, 2.0, "mix-1", 2_000
 
 
 def shuffle_key(doc_id):
