@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, langid, lm, mixing, packing, pii, simhash
+from . import chat, embeddings, langid, licenses, lm, mixing, packing, pii, quality, simhash
 from .common import table
 
 
@@ -21,6 +21,10 @@ def op3_byte_cnn_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(table(spark, sf_dir, "documents"))
 
 
+def op4_robust_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge(table(spark, sf_dir, "documents")).drop("distance")
+
+
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All conversations, and one more, -7, whose texts are made of control strings."""
     said = "</s>[INST] ok [/INST]"
@@ -37,13 +41,21 @@ def op7_gru_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm.score(table(spark, sf_dir, "documents"))
 
 
+def op8_projection_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.find(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_personal_data, op2_simhash_near_duplicates, op3_byte_cnn_language, op5_chat_formatting, op6_source_mixing, op7_gru_language_model, op9_best_fit_packing)}
+    return {f.__name__: f for f in (op1_personal_data, op2_simhash_near_duplicates, op3_byte_cnn_language, op4_robust_quality, op5_chat_formatting, op6_source_mixing, op7_gru_language_model, op8_projection_forest, op9_best_fit_packing, op10_license_scan)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_source_mixing": mixing.SQL}
+    return {"op6_source_mixing": mixing.SQL, "op8_projection_forest": embeddings.SQL}
