@@ -66,6 +66,20 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MO
     return d.select("doc_id", "source", "size", "source_size", "target", (F.col("rounds") * F.col("size") + last).cast("long").alias("taken"), "key", "rounds", last.cast("long").alias("last"))
 
 
+def repeat(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
+    """The documents, each as often as the mix takes it: once for each whole round and once if it comes no later than the cut of the last one.
+
+    As documents are in order of key and id, a source's cut is one place in that order: only a row
+    per source meets the texts, and they are not shuffled.
+    """
+    m = mix(docs, weights, share, most)
+    edges = cut(m.groupBy("source").agg(F.max("rounds").alias("rounds"), F.max(F.when(F.col("last") > 0, F.struct("key", "doc_id"))).alias("edge")), "cuts").alias("m")
+    d, doc_id = docs.alias("d"), F.col("d.doc_id").cast("long")
+    last = F.coalesce(F.struct(shuffle_key(doc_id).alias("key"), doc_id.alias("doc_id")) <= F.col("m.edge"), F.lit(False))
+    times = F.col("m.rounds") + last.cast("long")
+    return d.join(edges, F.col("d.source").cast("string").eqNullSafe(F.col("m.source"))).withColumn("m.n", F.explode(F.when(times > 0, F.sequence(F.lit(1).cast("long"), times)))).select("d.*")
+
+
 SIZE = "coalesce(len(regexp_extract_all(text, '[^ \\t\\n\\x0B\\f\\r]+')), 0)"
 SQL = f"""
 WITH d AS (SELECT doc_id, source, {SIZE}::BIGINT AS size,
