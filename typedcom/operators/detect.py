@@ -55,9 +55,11 @@ def needs(s: RuleSet) -> Column:
     return F.create_map(*[x for lab, rs in m.items() for x in (F.lit(lab), F.array(*[F.struct(F.lit(d).alias("dst"), F.lit(k).alias("k")) for d, k in rs]))])
 
 
-def rule_arcs(g: TypedGraph, s: RuleSet) -> DataFrame:
-    """Arcs that some rule of their source counts: a filter on two label columns."""
-    pair = reduce(lambda a, b: a | b, [(F.col("src_label") == r.src) & (F.col("dst_label") == r.dst) for r in s.rules], F.lit(False))
+def rule_arcs(g: TypedGraph, s: RuleSet, either: bool = False) -> DataFrame:
+    """Arcs that some rule of their source counts, or (either) of one of their ends: a filter on two label columns."""
+    pairs = {(r.src, r.dst) for r in s.rules}
+    pairs |= {(b, a) for a, b in pairs} if either else set()
+    pair = reduce(lambda a, b: a | b, [(F.col("src_label") == a) & (F.col("dst_label") == b) for a, b in sorted(pairs)], F.lit(False))
     return g.arcs.where(pair)
 
 
@@ -157,6 +159,7 @@ def detect_frontier(g: TypedGraph, s: RuleSet, counted: bool = True, local_casca
     """
     g = g.concerned(s.concerned)
     arcs = rule_arcs(g, s)
+    mutual = rule_arcs(g, s, True)  # for the kernel, which follows arcs from the fallen
     # notices travel against the arcs that are counted
     back = arcs.select(F.col("dst").alias("from"), F.col("dst_label").alias("what"), F.col("src").alias("to"))
     state = cut(counters(g, s), "state")
@@ -164,9 +167,9 @@ def detect_frontier(g: TypedGraph, s: RuleSet, counted: bool = True, local_casca
     while True:
         if finish_below:
             stand = state.select("id", "label")
-            n = arcs.join(stand.select(F.col("id").alias("src")), "src", "left_semi").limit(finish_below + 1).count()
+            n = mutual.join(stand.select(F.col("id").alias("src")), "src", "left_semi").limit(finish_below + 1).count()
             if n <= finish_below:
-                live = arcs.join(stand.select(F.col("id").alias("src")), "src", "left_semi").join(stand.select(F.col("id").alias("dst")), "dst", "left_semi")
+                live = mutual.join(stand.select(F.col("id").alias("src")), "src", "left_semi").join(stand.select(F.col("id").alias("dst")), "dst", "left_semi")
                 end = cut(_finished(stand, live, s, i), "finish")
                 rounds = reduce(DataFrame.unionByName, gone, end)
                 return _detected(g, s, rounds, {"rounds": i, "tests": tests, "notices": notices, "finished_locally": True}, True)
