@@ -208,7 +208,7 @@ def judged_search(name: str, method: str) -> Query:
         g, s = case(spark, d, name)
         q = _members(g, s, START[name])
         best = cut(se.search_exact(g, s, q), "best")
-        found = {"greedy": lambda: se.search_greedy(g, s, q), "local": lambda: se.search_local(g, s, q), "indexed": lambda: se.search_local_indexed(g, s, q), "all": lambda: se.search_all(g, s)}[method]()
+        found = {"greedy": lambda: se.search_greedy(g, s, q), "local": lambda: se.search_local(g, s, q), "indexed": lambda: se.search_local_indexed(g, s, q), "all": lambda: se.search_all(g, s).withColumn("query_id", KEY("q"))}[method]()
         return judged(g, s, cut(found, "found"), best)
 
     return run
