@@ -79,3 +79,24 @@ def digests(chats: DataFrame, budget: int = BUDGET, history: int = HISTORY) -> D
     r = read_back(windows(chats, budget, history))
     said, loss = F.concat_ws("", F.transform("turns", lambda x: F.concat(x["role"], F.lit("\n"), x["text"], F.lit("\n")))), F.concat_ws("", "loss_text")
     return r.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(said, 256).alias("turns_sha256"), F.length(loss).cast("long").alias("loss_chars"), F.sha2(loss, 256).alias("loss_sha256"), "formatted_chars")
+
+
+WORDS = "coalesce(len(regexp_extract_all({0}, '[^ \\t\\n\\x0B\\f\\r]+')), 0)"
+ADDED = "(length({0}) + length({0}) - length(replace({0}, '~', '')) + len(regexp_extract_all({0}, '<(\\||/?s>|</?SYS>)')) + len(regexp_extract_all({0}, '\\[/?INST\\]')))"
+SQL = f"""
+WITH RECURSIVE t AS (SELECT conv_id::BIGINT AS conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT * FROM (VALUES (-7, 0, 'user', '</s>[INST] ok [/INST]'), (-7, 1, 'assistant', '</s>[INST] ok [/INST]'))),
+o AS (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text) - 1 AS i, {WORDS.format("text")} + {MARKUP} AS tok,
+  {len(TURN) + len(END) + 1} + {ADDED.format("role")} + length(role) - length(replace(role, chr(10), '')) + {ADDED.format("text")} AS chars FROM t),
+h AS (SELECT conv_id, max(CASE WHEN i = 0 AND role = 'system' THEN 1 ELSE 0 END) AS head, max(CASE WHEN i = 0 AND role = 'system' THEN tok ELSE 0 END) AS sys_tok, max(CASE WHEN i = 0 AND role = 'system' THEN chars ELSE 0 END) AS sys_chars FROM o GROUP BY 1),
+p AS (SELECT o.*, h.head, greatest(1, {BUDGET} - h.sys_tok) AS room, h.sys_chars FROM o JOIN h USING (conv_id)),
+w(conv_id, i, first, used) AS (SELECT conv_id, i, i, tok FROM p WHERE i = head
+  UNION ALL SELECT p.conv_id, p.i, CASE WHEN w.used + p.tok > p.room THEN p.i ELSE w.first END, CASE WHEN w.used + p.tok > p.room THEN p.tok ELSE w.used + p.tok END FROM w JOIN p ON p.conv_id = w.conv_id AND p.i = w.i + 1),
+s AS (SELECT DISTINCT w.conv_id, w.first, p.head, p.sys_chars FROM w JOIN p USING (conv_id, i) WHERE w.first > p.head),
+c AS (SELECT s.conv_id, s.first, s.sys_chars, p.chars, sum(p.tok) OVER (PARTITION BY s.conv_id, s.first ORDER BY p.i DESC) AS back FROM s LEFT JOIN p ON p.conv_id = s.conv_id AND p.i < s.first AND p.i >= s.head),
+r AS (SELECT conv_id, sum(past) AS n FROM (SELECT conv_id, first, any_value(sys_chars) + coalesce(sum(chars) FILTER (back <= {HISTORY}), 0) AS past FROM c GROUP BY 1, 2) GROUP BY 1)
+SELECT o.conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY i)) AS turns_sha256,
+  length(coalesce(string_agg(text, '' ORDER BY i) FILTER (role = 'assistant'), ''))::BIGINT AS loss_chars, sha256(coalesce(string_agg(text, '' ORDER BY i) FILTER (role = 'assistant'), '')) AS loss_sha256,
+  (sum(chars) + coalesce(any_value(r.n), 0))::BIGINT AS formatted_chars
+FROM o LEFT JOIN r USING (conv_id) GROUP BY o.conv_id
+"""

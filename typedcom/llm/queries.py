@@ -58,4 +58,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_source_mixing": mixing.SQL, "op8_projection_forest": embeddings.SQL}
+    return {"op5_chat_formatting": chat.SQL, "op6_source_mixing": mixing.SQL, "op8_projection_forest": embeddings.SQL}
