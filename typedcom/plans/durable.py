@@ -16,6 +16,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}
+_MADE: set[str] = set()
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -33,10 +34,23 @@ def shared_folder(spark: SparkSession) -> str:
     return _OWN[sc.applicationId]
 
 
+def own_folder(spark: SparkSession) -> str:
+    """This application's part of the shared folder; the file system deletes it when the application ends."""
+    app = spark.sparkContext.applicationId
+    path = f"{shared_folder(spark)}/typedcom-{app}"
+    if app not in _MADE:
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        fs = where.getFileSystem(spark._jsc.hadoopConfiguration())
+        fs.mkdirs(where)
+        fs.deleteOnExit(where)
+        _MADE.add(app)
+    return path
+
+
 def cut(df: DataFrame, tag: str = "t") -> DataFrame:
     """Write df once to the shared folder and return a reader of that table."""
     spark = df.sparkSession
-    path = f"{shared_folder(spark)}/typedcom-{tag}-{uuid.uuid4().hex}"
+    path = f"{own_folder(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._typedcom_path = path

@@ -169,9 +169,11 @@ SELECT t.k, t.a, t.b, t.c, t.i, t.n, least(p.s, q.s, r.s) AS low FROM tk t JOIN
 JOIN (SELECT k, u, v, count(*) AS s FROM (SELECT k, a AS u, b AS v FROM tk UNION ALL SELECT k, a, c FROM tk UNION ALL SELECT k, b, c FROM tk) GROUP BY 1, 2, 3) q ON q.k = t.k AND q.u = t.a AND q.v = t.c
 JOIN (SELECT k, u, v, count(*) AS s FROM (SELECT k, a AS u, b AS v FROM tk UNION ALL SELECT k, a, c FROM tk UNION ALL SELECT k, b, c FROM tk) GROUP BY 1, 2, 3) r ON r.k = t.k AND r.u = t.b AND r.v = t.c) WHERE low >= k - 2) WHERE n < before),
 tl AS MATERIALIZED (SELECT k, a, b, c FROM (SELECT *, max(i) OVER (PARTITION BY k) AS m FROM tk) WHERE i = m),
-sides AS (SELECT k, u, v, count(*) AS s FROM (SELECT k, a AS u, b AS v FROM tl UNION ALL SELECT k, a, c FROM tl UNION ALL SELECT k, b, c FROM tl) GROUP BY 1, 2, 3)""") + f"SELECT e.src & {MASK} AS u, e.dst & {MASK} AS v, coalesce(max(s.k), 2)::BIGINT AS trussness FROM e LEFT JOIN sides s ON s.u = e.src AND s.v = e.dst AND s.s >= s.k - 2 GROUP BY 1, 2"
+sides AS MATERIALIZED (SELECT k, u, v, count(*) AS s FROM (SELECT k, a AS u, b AS v FROM tl UNION ALL SELECT k, a, c FROM tl UNION ALL SELECT k, b, c FROM tl) GROUP BY 1, 2, 3),
+whole AS MATERIALIZED (SELECT t.k, t.a, t.b, t.c FROM tl t JOIN sides p ON p.k = t.k AND p.u = t.a AND p.v = t.b AND p.s >= t.k - 2 JOIN sides q ON q.k = t.k AND q.u = t.a AND q.v = t.c AND q.s >= t.k - 2 JOIN sides r ON r.k = t.k AND r.u = t.b AND r.v = t.c AND r.s >= t.k - 2),
+held AS (SELECT k, a AS u, b AS v FROM whole UNION SELECT k, a, c FROM whole UNION SELECT k, b, c FROM whole)""") + f"SELECT e.src & {MASK} AS u, e.dst & {MASK} AS v, coalesce(max(s.k), 2)::BIGINT AS trussness FROM e LEFT JOIN held s ON s.u = e.src AND s.v = e.dst GROUP BY 1, 2"
     out["motif_triangles"] = with_(graph("co2")) + "SELECT array_to_string(list_sort([x.label, y.label, z.label]), '|') AS labels, count(*) AS n FROM e a JOIN e b ON b.src = a.dst JOIN e c ON c.src = a.src AND c.dst = b.dst JOIN v x ON x.id = a.src JOIN v y ON y.id = a.dst JOIN v z ON z.id = b.dst GROUP BY 1"
-    out["motif_cliques"] = detected("F2b") + "SELECT key AS q, true AS has_triangle FROM communities"
+    out["motif_cliques"] = detected("F2b") + "SELECT key AS q, true AS valid FROM communities"
     # measures
     out["label_similarity_pairs"] = with_(graph("co2"), similarity("SELECT src AS u, dst AS v FROM e JOIN v a ON a.id = src JOIN v b ON b.id = dst WHERE a.label = b.label")) + f"SELECT pr.u & {MASK} AS u, pr.v & {MASK} AS v, round(coalesce(sim, 0), 6) AS sim FROM pr LEFT JOIN sims USING (u, v)"
     inside = similarity("SELECT a.id AS u, b.id AS v FROM communities a JOIN communities b ON a.community_id = b.community_id AND a.label = b.label AND a.id < b.id")

@@ -18,7 +18,7 @@ from ..operators import mining as mi
 from ..operators import rounds as ro
 from ..operators import search as se
 from ..operators.components import components
-from ..plans.durable import cut, shared_folder
+from ..plans.durable import cut, own_folder
 from ..rules import Rule, RuleSet
 from ..sources import builders as bd
 from .. import workloads as wl
@@ -300,7 +300,7 @@ def _drained(stream: DataFrame, tag: str, mode: str = "append") -> DataFrame:
     import uuid
 
     spark = stream.sparkSession
-    base = f"{shared_folder(spark)}/typedcom-stream-{tag}-{uuid.uuid4().hex}"
+    base = f"{own_folder(spark)}/stream-{tag}-{uuid.uuid4().hex}"
     q = stream.writeStream.format("parquet").outputMode(mode).option("path", f"{base}/out").option("checkpointLocation", f"{base}/cp").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.read.schema(stream.schema).parquet(f"{base}/out")
@@ -310,7 +310,7 @@ def stream_equals_batch(spark, d):
     """Hourly activity from a stream with a watermark; windows still open at its end are left out on both sides."""
     from ..streaming.stream import events_stream, windowed_activity
 
-    out = _drained(windowed_activity(events_stream(spark, f"{d.rstrip('/')}/events.parquet"), "tumbling", late="1 hour"), "activity")
+    out = _drained(windowed_activity(events_stream(spark, f"{d.rstrip('/')}/events*.parquet"), "tumbling", late="1 hour"), "activity")
     return out.groupBy("event_type").agg(F.sum("n").cast("long").alias("n"))
 
 
@@ -400,11 +400,13 @@ def motif_triangles(spark, d):
 
 
 def motif_cliques(spark, d):
-    """Motif cliques around the vertices of two triangles; every two members of joined labels must be adjacent."""
+    """Motif cliques around the members of case F2b: any two of them with different labels, all of which the motif joins, are adjacent."""
     g, s = case(spark, d, "F2b")
     q = dt.detect_frontier(g, s).communities.select(F.col("id").alias("q"))
-    m = bl.motif_cliques(g, [("ECONOMY", "LARGE"), ("ECONOMY", "MEDIUM"), ("LARGE", "MEDIUM")], q)
-    return m.groupBy("q").agg(F.count(F.lit(1)).alias("n")).select(KEY("q").alias("q"), (F.col("n") >= 3).alias("has_triangle"))
+    m = cut(bl.motif_cliques(g, [("ECONOMY", "LARGE"), ("ECONOMY", "MEDIUM"), ("LARGE", "MEDIUM")], q).join(g.vertices.select("id", "label"), "id"), "cliques")
+    two = m.select("q", F.col("id").alias("src"), F.col("label").alias("x")).join(m.select("q", F.col("id").alias("dst"), F.col("label").alias("y")), "q").where("src < dst and x <> y")
+    bad = two.join(g.edges, ["src", "dst"], "left_anti").select("q").distinct().withColumn("bad", F.lit(True))
+    return m.groupBy("q").agg(F.count(F.lit(1)).alias("n")).join(bad, "q", "left").select(KEY("q").alias("q"), (F.col("bad").isNull() & (F.col("n") >= 2)).alias("valid"))
 
 
 def label_similarity_pairs(spark, d):

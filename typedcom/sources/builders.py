@@ -90,15 +90,18 @@ def activity(spark: SparkSession, sf_dir: str, kind: str | None = None) -> Typed
 def vectors(spark: SparkSession, sf_dir: str, top: int = 5) -> TypedGraph:
     """Vectors with edges to the `top` nearest by cosine; ties by id.  For small tables: all pairs are compared in blocks of the broadcast table, whose size is checked."""
     t = read(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.col("label").cast("string").alias("label"))
-    n = t.count()
-    if n > 50_000:
-        raise ValueError("the vector graph compares all pairs; it is meant for up to 50,000 vectors")
     near = knn(t, top)
     return TypedGraph(_vertices([(t, "V", "vec_id", F.col("label"))]), simple_edges(near.select(vertex_id("V", F.col("u")).alias("a"), vertex_id("V", F.col("v")).alias("b"))))
 
 
+#: Rows of a table that is sent to all workers to be compared with itself.
+KNN_ROWS = 60_000
+
+
 def knn(t: DataFrame, top: int) -> DataFrame:
-    """(u, v, rank): the nearest other vectors of each, by cosine rounded to 9 digits, then id."""
+    """(u, v, rank): the nearest other vectors of each, by cosine rounded to 9 digits, then id; for tables of up to KNN_ROWS."""
+    if t.limit(KNN_ROWS + 1).count() > KNN_ROWS:
+        raise ValueError("all pairs are compared: take the projection forest for more vectors")
     unit = t.withColumn("norm", F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))))
     a = unit.select(F.col("vec_id").alias("u"), F.col("embedding").alias("x"), F.col("norm").alias("m"))
     b = unit.select(F.col("vec_id").alias("v"), F.col("embedding").alias("y"), F.col("norm").alias("n"))

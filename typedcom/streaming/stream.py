@@ -12,7 +12,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from ..model import TypedGraph, vertex_id
 from ..operators.dynamic import GraphStore
 from ..operators.search import search_local_indexed
-from ..plans.durable import shared_folder
+from ..plans.durable import own_folder
 from ..rules import RuleSet
 from ..sources.builders import event_keys
 
@@ -109,5 +109,5 @@ def stream_search(changes: DataFrame, g: TypedGraph, s: RuleSet, queries: DataFr
         now = store.apply(batch.select("op", "src", "dst"))
         sink(search_local_indexed(now, s, queries).withColumn("batch_id", F.lit(batch_id)), batch_id)
 
-    where = checkpoint or f"{shared_folder(queries.sparkSession)}/stream-search"
+    where = checkpoint or f"{own_folder(queries.sparkSession)}/stream-search"
     return changes.writeStream.foreachBatch(each).option("checkpointLocation", where).trigger(availableNow=True).start()
