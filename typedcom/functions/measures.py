@@ -93,3 +93,17 @@ def timed(run, cap: float = 1e4) -> dict:
     rows = run().count()
     s = time.perf_counter() - t
     return {"seconds": s if s <= cap else float("inf"), "rows": rows, "status": "ok" if s <= cap else "inf"}
+
+
+def counter_cost(g: TypedGraph, s) -> dict:
+    """Seconds to build the counter table, its rows, and bytes at four per counter."""
+    from ..operators.detect import counters
+
+    t = time.perf_counter()
+    r = cut(counters(g, s), "counters").agg(F.count(F.lit(1)).alias("rows"), F.coalesce(F.sum(F.size("slack")), F.lit(0)).alias("n")).first()
+    return {"counter_seconds": time.perf_counter() - t, "rows": r["rows"], "counter_bytes": 4 * r["n"]}
+
+
+def index_size(found: DataFrame) -> DataFrame:
+    """(query_id, index_rows, index_bytes): probed vertices, each with an id and a round."""
+    return found.select("query_id", F.col("probe_size").alias("index_rows"), (F.col("probe_size") * 16).alias("index_bytes"))

@@ -199,6 +199,11 @@ def calc_round(g: Graph, v, rounds: dict) -> int:
     return INF if out >= INF or out + 1 > len(rounds) else out + 1
 
 
+def init_round(g: Graph, q) -> int:
+    """The round of q alone: never, if q needs nobody."""
+    return 1 if g.need[g.label[q]] else INF
+
+
 def raise_rounds(g: Graph, rounds: dict, seeds, mode: str = "literal") -> int:
     """Restores the index after insertions near the seeds; returns the recomputations.
 

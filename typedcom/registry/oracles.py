@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from ..rules import RuleSet
-from ..workloads import A, B, M
+from ..workloads import A, B, M, gen_rules
 from .cases import GRAPH, RULES, START
 from .sql import COMMUNITIES, F1, MASK, MINED, TRUTH, code, detected, graph, homogenised, peel, rules, similarity, subsets, with_
 
@@ -65,6 +65,10 @@ COMM = "SELECT community_id, label, key FROM communities"
 ROUNDS = "SELECT label, key, r FROM rounds"
 
 
+def detected_on(name: str, s: RuleSet) -> str:
+    return with_(graph(name), peel(s), COMMUNITIES)
+
+
 def _searched(case: str, rest: str) -> str:
     return with_(graph(GRAPH[case]), peel(RULES[case]), COMMUNITIES, subsets(case)) + rest
 
@@ -181,6 +185,16 @@ held AS (SELECT k, a AS u, b AS v FROM whole UNION SELECT k, a, c FROM whole UNI
     out["community_similarity_rule"] = detected("F2a").rstrip() + ",\n" + inside + "\n" + total
     five = with_(homogenised("co2"), peel(RuleSet.core(3)), COMMUNITIES) + "SELECT community_id, c.id, v0.label, c.key FROM communities c JOIN v0 USING (id)"
     out["community_similarity_mindegree"] = with_(graph("co2"), f"communities AS MATERIALIZED ({five})", inside) + total
+    out["sql_table_function"] = detected("F2b") + COMM
+    out["counter_table"] = with_(graph("marketf"), rules(RULES["F3"])) + "SELECT count(*) AS rows, (4 * sum((SELECT count(*) FROM rules r WHERE r.sl = v.label)))::BIGINT AS counter_bytes FROM v WHERE label IN (SELECT label FROM conc)"
+    parts = []
+    for k in (2, 5, 9):
+        sub = "'C', 'P', 'S'"
+        rule = detected_on("marketf", gen_rules(["C", "P", "S"], k, 3, equal=True)) + "SELECT community_id, id, label FROM communities"
+        degree = with_(homogenised("marketf", sub), peel(RuleSet.core(k)), COMMUNITIES) + "SELECT community_id, c.id, v0.label FROM communities c JOIN v0 USING (id)"
+        parts += [f"SELECT '{how}' AS how, {k}::BIGINT AS k, * FROM ({q})" for how, q in (("rule", rule), ("degree", degree))]
+    prof = "prof AS MATERIALIZED (SELECT id, list(n ORDER BY dst_label) AS p FROM (SELECT a.id, l.dst_label, coalesce(n.n, 0) AS n FROM v a CROSS JOIN (SELECT DISTINCT dst_label FROM n) l LEFT JOIN n ON n.id = a.id AND n.dst_label = l.dst_label) GROUP BY 1)"
+    out["similarity_by_cardinality"] = with_(graph("marketf"), "members AS MATERIALIZED (" + " UNION ALL ".join(parts) + ")", "n AS MATERIALIZED (SELECT src AS id, dst_label, count(*) AS n FROM arcs GROUP BY 1, 2)", prof, "g AS MATERIALIZED (SELECT how, k, community_id, label, p, count(*) AS c FROM members JOIN prof USING (id) GROUP BY 1, 2, 3, 4, 5)", "pr AS (SELECT a.how, a.k, a.label, CASE WHEN a.p = b.p THEN a.c * (a.c - 1) / 2 ELSE a.c * b.c END AS m, list_sum(list_transform(list_zip(a.p, b.p), lambda z: least(z[1], z[2]))) / nullif(list_sum(list_transform(list_zip(a.p, b.p), lambda z: greatest(z[1], z[2]))), 0)::DOUBLE AS s FROM g a JOIN g b ON a.how = b.how AND a.k = b.k AND a.community_id = b.community_id AND a.label = b.label AND a.p <= b.p)") + "SELECT how, k, label, round(sum(m * coalesce(s, 0)) / sum(m), 6) AS sim, sum(m)::BIGINT AS pairs FROM pr WHERE m > 0 GROUP BY 1, 2, 3"
     out["size_ratio"] = detected("F6") + "SELECT method, key AS q, true AS ratio_ok FROM communities, (VALUES ('exact'), ('greedy'), ('local'), ('indexed')) t(method) WHERE community_id = (SELECT community_id FROM communities WHERE key = 210)"
     found = truth_found(3)
     out["f1_best_mapping"] = found + "SELECT found_id, group_id, round(f1, 6) AS f1 FROM best"

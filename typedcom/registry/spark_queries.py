@@ -425,6 +425,37 @@ def community_similarity_mindegree(spark, d):
     return ms.community_similarity(g, c).select("community_id", "label", F.round("avg_sim", 6).alias("avg_sim"), "pairs")
 
 
+def similarity_by_cardinality(spark, d):
+    """Mean similarity of the pairs inside rule communities of equal cardinality k, and inside communities of minimum degree k, on the market graph."""
+    g = graph(spark, d, "marketf")
+    out = None
+    for k in (2, 5, 9):
+        s = wl.gen_rules(["C", "P", "S"], k, 3, equal=True)
+        rule = dt.detect_frontier(g, s).communities
+        h = g.concerned(s.concerned)
+        degree = bl.mindegree_detect(TypedGraph(h.vertices, g.edges.join(h.vertices.select(F.col("id").alias("src")), "src", "left_semi").join(h.vertices.select(F.col("id").alias("dst")), "dst", "left_semi")), k).communities.drop("label").join(g.vertices.select("id", "label"), "id")
+        for how, c in (("rule", rule), ("degree", degree)):
+            m = ms.community_similarity(g, cut(c, "communities")).groupBy("label").agg((F.sum(F.col("avg_sim") * F.col("pairs")) / F.sum("pairs")).alias("sim"), F.sum("pairs").alias("pairs")).select(F.lit(how).alias("how"), F.lit(k).cast("long").alias("k"), "label", F.round("sim", 6).alias("sim"), F.col("pairs").cast("long").alias("pairs"))
+            out = m if out is None else out.unionByName(m)
+    return out
+
+
+def sql_table_function(spark, d):
+    from ..functions.sql import register, text_of
+
+    g, s = case(spark, d, "F2b")
+    register(spark)
+    g.concerned(s.concerned).arcs.createOrReplaceTempView("typedcom_arcs")
+    return spark.sql(f"SELECT community_id, label, id & {MASK} AS key FROM rule_communities(TABLE(typedcom_arcs) WITH SINGLE PARTITION, '{text_of(s)}')")
+
+
+def counter_table(spark, d):
+    """Size of the counter table of case F3."""
+    g, s = case(spark, d, "F3")
+    c = ms.counter_cost(g, s)
+    return spark.createDataFrame([(c["rows"], c["counter_bytes"])], "rows long, counter_bytes long")
+
+
 def size_ratio(spark, d):
     g, s = case(spark, d, "F6")
     q = _members(g, s, START["F6"])
@@ -613,5 +644,5 @@ def queries() -> dict[str, Query]:
         **{f"windowed_activity_{k}": windowed_activity_of(k) for k in ("tumbling", "sliding", "session")},
         **{f"community_report_{k}": community_report(k) for k in ("cube", "rollup", "grouping_sets")},
     }
-    plain = (rule_check_market, qualified_round1_market, is_community_checks, rule_cardinality, edge_label_rules_lineitem, detect_empty_market_f, detect_min_size, detect_after_changes, components_copurchase, home_of_vertex, round_index_violations, peel_op_counts, drag_sets_f5, minimality_f5, local_equals_indexed, local_supersteps_f5, local_empty, candidate_prune_ablation, min_core_subgraph, clique_via_search, relevant_changes, dynamic_search_batch, sliding_window_edges, stream_equals_batch, late_rows, mine_rules_many, mine_rules_order, relax_rules, kcore_all_d, mindegree_search, ktruss_copurchase2, motif_triangles, motif_cliques, label_similarity_pairs, community_similarity_rule, community_similarity_mindegree, size_ratio, f1_best_mapping, f1_one_to_one, f1_summary_detect, f1_summary_search, f1_mindegree, gen_rules_cardinality, pick_query, gen_changes_hash, synthetic_degree_label_hist, vectors_knn_graph, corpus_graph_degrees, union_graph_label_stats, top_communities, removed_running_total, round_lag, community_diff, membership_asof_orders)
+    plain = (rule_check_market, qualified_round1_market, is_community_checks, rule_cardinality, edge_label_rules_lineitem, detect_empty_market_f, detect_min_size, detect_after_changes, components_copurchase, home_of_vertex, round_index_violations, peel_op_counts, drag_sets_f5, minimality_f5, local_equals_indexed, local_supersteps_f5, local_empty, candidate_prune_ablation, min_core_subgraph, clique_via_search, relevant_changes, dynamic_search_batch, sliding_window_edges, stream_equals_batch, late_rows, mine_rules_many, mine_rules_order, relax_rules, kcore_all_d, mindegree_search, ktruss_copurchase2, motif_triangles, motif_cliques, label_similarity_pairs, community_similarity_rule, community_similarity_mindegree, similarity_by_cardinality, sql_table_function, counter_table, size_ratio, f1_best_mapping, f1_one_to_one, f1_summary_detect, f1_summary_search, f1_mindegree, gen_rules_cardinality, pick_query, gen_changes_hash, synthetic_degree_label_hist, vectors_knn_graph, corpus_graph_degrees, union_graph_label_stats, top_communities, removed_running_total, round_lag, community_diff, membership_asof_orders)
     return named | {f.__name__: f for f in plain}
