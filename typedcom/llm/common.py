@@ -25,3 +25,10 @@ def word_count(text: Column) -> Column:
 
 def ascii_lower(raw: bytes) -> bytes:
     return raw.lower()  # bytes.lower() changes A-Z only
+
+
+def small(batches, rows: int = 512):
+    """Worker: the batches in slices of at most `rows` rows, so that what Python holds of them stays small."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)

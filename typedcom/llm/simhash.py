@@ -31,6 +31,7 @@ from pyspark.sql import functions as F
 from ..operators.components import components
 from ..plans.durable import cut
 from ..plans.remote import task
+from .common import small
 
 WORDS, RADIUS, PARTS, MOST, SEED = 3, 2, 3, 64, 42
 
@@ -54,7 +55,7 @@ def fingerprint(raw: bytes, words: int = WORDS, seed: int = SEED) -> int:
 
 def fingerprints_of(batches, words: int, seed: int):
     """Worker: doc_id and fingerprint of each row."""
-    for b in batches:
+    for b in small(batches):
         found = np.array([fingerprint(x or b"", words, seed) for x in b.column(1).cast(pa.binary()).to_pylist()], np.uint64)
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array(found.view(np.int64))], ["doc_id", "fp"])
 
@@ -200,7 +201,7 @@ def sketches_of(batches, families: int, words: int, keep: int, seed: int):
     from xxhash import xxh3_128_hexdigest, xxh64_intdigest
 
     odd = np.array([2 * xxh64_intdigest(str(k), seed) + 1 & (1 << 64) - 1 for k in range(families)], np.uint64)
-    for b in batches:
+    for b in small(batches):
         cols: list[list] = [[], [], [], []]
         for doc, raw in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), strict=True):
             w = (raw or b"").lower().split()
@@ -218,28 +219,48 @@ def sketches_of(batches, families: int, words: int, keep: int, seed: int):
         yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.list_(pa.int64())), pa.array(cols[3], pa.binary())], ["doc_id", "same", "fps", "low"])
 
 
-def similar(batches, keep: int, least: float):
-    """Worker: the pairs (a, b) whose Jaccard similarity, as their least hashes tell, is at least `least`."""
+def similar(batches, keep: int, least: float, doubt: float):
+    """Worker: the pairs (a, b) whose Jaccard similarity, as their least hashes tell, may be at least `least`, and whether that is sure."""
     for b in batches:
         p, q = (b.column(i).to_pylist() for i in (2, 3))
-        ok = []
+        ok, sure = [], []
         for x, y in zip(p, q, strict=True):
             x, y = np.frombuffer(x, "<u4"), np.frombuffer(y, "<u4")
             both, union = np.intersect1d(x, y, True), np.union1d(x, y)
-            if len(x) == keep or len(y) == keep:  # the least of the union are among the least of each
+            whole = len(x) < keep and len(y) < keep
+            if not whole:  # the least of the union are among the least of each
                 union = union[:keep]
                 both = both[both <= union[-1]]
-            ok.append(len(both) >= least * len(union))
+            share = len(both) / len(union)
+            ok.append(share >= (least if whole else least - doubt))
+            sure.append(whole or share >= least + doubt)
+        ok = pa.array(ok, pa.bool_())
+        yield pa.RecordBatch.from_arrays([b.column(0).filter(ok), b.column(1).filter(ok), pa.array(sure, pa.bool_()).filter(ok)], ["a", "b", "sure"])
+
+
+def shingles(raw: bytes, words: int) -> set[bytes]:
+    w = raw.lower().split()
+    return {b" ".join(x) for x in zip(*(w[k:] for k in range(words)), strict=False)} if len(w) > words else {b" ".join(w)}
+
+
+def exactly_similar(batches, words: int, least: float):
+    """Worker: the pairs (a, b) whose texts have at least that Jaccard similarity."""
+    for b in small(batches, 64):
+        p, q = (b.column(i).cast(pa.binary()).to_pylist() for i in (2, 3))
+        ok = []
+        for x, y in zip(p, q, strict=True):
+            s, t = shingles(x or b"", words), shingles(y or b"", words)
+            ok.append(len(s & t) >= least * len(s | t))
         yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
 
-def similar_documents(docs: DataFrame, families: int = 12, words: int = 5, least: float = 0.8, keep: int = 128, seed: int = SEED) -> DataFrame:
+def similar_documents(docs: DataFrame, families: int = 12, words: int = 5, least: float = 0.8, keep: int = 128, doubt: float = 0.16, seed: int = SEED) -> DataFrame:
     """One row per document: doc_id, component_id, where links join texts of Jaccard similarity `least` over shingles of `words` words.
 
     Shingle fingerprints of such texts differ in too many bits to look up, so candidates come from
     `families` independent fingerprints of the set of words: a changed word spoils five shingles but
     one word.  Candidates are verified on the least hashes of the shingles, which is exact for
-    texts of at most `keep` different ones.
+    texts of fewer than `keep` different ones; where these leave doubt, on the texts.
     """
     made = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(task("typedcom.llm.simhash:sketches_of", families, words, keep, seed), "doc_id long, same string, fps array<long>, low binary")
     made = cut(made, "sketches")
@@ -252,7 +273,13 @@ def similar_documents(docs: DataFrame, families: int = 12, words: int = 5, least
     asked = heads.unionByName(inside).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
     low = texts.select("first", "low")
     both = asked.join(low.select(F.col("first").alias("a"), F.col("low").alias("x")), "a").join(low.select(F.col("first").alias("b"), F.col("low").alias("y")), "b").select("a", "b", "x", "y")
-    links = both.mapInArrow(task("typedcom.llm.simhash:similar", keep, least), "a long, b long")
+    judged = cut(both.mapInArrow(task("typedcom.llm.simhash:similar", keep, least, doubt), "a long, b long, sure boolean"), "judged")
+    open_ = judged.where("not sure").select("a", "b")
+    ids = cut(open_.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "ids")
+    held = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(ids, "id", "left_semi")
+    held = cut(held, "texts")
+    pairs = open_.join(held.select(F.col("id").alias("a"), F.col("text").alias("s")), "a").join(held.select(F.col("id").alias("b"), F.col("text").alias("t")), "b").select("a", "b", "s", "t")
+    links = judged.where("sure").select("a", "b").unionByName(pairs.mapInArrow(task("typedcom.llm.simhash:exactly_similar", words, least), "a long, b long"))
     joined = components(links, "a", "b")
     least_id = texts.join(joined, texts["first"] == joined["id"], "left").select("same", F.coalesce("component_id", "first").alias("component_id"))
     return made.join(least_id, "same", "left").select("doc_id", "component_id")
