@@ -26,6 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.remote import task
+from .common import small
 
 #: Kinds of the base, in order, then those that only the field finds.
 KINDS = ("email", "ip", "card", "phone", "secret")
@@ -79,6 +80,8 @@ _HINT = {"secret": 0, "password": 0, "passwd": 0, "token": 0, "key": 0, "api": 0
 _WORD_MAIL = re.compile(r"[a-z0-9._%+-]+ ?(?:[\[({<] ?at ?[\])}>]| at |@) ?[a-z0-9-]+(?: ?(?:[\[({<] ?dot ?[\])}>]| dot |\.) ?[a-z0-9-]+)+", re.I)
 _FOUR = re.compile(r"\d{1,3}(?: ?(?:\.|\[\.\]) ?\d{1,3}){3}")
 _DIAL = re.compile(r"[+(]?[0-9][ ().0-9/-]+[0-9]")
+#: An added phone number begins with + or is written in groups of three, three and four: other long numbers are not phones.
+_DIALLED = re.compile(r"\+[0-9][ ().0-9-]+[0-9]|(?:[0-9]{1,3}[ .-])?(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}")
 _CARDLIKE = re.compile(r"[0-9]{4}(?:[ ._/-]?[0-9]{2,7}){2,4}")
 _HEX = re.compile(r"[0-9a-f]{16,}|[0-9A-F]{16,}")
 _CODE = re.compile(r"[A-Za-z0-9_/+=-]{18,}")
@@ -304,7 +307,7 @@ def passes(kind: int, s: str) -> bool:
     if kind == 2:
         return 14 <= len(digits) <= 19 and luhn(digits) and len(set(digits)) > 2
     if kind == 3:
-        return 10 <= len(digits) <= 15 and bool(_DIAL.fullmatch(s))
+        return 10 <= len(digits) <= 15 and bool(_DIALLED.fullmatch(s))
     return len(s) >= 12 and bool(digits) and bool(re.search("[A-Za-z]", s))
 
 
@@ -379,7 +382,7 @@ FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_s
 def found_in(batches, w: list, move: list):
     """Worker: what FOUND names, for each row."""
     w, move = np.array(w), np.array(move)
-    for b in batches:
+    for b in small(batches):
         cols: list[list] = [[] for _ in range(6)]
         for text in b.column(1).to_pylist():
             base, spans = find(text or "", w, move)
@@ -407,7 +410,7 @@ def masked(text: str, spans: list[tuple[int, int, int]]) -> str:
 def masked_in(batches, column: int, w: list, move: list):
     """Worker: the same rows with spans replaced by their kind."""
     w, move = np.array(w), np.array(move)
-    for b in batches:
+    for b in small(batches):
         texts = [None if t is None else masked(t, find(t, w, move)[1]) for t in b.column(column).to_pylist()]
         yield b.set_column(column, b.schema.field(column), pa.array(texts, b.schema.field(column).type))
 
