@@ -1,7 +1,7 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
 python bench.py            the headline queries
-python bench.py sweep      the paper's parameter sweeps, as tables (not run by the driver)
+python bench.py sweep      parameter sweeps, one JSON line per setting
 """
 
 from __future__ import annotations
