@@ -15,12 +15,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def word_count(text: Column) -> Column:
-    """Number of words of a text, 0 for null: a count of the places where a word begins.
+    """Number of words of a text, 0 for null.
 
-    Everything but white space collapses to one character class first, so no array of words is built.
+    Each word becomes one character and white space goes, so no array with an object per word is built.
     """
-    spaced = F.translate(F.coalesce(text, F.lit("")), SPACES[1:], " " * (len(SPACES) - 1))
-    return F.size(F.filter(F.split(spaced, " "), lambda w: w != "")).cast("long")
+    marks = F.regexp_replace(F.coalesce(text, F.lit("")), WORD, "x")
+    return F.length(F.translate(marks, SPACES, "")).cast("long")
 
 
 def ascii_lower(raw: bytes) -> bytes:

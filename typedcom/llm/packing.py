@@ -26,11 +26,12 @@ from pyspark.sql.window import Window
 
 from ..plans.durable import cut
 from ..plans.remote import task
+from .common import small
 
 CAPACITY = 2048
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 #: Chunks and letter runs whose ids a worker remembers, the first it meets; others are encoded each time.
-MEMO = 400_000
+MEMO = 200_000
 BUCKET_ROWS = 2_000
 
 _tokenizer: dict[str, object] = {}
@@ -103,7 +104,7 @@ def encode_bytes(texts: list[bytes | None], name: str) -> list[bytes]:
 def pieces_of(batches, name: str, capacity: int):
     """Worker: a row for each piece of each document of the batches."""
     step = 4 * capacity
-    for batch in batches:
+    for batch in small(batches):
         ids, texts = batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()
         cols: list[list] = [[], [], [], [], []]
         for at in range(0, len(ids), 64):
