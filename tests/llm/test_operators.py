@@ -170,6 +170,22 @@ def test_similar_documents(spark):
     assert {got[i] for i in range(6)} == {0} and all(got[10 + i] == 10 + i for i in range(10)) and got[31] == 30
 
 
+def test_similar_documents_cut_and_lengthened(spark):
+    rows, want = [], {}
+    for k, (n, m) in enumerate([(200, 180), (200, 165), (1000, 900), (1000, 820)] * 6):
+        w = words(n, 900 + k).split()
+        a = 100 * k
+        rows += [(a, " ".join(w)), (a + 1, " ".join(w[:m])), (a + 2, " ".join(w[n - m :]))]  # cut at either end; the whole text has a block more
+        want |= {a: a, a + 1: a, a + 2: a}
+    for k in range(20):
+        w = words(20, 2000 + k).split()
+        a = 100_000 + 10 * k
+        rows += [(a, " ".join(w)), (a + 1, " ".join([*w[:-1], "changed"])), (a + 2, " ".join([*w, "added"]))]
+        want |= {a: a, a + 1: a, a + 2: a}
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == want
+
+
 def test_language(docs, spark):
     en, fr = "the thing that was another shown with this ".split(), "être où déjà une élève français très ça ".split()
     r = random.Random(1)

@@ -23,6 +23,8 @@ are linked.  An empty table gives an empty result.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -196,27 +198,103 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, seed: int = SEED, parts
     return made.join(least, "fp", "left").select("doc_id", "fp", "component_id")
 
 
-def sketches_of(batches, families: int, words: int, keep: int, seed: int):
-    """Worker: per document a hash of its words, `families` fingerprints of its set of words, and the `keep` least hashes of its shingles."""
-    from xxhash import xxh3_128_hexdigest, xxh64_intdigest
+def tokens(raw: bytes, words: int, seed: int) -> np.ndarray:
+    """The different word shingles of one text, as sorted 64-bit hashes."""
+    from xxhash import xxh64_intdigest
+
+    w = raw.lower().split()
+    if len(w) <= words:
+        return np.array([xxh64_intdigest(b" ".join(w), seed)], np.uint64)
+    return np.unique(np.array([xxh64_intdigest(b" ".join(x), seed) for x in zip(*(w[k:] for k in range(words)), strict=False)], np.uint64))
+
+
+def tokens_of(batches, words: int, seed: int):
+    """Worker: one row per different shingle of each row."""
+    for b in small(batches, 64):
+        found = [tokens(x or b"", words, seed) for x in b.column(0).cast(pa.binary()).to_pylist()]
+        if found:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64))], ["token"])
+
+
+def common_tokens(docs: DataFrame, words: int, seed: int, sample: int = 5000, most: int = 100_000) -> tuple[bytes, bytes]:
+    """Shingles that a sample of the documents (a fiftieth, `sample` at least) holds three times or more, sorted, and how often.
+
+    They only tell which shingles to put last: any list gives the same links.
+    """
+    n = docs.count()
+    part = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(n)) < max(sample, n // 50)) if n > sample else docs
+    seen = part.select("text").mapInArrow(task("typedcom.llm.simhash:tokens_of", words, seed), "token long").groupBy("token").count().where("count >= 3")
+    rows = seen.orderBy(F.desc("count"), "token").limit(most).toPandas()
+    token, count = rows["token"].to_numpy(np.int64).view(np.uint64), rows["count"].to_numpy(np.int64)
+    at = np.argsort(token)
+    return token[at].tobytes(), count[at].tobytes()
+
+
+def prefix(t: np.ndarray, least: float, common: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """The first n - ceil(least * n) + 1 shingles in one order for all texts, common ones last.
+
+    Two sets of which one holds fewer than that many shingles that the other lacks share one of these.
+    """
+    if len(common):
+        at = np.minimum(np.searchsorted(common, t), len(common) - 1)
+        t = t[np.lexsort((t, np.where(common[at] == t, count[at], 0)))]
+    return t[: len(t) - math.ceil(least * len(t) - 1e-9) + 1]
+
+
+def sketches_of(batches, words: int, least: float, keep: int, seed: int, common: bytes, count: bytes):
+    """Worker: per document a hash of its words, the number of its shingles, its prefix of them, and the `keep` least of their hashes."""
+    from xxhash import xxh3_128_hexdigest
 
-    odd = np.array([2 * xxh64_intdigest(str(k), seed) + 1 & (1 << 64) - 1 for k in range(families)], np.uint64)
+    common, count = np.frombuffer(common, np.uint64), np.frombuffer(count, np.int64)
     for b in small(batches):
-        cols: list[list] = [[], [], [], []]
-        for doc, raw in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), strict=True):
-            w = (raw or b"").lower().split()
-            h = np.array([xxh64_intdigest(x, seed) for x in set(w)], np.uint64)
-            fps = []
-            for m in odd:  # multiply and shift: other bits from the same hashes
-                x = (h ^ (h >> np.uint64(29))) * m
-                x ^= x >> np.uint64(32)
-                bits = np.unpackbits(x.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-                fps.append(int(np.packbits(2 * bits > len(h), bitorder="little").view("<i8")[0]))
-            s = {xxh64_intdigest(b" ".join(x), seed) >> 32 for x in zip(*(w[k:] for k in range(words)), strict=False)} if len(w) > words else {xxh64_intdigest(b" ".join(w), seed) >> 32}
-            low = np.sort(np.fromiter(s, np.uint32, len(s)))[:keep]
-            for c, v in zip(cols, (doc, xxh3_128_hexdigest(b" ".join(w)), fps, low.astype("<u4").tobytes()), strict=True):
-                c.append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.list_(pa.int64())), pa.array(cols[3], pa.binary())], ["doc_id", "same", "fps", "low"])
+        same, n, first, low = [], [], [], []
+        for raw in b.column(1).cast(pa.binary()).to_pylist():
+            t = tokens(raw or b"", words, seed)
+            same.append(xxh3_128_hexdigest(b" ".join((raw or b"").lower().split())))
+            n.append(len(t))
+            first.append(prefix(t, least, common, count).view(np.int64))
+            low.append(np.unique((t >> np.uint64(32)).astype("<u4"))[:keep].tobytes())
+        yield pa.RecordBatch.from_arrays([b.column(0).cast(pa.int64()), pa.array(same, pa.string()), pa.array(n, pa.int32()), pa.array(first, pa.list_(pa.int64())), pa.array(low, pa.binary())], ["doc_id", "same", "n", "first", "low"])
+
+
+def possible(n, p, m, q, least: float) -> np.ndarray:
+    """Whether sets of n and m shingles that share those at places p and q, and none before, can be similar enough."""
+    return np.minimum(n - p, m - q) >= least / (1 + least) * (n.astype(float) + m) - 1e-6
+
+
+def meeting(batches, least: float, most: int):
+    """Worker: rows (token, id, n, at) sorted by token and id become the pairs (a, b) that can be similar enough.
+
+    Up to `most` texts with a shingle are all paired; of more, each with the first.
+    """
+    held = None
+    for b in batches:
+        rows = [b.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
+        if held is not None:
+            rows = [np.concatenate([x, y]) for x, y in zip(held, rows, strict=True)]
+        if not len(rows[0]):
+            continue
+        last = np.searchsorted(rows[0], rows[0][-1])  # the last token may go on in the next batch
+        held = [x[last:] for x in rows]
+        yield from _met([x[:last] for x in rows], least, most)
+    if held is not None:
+        yield from _met(held, least, most)
+
+
+def _met(rows: list[np.ndarray], least: float, most: int):
+    token, doc, n, at = rows
+    if not len(token):
+        return
+    start = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
+    size = np.diff(np.r_[start, len(token)])
+    for k in np.unique(size[size > 1]):
+        x, y = np.triu_indices(k, 1) if k <= most else (np.zeros(k - 1, np.int64), np.arange(1, k))
+        own = start[size == k]
+        step = max(1, 500_000 // len(x))
+        for i in range(0, len(own), step):
+            a, b = ((own[i : i + step, None] + z[None, :]).ravel() for z in (x, y))
+            ok = possible(n[a], at[a], n[b], at[b], least)
+            yield pa.RecordBatch.from_arrays([pa.array(doc[a[ok]]), pa.array(doc[b[ok]])], ["a", "b"])
 
 
 def similar(batches, keep: int, least: float, doubt: float):
@@ -254,34 +332,37 @@ def exactly_similar(batches, words: int, least: float):
         yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
 
-def similar_documents(docs: DataFrame, families: int = 12, words: int = 5, least: float = 0.8, keep: int = 128, doubt: float = 0.16, seed: int = SEED) -> DataFrame:
-    """One row per document: doc_id, component_id, where links join texts of Jaccard similarity `least` over shingles of `words` words.
-
-    Shingle fingerprints of such texts differ in too many bits to look up, so candidates come from
-    `families` independent fingerprints of the set of words: a changed word spoils five shingles but
-    one word.  Candidates are verified on the least hashes of the shingles, which is exact for
-    texts of fewer than `keep` different ones; where these leave doubt, on the texts.
-    """
-    made = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(task("typedcom.llm.simhash:sketches_of", families, words, keep, seed), "doc_id long, same string, fps array<long>, low binary")
-    made = cut(made, "sketches")
-    texts = cut(made.groupBy("same").agg(F.min("doc_id").alias("first"), F.min("fps").alias("fps"), F.min("low").alias("low")).where("first is not null"), "texts")
-    each = cut(texts.select("first", F.posexplode("fps").alias("k", "fp")), "each")
-    fps = cut(each.groupBy("k", "fp").agg(F.min("first").alias("head")), "distinct")
-    pairs = near_pairs(fps.select("k", "fp"), families)
-    heads = pairs.join(fps.select("k", F.col("fp").alias("src"), F.col("head").alias("a")), ["k", "src"]).join(fps.select("k", F.col("fp").alias("dst"), F.col("head").alias("b")), ["k", "dst"]).select("a", "b")
-    inside = each.join(fps, ["k", "fp"]).where("first <> head").select(F.col("head").alias("a"), F.col("first").alias("b"))
-    asked = heads.unionByName(inside).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
-    low = texts.select("first", "low")
-    both = asked.join(low.select(F.col("first").alias("a"), F.col("low").alias("x")), "a").join(low.select(F.col("first").alias("b"), F.col("low").alias("y")), "b").select("a", "b", "x", "y")
+def _alike(docs: DataFrame, texts: DataFrame, asked: DataFrame, words: int, least: float, keep: int, doubt: float) -> DataFrame:
+    """Those of the pairs (a, b) whose texts have at least that similarity."""
+    low = texts.select("id", "low")
+    both = asked.join(low.select(F.col("id").alias("a"), F.col("low").alias("x")), "a").join(low.select(F.col("id").alias("b"), F.col("low").alias("y")), "b").select("a", "b", "x", "y")
     judged = cut(both.mapInArrow(task("typedcom.llm.simhash:similar", keep, least, doubt), "a long, b long, sure boolean"), "judged")
     open_ = judged.where("not sure").select("a", "b")
     ids = cut(open_.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "ids")
     held = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(ids, "id", "left_semi")
     held = cut(held, "texts")
     pairs = open_.join(held.select(F.col("id").alias("a"), F.col("text").alias("s")), "a").join(held.select(F.col("id").alias("b"), F.col("text").alias("t")), "b").select("a", "b", "s", "t")
-    links = judged.where("sure").select("a", "b").unionByName(pairs.mapInArrow(task("typedcom.llm.simhash:exactly_similar", words, least), "a long, b long"))
+    return cut(judged.where("sure").select("a", "b").unionByName(pairs.mapInArrow(task("typedcom.llm.simhash:exactly_similar", words, least), "a long, b long")), "links")
+
+
+def similar_documents(docs: DataFrame, words: int = 5, least: float = 0.8, keep: int = 128, doubt: float = 0.16, seed: int = SEED, most: int = MOST) -> DataFrame:
+    """One row per document: doc_id, component_id, where links join texts of Jaccard similarity `least` over shingles of `words` words.
+
+    Candidates are complete whatever the edit: texts so similar share a shingle among the first
+    n - ceil(least * n) + 1 of each, in any order that is the same for all texts.  Here common
+    shingles come last, so that few texts meet at one.  Candidates are verified on the least
+    hashes of the shingles, which is exact for texts of fewer than `keep` different ones; where
+    these leave doubt, on the texts.
+    """
+    common, count = common_tokens(docs.select("doc_id", F.col("text").cast("string").alias("text")), words, seed)
+    made = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(task("typedcom.llm.simhash:sketches_of", words, least, keep, seed, common, count), "doc_id long, same string, n int, first array<long>, low binary")
+    made = cut(made, "sketches")
+    texts = cut(made.groupBy("same").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.min("first").alias("first"), F.min("low").alias("low")).where("id is not null"), "texts")
+    index = texts.select("id", "n", F.posexplode("first").alias("at", "token")).select("token", "id", "n", "at").repartition("token").sortWithinPartitions("token", "id")
+    met = cut(index.mapInArrow(task("typedcom.llm.simhash:meeting", least, most), "a long, b long").distinct(), "met")
+    links = _alike(docs, texts, met, words, least, keep, doubt)
     joined = components(links, "a", "b")
-    least_id = texts.join(joined, texts["first"] == joined["id"], "left").select("same", F.coalesce("component_id", "first").alias("component_id"))
+    least_id = texts.join(joined, "id", "left").select("same", F.coalesce("component_id", "id").alias("component_id"))
     return made.join(least_id, "same", "left").select("doc_id", "component_id")
 
 
