@@ -186,6 +186,21 @@ def test_similar_documents_cut_and_lengthened(spark):
     assert got == want
 
 
+def test_similar_documents_beside_the_head(spark):
+    common = words(92, 77)  # all share 88 shingles; only the last two are 0.8 alike, and neither is like the first
+    rows = [(i, f"{common} {words(16, 3000 + i)}") for i in range(70)] + [(i, f"{common} {words(8, 3000 + i)}") for i in (70, 71)]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: min(i, 70) for i in range(72)}
+
+
+def test_similar_documents_same_words(spark):
+    w = words(400, 78).split()
+    a = sum((w[k : k + 4] for k in range(396, -1, -4)), [])  # the same set of words in another order
+    b = w[2:] + w[:2]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_documents(spark.createDataFrame([(1, " ".join(a)), (2, " ".join(w)), (3, " ".join(b))], "doc_id long, text string")).collect()}
+    assert got == {1: 1, 2: 2, 3: 2}
+
+
 def test_language(docs, spark):
     en, fr = "the thing that was another shown with this ".split(), "être où déjà une élève français très ça ".split()
     r = random.Random(1)

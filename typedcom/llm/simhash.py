@@ -265,7 +265,8 @@ def possible(n, p, m, q, least: float) -> np.ndarray:
 def meeting(batches, least: float, most: int):
     """Worker: rows (token, id, n, at) sorted by token and id become the pairs (a, b) that can be similar enough.
 
-    Up to `most` texts with a shingle are all paired; of more, each with the first.
+    Up to `most` texts with a shingle are all paired; of more, each with the first, and their rows
+    come back (a the id, b null), for the pairs that this leaves unlinked.
     """
     held = None
     for b in batches:
@@ -294,7 +295,33 @@ def _met(rows: list[np.ndarray], least: float, most: int):
         for i in range(0, len(own), step):
             a, b = ((own[i : i + step, None] + z[None, :]).ravel() for z in (x, y))
             ok = possible(n[a], at[a], n[b], at[b], least)
-            yield pa.RecordBatch.from_arrays([pa.array(doc[a[ok]]), pa.array(doc[b[ok]])], ["a", "b"])
+            none = pa.nulls(int(ok.sum()), pa.int64())
+            yield pa.RecordBatch.from_arrays([none, pa.array(doc[a[ok]]), pa.array(doc[b[ok]]), none.cast(pa.int32()), none.cast(pa.int32())], ["token", "a", "b", "n", "at"])
+        if k > most:
+            i = (own[:, None] + np.arange(k)[None, :]).ravel()
+            yield pa.RecordBatch.from_arrays([pa.array(token[i]), pa.array(doc[i]), pa.nulls(len(i), pa.int64()), pa.array(n[i]), pa.array(at[i])], ["token", "a", "b", "n", "at"])
+
+
+def across(pdf, least: float):
+    """Worker: of the texts of one shingle in two blocks (x, y), or in one, the pairs in different components that can be similar enough."""
+    import pandas as pd
+
+    x, y = pdf["x"].iloc[0], pdf["y"].iloc[0]
+    left, right = pdf[pdf["block"] == x], pdf[pdf["block"] == y]
+    out, (m, q, other, ids) = [], (right[c].to_numpy() for c in ("n", "at", "comp", "a"))
+    for n, p, comp, i in zip(*(left[c].to_numpy() for c in ("n", "at", "comp", "a")), strict=True):
+        ok = possible(n, p, m, q, least) & (comp != other) & ((ids > i) | (x != y))
+        out.append(np.column_stack([np.minimum(ids[ok], i), np.maximum(ids[ok], i)]))
+    return pd.DataFrame(np.concatenate(out), columns=["a", "b"])
+
+
+def crossing(crowded: DataFrame, joined: DataFrame, least: float, block: int = 2048) -> DataFrame:
+    """Pairs (a, b) of texts that share a crowded shingle and are not in one component; `block` texts at most meet as many in a task."""
+    own = cut(crowded.join(joined.withColumnRenamed("id", "a"), "a", "left").select("token", "a", "n", "at", F.coalesce("component_id", "a").alias("comp")), "crowded")
+    open_ = own.groupBy("token").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"), F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select("token", "blocks")
+    rows = own.join(open_, "token").withColumn("block", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("x", F.least("block", "with")).withColumn("y", F.greatest("block", "with"))
+    return rows.select("token", "a", "n", "at", "comp", "block", "x", "y").groupBy("token", "x", "y").applyInPandas(task("typedcom.llm.simhash:across", least), "a long, b long").distinct()
 
 
 def similar(batches, keep: int, least: float, doubt: float):
@@ -350,18 +377,24 @@ def similar_documents(docs: DataFrame, words: int = 5, least: float = 0.8, keep:
 
     Candidates are complete whatever the edit: texts so similar share a shingle among the first
     n - ceil(least * n) + 1 of each, in any order that is the same for all texts.  Here common
-    shingles come last, so that few texts meet at one.  Candidates are verified on the least
-    hashes of the shingles, which is exact for texts of fewer than `keep` different ones; where
-    these leave doubt, on the texts.
+    shingles come last, so that few texts meet at one.  Where more than `most` meet, each is first
+    compared with one of them, then with all that are still in another component: a link that
+    neither text has with the first is found too.  Candidates are verified on the least hashes of
+    the shingles, which is exact for texts of fewer than `keep` different ones; where these leave
+    doubt, on the texts.
     """
     common, count = common_tokens(docs.select("doc_id", F.col("text").cast("string").alias("text")), words, seed)
     made = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(task("typedcom.llm.simhash:sketches_of", words, least, keep, seed, common, count), "doc_id long, same string, n int, first array<long>, low binary")
     made = cut(made, "sketches")
     texts = cut(made.groupBy("same").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.min("first").alias("first"), F.min("low").alias("low")).where("id is not null"), "texts")
     index = texts.select("id", "n", F.posexplode("first").alias("at", "token")).select("token", "id", "n", "at").repartition("token").sortWithinPartitions("token", "id")
-    met = cut(index.mapInArrow(task("typedcom.llm.simhash:meeting", least, most), "a long, b long").distinct(), "met")
-    links = _alike(docs, texts, met, words, least, keep, doubt)
+    met = cut(index.mapInArrow(task("typedcom.llm.simhash:meeting", least, most), "token long, a long, b long, n int, at int"), "met")
+    links = _alike(docs, texts, met.where("b is not null").select("a", "b").distinct(), words, least, keep, doubt)
     joined = components(links, "a", "b")
+    crowded = met.where("b is null").select("token", "a", "n", "at")
+    if crowded.take(1):  # links inside a component change nothing; all that may join two are tried
+        links = links.unionByName(_alike(docs, texts, crossing(crowded, joined, least), words, least, keep, doubt))
+        joined = components(links, "a", "b")
     least_id = texts.join(joined, "id", "left").select("same", F.coalesce("component_id", "id").alias("component_id"))
     return made.join(least_id, "same", "left").select("doc_id", "component_id")
 
