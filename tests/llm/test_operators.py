@@ -93,6 +93,30 @@ def test_pii_decode_is_the_best_segmentation():
     assert abs(pii.gradient(seg, best, w, move)[0] - (score(best) - z)) < 1e-8
 
 
+def test_field_neighbourhoods():
+    """Neighbourhoods of possible spans against the whole text decoded at once."""
+    w, move = pii.trained()
+
+    def whole(text):
+        own, out = [m.span() for m in re.finditer(r"\S+", text)], []
+        for i, j, y in pii.decode(pii.segments(text, own), w, move):
+            s, e = pii.trimmed(text, own[i][0], own[j - 1][1])
+            if e > s and pii.passes(y - 1, text[s:e]):
+                out.append((s, e, y - 1))
+        return out
+
+    r = random.Random(5)
+    plain = lambda k: " ".join(words(1, r.random()) for _ in range(k))
+    for k in range(30):
+        for tail in ("john [at] example [dot] com", "token = 0123456789abcdef0123456789abcdef01234567", "alice at example.com", "call 212 555 0187"):
+            text = f"{plain(12)} room 7 {plain(k)} {tail} {plain(12)}"
+            assert pii.field_spans(text, w, move) == whole(text), text
+    text = f"{plain(12)} room 7 {plain(7)} john [at] example [dot] com {plain(12)}"
+    assert [text[s:e] for s, e, _ in pii.field_spans(text, w, move)] == ["john [at] example [dot] com"]
+    for s in ("a at b.c", "a at  b dot c", "A AT b (dot) c", "a  at b.c.d", "a@b.c", "a(at)b [dot] c", "\u0661.\u0662.\u0663.\u0664"):
+        assert any(pii.passes(y, s) for y in range(5)) and pii._TRIGGER.search(s), s
+
+
 def test_pii_rows(docs, texts):
     got = sorted(map(tuple, pii.detect(docs).select("doc_id", "n_email", "n_ip", "n_card", "n_phone").collect()), key=str)
     want = sorted(((i, *[sum(y == k for _, _, y in pii.base_spans(t)) for k in range(4)]) for i, t in texts), key=str)

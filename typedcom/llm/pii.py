@@ -1,11 +1,11 @@
 """Personal data by patterns and by a semi-Markov conditional random field.
 
 The base is a fixed set of patterns over the whole text.  The field then reads the words around
-anything that holds a digit or an @ sign, or an obfuscated address, and scores whole candidate spans of up to LONGEST words:
+anything that holds a digit or an @ sign, or an address spelled out, and scores whole candidate spans of up to LONGEST words:
 how many digits they have and whether their checksum holds, their form as a whole, what stands
 before them.  A dynamic programme over span ends, whose lengths are bounded, picks boundaries and
-kinds together.  Words away from such places can only be outside, so each neighbourhood is decoded
-by itself and the result is that of the whole text.  Spans that the field adds must pass the
+kinds together.  No span away from such places passes the checks below, so only the neighbourhoods
+are decoded; those whose words overlap are decoded as one, so none is cut by another's end.  Spans that the field adds must pass the
 kind's own check (digits, checksum, form); they never change those of the base.
 
 The field is trained here, in numpy, on sentences made from templates with a fixed seed.
@@ -30,14 +30,14 @@ from .common import small
 
 #: Kinds of the base, in order, then those that only the field finds.
 KINDS = ("email", "ip", "card", "phone", "secret")
-LONGEST, REACH = 7, 8
+#: Words around a place: those of the longest span and the three before it that its features read.
+LONGEST, REACH = 7, 10
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 # a run of digits is taken whole, as backing off inside it cannot help
 _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGITS = re.compile("[0-9]+")
-_TRIGGER = re.compile(r"[0-9@]|[\[({<] ?at ?[\])}>]|\bat\b[^\n]{1,40}\bdot\b", re.I)
 
 
 def luhn(digits: str) -> bool:
@@ -78,6 +78,8 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 _HINT = {"secret": 0, "password": 0, "passwd": 0, "token": 0, "key": 0, "api": 0, "apikey": 0, "pwd": 0, "phone": 1, "tel": 1, "call": 1, "mobile": 1, "fax": 1, "card": 2, "visa": 2, "mastercard": 2, "credit": 2, "mail": 3, "email": 3, "contact": 3, "ip": 4, "host": 4, "server": 4, "address": 4}
 _WORD_MAIL = re.compile(r"[a-z0-9._%+-]+ ?(?:[\[({<] ?at ?[\])}>]| at |@) ?[a-z0-9-]+(?: ?(?:[\[({<] ?dot ?[\])}>]| dot |\.) ?[a-z0-9-]+)+", re.I)
+#: Every span that passes() accepts holds one of these.
+_TRIGGER = re.compile(r"[\d@]|[\[({<] ?at ?[\])}>]| at (?= ?[a-z0-9-]+ ?(?:[\[({<] ?dot ?[\])}>]| dot |\.) ?[a-z0-9-])", re.I)
 _FOUR = re.compile(r"\d{1,3}(?: ?(?:\.|\[\.\]) ?\d{1,3}){3}")
 _DIAL = re.compile(r"[+(]?[0-9][ ().0-9/-]+[0-9]")
 #: An added phone number begins with + or is written in groups of three, three and four: other long numbers are not phones.
@@ -313,19 +315,14 @@ def passes(kind: int, s: str) -> bool:
 
 def field_spans(text: str, w: np.ndarray, move: np.ndarray) -> list[tuple[int, int, int]]:
     """Spans that the field finds, in the neighbourhoods of possible spans."""
-    out, done = [], 0
+    out = []
     hits = _TRIGGER.finditer(text)
     hit = next(hits, None)
     while hit is not None:
-        if hit.start() < done:
-            hit = next(hits, None)
-            continue
-        # REACH words before the place and as many after the last one close to it
-        begin = hit.start()
-        begin = max(done, _words_back(text, begin, REACH))
-        end = _words_on(text, hit.end(), REACH)
+        # REACH words before the place and as many after the last one whose own reach back meets them
+        begin, end = _words_back(text, hit.start(), REACH), _words_on(text, hit.end(), REACH)
         hit = next(hits, None)
-        while hit is not None and hit.start() < end:
+        while hit is not None and (hit.start() < end or _words_back(text, hit.start(), REACH) < end):
             end = max(end, _words_on(text, hit.end(), REACH))
             hit = next(hits, None)
         words = [m.span() for m in re.compile(r"\S+").finditer(text, begin, end)]
@@ -333,7 +330,6 @@ def field_spans(text: str, w: np.ndarray, move: np.ndarray) -> list[tuple[int, i
             s, e = trimmed(text, words[i][0], words[j - 1][1])
             if e > s and passes(y - 1, text[s:e]):
                 out.append((s, e, y - 1))
-        done = end
     return out
 
 
