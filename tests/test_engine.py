@@ -134,3 +134,9 @@ def test_empty_graph(spark):
     assert d.communities.count() == 0 and d.rounds.first()["r"] == 1
     single = dt.detect_frontier(g, RuleSet.of("b>a 1"))
     assert single.communities.count() == 1 and single.where(min_size=2).count() == 0
+
+
+def test_unproven_is_null(spark):
+    g = graph(spark, {i: "a" for i in range(4)}, [(0, 1), (1, 2), (2, 3), (0, 3)])  # a ring: no triangle
+    assert [se.has_clique(g, 3, nodes=n).first()["has"] for n in (0, 200_000)] == [None, False]
+    assert [se.min_core_subgraph(g, 2, nodes=n).first()["size"] for n in (0, 200_000)] == [None, 4]

@@ -10,6 +10,7 @@ arcs are few they are sent to all workers instead and each query is one row.
 from __future__ import annotations
 
 import json
+import math
 
 import numpy as np
 import pandas as pd
@@ -216,12 +217,16 @@ def search_all(g: TypedGraph, s: RuleSet, **kw) -> DataFrame:
     return search_local_indexed(g, s, core.select(F.col("id").alias("query_id"), F.col("id").alias("q")), **kw)
 
 
-def min_core_subgraph(g: TypedGraph, d: int) -> DataFrame:
-    """A smallest subgraph of minimum degree d: exact search from every core vertex, then the least."""
+def min_core_subgraph(g: TypedGraph, d: int, **kw) -> DataFrame:
+    """A smallest subgraph of minimum degree d: exact search from every core vertex, then the least; null unless all are proven.
+
+    Searches end by their count of nodes, never by the clock.
+    """
     h, s = g.homogenised(), RuleSet.core(d)
     core = detect_frontier(h, s).communities
-    found = search_exact(h, s, core.select(F.col("id").alias("query_id"), F.col("id").alias("q")))
-    return found.where("status = 'found'").agg(F.min("size").alias("size"), F.min_by("members", F.struct("size", "q")).alias("members"))
+    found = search_exact(h, s, core.select(F.col("id").alias("query_id"), F.col("id").alias("q")), **{"seconds": math.inf} | kw)
+    least = found.where("status <> 'empty'").agg(F.bool_and("optimal").alias("proven"), F.min("size").alias("size"), F.min_by("members", F.struct("size", "q")).alias("members"))
+    return least.select(F.when(F.col("proven"), F.col("size")).alias("size"), F.when(F.col("proven"), F.col("members")).alias("members"))
 
 
 def clique_graph(g: TypedGraph) -> tuple[TypedGraph, int]:
@@ -233,8 +238,12 @@ def clique_graph(g: TypedGraph) -> tuple[TypedGraph, int]:
 
 
 def has_clique(g: TypedGraph, k: int, **kw) -> DataFrame:
-    """One row (k, has): whether g has a k-clique, by a search for k + 1 vertices around the apex."""
+    """One row (k, has): whether g has a k-clique, by a search for k + 1 vertices around the apex; null if it ends without a proof.
+
+    The search ends by its count of nodes, never by the clock.
+    """
     h, apex = clique_graph(g)
     s = RuleSet.of(f"b>a {k}" + (f", a>a {k - 1}" if k > 1 else ""))
     q = g.vertices.sparkSession.createDataFrame([(0, apex)], "query_id long, q long")
-    return search_exact(h, s, q, **kw).select(F.lit(k).alias("k"), ((F.col("status") == "found") & (F.col("size") == k + 1)).alias("has"))
+    yes = (F.col("status") == "found") & (F.col("size") == k + 1)
+    return search_exact(h, s, q, **{"seconds": math.inf} | kw).select(F.lit(k).alias("k"), F.when(yes | F.col("optimal"), yes).alias("has"))
