@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -77,7 +78,7 @@ def test_pii_decode_is_the_best_segmentation():
     w, move = r.normal(size=(pii.N_FEATURES, pii.N_LABELS)), r.normal(size=(pii.N_LABELS, pii.N_LABELS))
     text = "call +1 234 a@b.de 7"
     spans = [m.span() for m in re.finditer(r"\S+", text)]
-    seg = pii.segments(text, spans)
+    seg = list(pii.segments(text, spans))
 
     def all_of(j):
         if j == 0:
@@ -117,6 +118,23 @@ def test_field_neighbourhoods():
         assert any(pii.passes(y, s) for y in range(5)) and pii._TRIGGER.search(s), s
 
 
+def test_pii_time_follows_the_length():
+    """Long words and dense places: seconds each, and a span beside them is found."""
+    w, move = pii.trained()
+    tail = " mail bob [at] example [dot] com now"
+    for text in ("a1b2" * 500_000, "1" + "." * 2_000_000, "7" * 2_000_000, "1" + " " * 2_000_000, "@" * 2_000_000, "+1(" * 500_000, "a@" + "b." * 500_000, "12.5, " * 20_000):
+        began = time.perf_counter()
+        spans = pii.find(text + tail, w, move)[1]
+        assert "bob [at] example [dot] com" in [(text + tail)[s:e] for s, e, _ in spans] and time.perf_counter() - began < 20
+
+
+def test_pii_empty_table_and_odd_columns(spark, docs):
+    assert pii.detect(docs.limit(0)).count() == 0 and pii.redact(docs.limit(0)).columns == docs.columns and pii.redact(docs.limit(0)).count() == 0
+    odd = spark.createDataFrame([(1, "a@b.de", "x", 2, 3), (1, "a@b.de", "x", 2, 3), (None, None, None, None, None)], "doc_id long, text string, spans string, n_email long, n_spans long")
+    assert sorted((r["doc_id"] or 0, r["n_email"], r["n_spans"], r["spans"]) for r in pii.detect(odd).collect()) == [(0, 0, 0, ""), (1, 1, 1, "email:0:6"), (1, 1, 1, "email:0:6")]
+    assert sorted((r["text"] or "", r["spans"] or "") for r in pii.redact(odd).collect()) == [("", ""), ("[EMAIL]", "x"), ("[EMAIL]", "x")]
+
+
 def test_pii_rows(docs, texts):
     got = sorted(map(tuple, pii.detect(docs).select("doc_id", "n_email", "n_ip", "n_card", "n_phone").collect()), key=str)
     want = sorted(((i, *[sum(y == k for _, _, y in pii.base_spans(t)) for k in range(4)]) for i, t in texts), key=str)

@@ -1,16 +1,20 @@
 """Personal data by patterns and by a semi-Markov conditional random field.
 
 The base is a fixed set of patterns over the whole text.  The field then reads the words around
-anything that holds a digit or an @ sign, or an address spelled out, and scores whole candidate spans of up to LONGEST words:
-how many digits they have and whether their checksum holds, their form as a whole, what stands
-before them.  A dynamic programme over span ends, whose lengths are bounded, picks boundaries and
-kinds together.  No span away from such places passes the checks below, so only the neighbourhoods
-are decoded; those whose words overlap are decoded as one, so none is cut by another's end.  Spans that the field adds must pass the
-kind's own check (digits, checksum, form); they never change those of the base.
+anything that holds a digit or an @ sign, or an address spelled out, and scores whole candidate spans
+of up to LONGEST words and WIDEST characters: how many digits they have and whether their checksum
+holds, their form as a whole, what stands before them.  A dynamic programme over span ends, whose
+lengths are bounded, picks boundaries and kinds together.  No span away from such places passes the
+checks below, so only the neighbourhoods are decoded; those whose words overlap are decoded as one, so
+none is cut by another's end.  Spans that the field adds must pass the kind's own check (digits,
+checksum, form); they never change those of the base.  Work grows with the length of the text, whatever
+its words: a word is looked at by at most LONGEST * LONGEST spans, and spans wider than WIDEST not at all.
 
 The field is trained here, in numpy, on sentences made from templates with a fixed seed.
 
-Nulls: a null text is an empty one, without spans.  An empty table gives an empty result.
+Nulls: a null text is an empty one, without spans; a null doc_id keeps its row.  Repeated rows give a row
+each.  Ties: of segmentations of equal score the one of shorter last span, then of the kind named first.
+An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,6 +22,8 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+from bisect import bisect_right
+from collections import deque
 from functools import cache
 
 import numpy as np
@@ -32,12 +38,15 @@ from .common import small
 KINDS = ("email", "ip", "card", "phone", "secret")
 #: Words around a place: those of the longest span and the three before it that its features read.
 LONGEST, REACH = 7, 10
+#: Characters of the widest span that the field adds; the base has no bound.
+WIDEST = 1024
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 # a run of digits is taken whole, as backing off inside it cannot help
 _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGITS = re.compile("[0-9]+")
+_WORD = re.compile(r"\S+")
 
 
 def luhn(digits: str) -> bool:
@@ -79,7 +88,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 _HINT = {"secret": 0, "password": 0, "passwd": 0, "token": 0, "key": 0, "api": 0, "apikey": 0, "pwd": 0, "phone": 1, "tel": 1, "call": 1, "mobile": 1, "fax": 1, "card": 2, "visa": 2, "mastercard": 2, "credit": 2, "mail": 3, "email": 3, "contact": 3, "ip": 4, "host": 4, "server": 4, "address": 4}
 _WORD_MAIL = re.compile(r"[a-z0-9._%+-]+ ?(?:[\[({<] ?at ?[\])}>]| at |@) ?[a-z0-9-]+(?: ?(?:[\[({<] ?dot ?[\])}>]| dot |\.) ?[a-z0-9-]+)+", re.I)
 #: Every span that passes() accepts holds one of these.
-_TRIGGER = re.compile(r"[\d@]|[\[({<] ?at ?[\])}>]| at (?= ?[a-z0-9-]+ ?(?:[\[({<] ?dot ?[\])}>]| dot |\.) ?[a-z0-9-])", re.I)
+_TRIGGER = re.compile(r"[\d@]+|[\[({<] ?at ?[\])}>]| at (?= ?[a-z0-9-]+ ?(?:[\[({<] ?dot ?[\])}>]| dot |\.) ?[a-z0-9-])", re.I)
 _FOUR = re.compile(r"\d{1,3}(?: ?(?:\.|\[\.\]) ?\d{1,3}){3}")
 _DIAL = re.compile(r"[+(]?[0-9][ ().0-9/-]+[0-9]")
 #: An added phone number begins with + or is written in groups of three, three and four: other long numbers are not phones.
@@ -90,46 +99,48 @@ _CODE = re.compile(r"[A-Za-z0-9_/+=-]{18,}")
 _ASSIGN = re.compile(r"(?:pass(?:word|wd)?|pwd|secret|token|(?:api[_-]?)?key)[\"']?\s*[=:]\s*[\"']?", re.I)
 
 
+_OPENING, _CLOSING = "\"'`,;:!?[{<", "\"'`.,;:!?]}>"
+
+
 def trimmed(text: str, start: int, end: int) -> tuple[int, int]:
     """The span without quotes and closing punctuation, and without a leading assignment."""
     if m := _ASSIGN.match(text, start, end):
         start = m.end()
     s = text[start:end]
-    if m := re.match(r"[\"'`,;:!?\[{<]+", s):
-        start += m.end()
-    if m := re.search(r"[\"'`.,;:!?\]}>]+$", text[start:end]):
-        end = start + m.start()
-    return start, end
+    start = end - len(s := s.lstrip(_OPENING))
+    return start, start + len(s.rstrip(_CLOSING))
 
 
 def span_features(text: str, words: list[tuple[int, int]], i: int, j: int) -> list[int]:
     """Indexes of the features that hold for the words i to j (j not included) as one span."""
+    if words[j - 1][1] - words[i][0] > WIDEST:
+        return [0, 1 + min(j - i, LONGEST) - 1]
     start, end = trimmed(text, words[i][0], words[j - 1][1])
     s = text[start:end]
     digits = "".join(_DIGITS.findall(s))
     n = len(digits)
     on = [0, 1 + min(j - i, LONGEST) - 1]
     on.append(8 + (0 if n == 0 else 1 if n < 4 else 2 if n < 7 else 3 if n < 10 else 4 if n == 10 else 5 if n < 14 else 6 if n <= 19 else 7))
-    if _WORD_MAIL.fullmatch(s):
+    if ("@" in s or "at" in s.lower()) and _WORD_MAIL.fullmatch(s):
         on.append(16)
-    if _FOUR.fullmatch(s) and all(int(x) <= 255 for x in _DIGITS.findall(s)):
+    if n <= 12 and _FOUR.fullmatch(s) and all(int(x) <= 255 for x in _DIGITS.findall(s)):
         on.append(17)
-    if _CARDLIKE.fullmatch(s) and 14 <= n <= 19:
+    if 14 <= n <= 19 and _CARDLIKE.fullmatch(s):
         on.append(18 if luhn(digits) else 19)
-    if _DIAL.fullmatch(s) and 10 <= n <= 15:
+    if 10 <= n <= 15 and _DIAL.fullmatch(s):
         on.append(20)
         if s[0] == "+":
             on.append(21)
         if "(" in s or s.count("-") + s.count(".") + s.count(" ") >= 2:
             on.append(22)
     plain = not (" " in s or "\n" in s)
-    if plain and _HEX.fullmatch(s) and n and n < len(s):
+    if plain and 0 < n < len(s) and _HEX.fullmatch(s):
         on.append(23)
-    if plain and _CODE.fullmatch(s) and re.search("[A-Z]", s) and re.search("[0-9]", s) and n < len(s) - 4:
+    if plain and 0 < n < len(s) - 4 and _CODE.fullmatch(s) and re.search("[A-Z]", s):
         on.append(24)
     if plain and len(s) == 20 and s[:2].isupper() and s.isalnum() and s == s.upper() and 0 < n < 16:
         on.append(25)
-    if _ASSIGN.match(text, words[i][0]) or i and _ASSIGN.fullmatch(text[words[max(0, i - 2)][0] : start].strip() if i > 1 else text[words[0][0] : start].strip()):
+    if _ASSIGN.match(text, words[i][0]) or i and _ASSIGN.fullmatch(text[max(words[max(0, i - 2)][0], start - WIDEST) : start].strip()):
         on.append(26)
     for back in range(max(0, i - 3), i):
         h = _HINT.get(text[words[back][0] : words[back][1]].strip(".,:;=()\"'").lower())
@@ -147,13 +158,22 @@ def span_features(text: str, words: list[tuple[int, int]], i: int, j: int) -> li
 N_FEATURES, N_LABELS = 35, 1 + len(KINDS)
 
 
-def segments(text: str, words: list[tuple[int, int]]) -> list[list[list[int]]]:
-    """Features by end and length: [j - 1][length - 1]."""
-    return [[span_features(text, words, j - n, j) for n in range(1, min(LONGEST, j) + 1)] for j in range(1, len(words) + 1)]
+def segments(text: str, words: list[tuple[int, int]]):
+    """Features by end and length, an end at a time: [j - 1][length - 1]."""
+    for j in range(1, len(words) + 1):
+        yield [span_features(text, words, j - n, j) for n in range(1, min(LONGEST, j) + 1)]
+
 
+def _scores(seg, w: np.ndarray):
+    known: dict = {}  # few sets of features are different
 
-def _scores(seg: list[list[list[int]]], w: np.ndarray) -> list[np.ndarray]:
-    return [np.array([w[f].sum(axis=0) for f in row]) for row in seg]
+    def score(f):
+        if (s := known.get(key := tuple(f))) is None:
+            s = known[key] = w[f].sum(axis=0)
+        return s
+
+    for row in seg:
+        yield np.array([score(f) for f in row])
 
 
 def _allowed(n: int) -> np.ndarray:
@@ -163,23 +183,27 @@ def _allowed(n: int) -> np.ndarray:
     return ok
 
 
-def decode(seg: list[list[list[int]]], w: np.ndarray, move: np.ndarray) -> list[tuple[int, int, int]]:
-    """Best segmentation: (first word, end word, label) of the spans that are not outside."""
-    best, back = [np.zeros(N_LABELS)], [None]
-    for j, s in enumerate(_scores(seg, w), 1):
-        s = s + _allowed(len(s))
-        total = np.empty_like(s)
-        origin = np.zeros(s.shape, int)
-        for n in range(1, len(s) + 1):
-            come = (best[j - n][:, None] + move) if j > n else np.zeros((1, N_LABELS))
-            origin[n - 1] = come.argmax(axis=0)
-            total[n - 1] = s[n - 1] + come.max(axis=0)
+def decode(seg, w: np.ndarray, move: np.ndarray) -> list[tuple[int, int, int]]:
+    """Best segmentation: (first word, end word, label) of the spans that are not outside.
+
+    Of all words before, two bytes a label are kept; of scores, those of the last LONGEST words.
+    """
+    best, length, label, each = np.zeros(N_LABELS), bytearray(), bytearray(), np.arange(N_LABELS)
+    outside = _allowed(LONGEST)
+    # newest first: the best way to be at a word and go on with each label, and from which label
+    ahead, come = deque([np.zeros(N_LABELS)], LONGEST), deque([np.zeros(N_LABELS, int)], LONGEST)
+    for s in _scores(seg, w):
+        total = s + outside[: len(s)] + np.array(ahead)
         n = total.argmax(axis=0)
-        best.append(total[n, np.arange(N_LABELS)])
-        back.append((n + 1, origin[n, np.arange(N_LABELS)]))
-    out, j, y = [], len(seg), int(best[-1].argmax())
+        best = total[n, each]
+        length += bytes((n + 1).tolist())
+        label += bytes(np.array(come)[n, each].tolist())
+        step = best[:, None] + move
+        ahead.appendleft(step.max(axis=0))
+        come.appendleft(step.argmax(axis=0))
+    out, j, y = [], len(length) // N_LABELS, int(best.argmax())
     while j > 0:
-        n, o = int(back[j][0][y]), int(back[j][1][y])
+        n, o = length[(j - 1) * N_LABELS + y], label[(j - 1) * N_LABELS + y]
         if y:
             out.append((j - n, j, y))
         j, y = j - n, o
@@ -285,7 +309,7 @@ def made_sentences(n: int, seed: int):
 @cache
 def trained(n: int = 320, passes: int = 6, seed: int = 7) -> tuple[np.ndarray, np.ndarray]:
     """Weights of the field: AdaGrad on the log-likelihood of made sentences."""
-    data = [(segments(t, w), g) for t, w, g in made_sentences(n, seed) if all(j - i <= LONGEST for i, j, _ in g)]
+    data = [(list(segments(t, w)), g) for t, w, g in made_sentences(n, seed) if all(j - i <= LONGEST for i, j, _ in g)]
     w, move = np.zeros((N_FEATURES, N_LABELS)), np.zeros((N_LABELS, N_LABELS))
     hw, hm = np.full_like(w, 1e-6), np.full_like(move, 1e-6)
     for _ in range(passes):
@@ -301,6 +325,8 @@ def trained(n: int = 320, passes: int = 6, seed: int = 7) -> tuple[np.ndarray, n
 
 def passes(kind: int, s: str) -> bool:
     """The check that a span added by the field must pass."""
+    if len(s) > WIDEST:
+        return False
     digits = "".join(_DIGITS.findall(s))
     if kind == 0:
         return bool(_WORD_MAIL.fullmatch(s))
@@ -313,19 +339,29 @@ def passes(kind: int, s: str) -> bool:
     return len(s) >= 12 and bool(digits) and bool(re.search("[A-Za-z]", s))
 
 
-def field_spans(text: str, w: np.ndarray, move: np.ndarray) -> list[tuple[int, int, int]]:
-    """Spans that the field finds, in the neighbourhoods of possible spans."""
-    out = []
+def neighbourhoods(text: str):
+    """Lists of words, as (start, end): REACH words before each possible place and as many after it, as one where they meet."""
     hits = _TRIGGER.finditer(text)
-    hit = next(hits, None)
+    if (hit := next(hits, None)) is None:
+        return
+    words = [m.span() for m in _WORD.finditer(text)]
+    starts, begin, end = [a for a, _ in words], 0, -1
     while hit is not None:
-        # REACH words before the place and as many after the last one whose own reach back meets them
-        begin, end = _words_back(text, hit.start(), REACH), _words_on(text, hit.end(), REACH)
+        low = max(0, bisect_right(starts, hit.start()) - 1 - REACH)
+        if low >= end > 0:
+            yield words[begin:end]
+            begin = low
+        elif end < 0:
+            begin = low
+        end = max(end, min(len(words), bisect_right(starts, hit.end()) + REACH))
         hit = next(hits, None)
-        while hit is not None and (hit.start() < end or _words_back(text, hit.start(), REACH) < end):
-            end = max(end, _words_on(text, hit.end(), REACH))
-            hit = next(hits, None)
-        words = [m.span() for m in re.compile(r"\S+").finditer(text, begin, end)]
+    yield words[begin:end]
+
+
+def field_spans(text: str, w: np.ndarray, move: np.ndarray) -> list[tuple[int, int, int]]:
+    """Spans that the field finds, in the neighbourhoods of possible spans."""
+    out = []
+    for words in neighbourhoods(text):
         for i, j, y in decode(segments(text, words), w, move):
             s, e = trimmed(text, words[i][0], words[j - 1][1])
             if e > s and passes(y - 1, text[s:e]):
@@ -333,29 +369,6 @@ def field_spans(text: str, w: np.ndarray, move: np.ndarray) -> list[tuple[int, i
     return out
 
 
-def _words_back(text: str, at: int, n: int) -> int:
-    for _ in range(n):
-        while at > 0 and not text[at - 1].isspace():
-            at -= 1
-        while at > 0 and text[at - 1].isspace():
-            at -= 1
-    while at > 0 and not text[at - 1].isspace():
-        at -= 1
-    return at
-
-
-def _words_on(text: str, at: int, n: int) -> int:
-    m = len(text)
-    for _ in range(n):
-        while at < m and not text[at].isspace():
-            at += 1
-        while at < m and text[at].isspace():
-            at += 1
-    while at < m and not text[at].isspace():
-        at += 1
-    return at
-
-
 def find(text: str, w: np.ndarray, move: np.ndarray) -> tuple[list, list]:
     """Spans of the base, and all spans."""
     base = base_spans(text)
@@ -372,21 +385,22 @@ def written(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[y]}:{s}:{e}" for s, e, y in spans)
 
 
-FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
+FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long"
 
 
 def found_in(batches, w: list, move: list):
     """Worker: what FOUND names, for each row."""
     w, move = np.array(w), np.array(move)
     for b in small(batches):
-        cols: list[list] = [[] for _ in range(6)]
+        cols: list[list] = [[] for _ in range(7)]
         for text in b.column(1).to_pylist():
             base, spans = find(text or "", w, move)
             for k in range(4):
                 cols[k].append(sum(y == k for _, _, y in base))
             cols[4].append(hashlib.sha256(written(base).encode()).hexdigest())
             cols[5].append(written(spans))
-        yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c, pa.int64()) for c in cols[:4]], *[pa.array(c, pa.string()) for c in cols[4:]]], ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"])
+            cols[6].append(len(spans))
+        yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c, pa.int64()) for c in cols[:4]], *[pa.array(c, pa.string()) for c in cols[4:6]], pa.array(cols[6], pa.int64())], [x.split()[0] for x in FOUND.split(", ")])
 
 
 def detect(docs: DataFrame) -> DataFrame:
