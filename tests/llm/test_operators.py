@@ -235,6 +235,46 @@ def test_similar_documents_beside_the_head(spark):
     assert got == {i: min(i, 70) for i in range(72)}
 
 
+def test_representatives_of_repeated_rows(spark, docs):
+    text = words(40, 5)
+    rows = [(5, text, "x"), (5, text, "x"), (5, words(40, 6), "y"), (6, text, "z"), (7, words(40, 7), "w"), (None, text, "n"), (None, text, "n")]
+    df = spark.createDataFrame(rows, "doc_id int, text string, rows string")
+    got = simhash.representatives(df)
+    assert got.columns == df.columns and sorted(map(str, (tuple(r) for r in got.collect()))) == sorted(map(str, [rows[0], rows[2], rows[4], rows[5], rows[6]]))
+    assert simhash.representatives(df.limit(0)).count() == 0 and simhash.similar_documents(docs.limit(0)).count() == 0
+    single = simhash.representatives(df.where("rows in ('x', 'z', 'w')").dropDuplicates()).collect()
+    assert sorted(r["doc_id"] for r in single) == [5, 7]
+
+
+def test_similar_documents_large_group(spark):
+    """A thousand near copies round a text that is not the one of least id, which is unlike many of them."""
+    r = random.Random(8)
+    base = words(100, 81).split()
+
+    def edited(n):
+        w = list(base)
+        for k in r.sample(range(100), n):
+            w[k] = "z" + str(r.random())[2:]
+        return " ".join(w)
+
+    rows = [(0, edited(3))] + [(i, edited(r.choice([1, 1, 2, 2, 3]))) for i in range(1, 1200)]
+    got = {g["doc_id"]: g["component_id"] for g in simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    sets = [simhash.shingles(t.encode(), 5) for _, t in rows]
+    names: dict = {}
+    m = np.zeros((len(rows), 1 + sum(map(len, sets))), np.float32)
+    for i, s in enumerate(sets):
+        m[i, [names.setdefault(x, len(names)) for x in s]] = 1
+    size, both = m.sum(axis=1), m @ m.T
+    link = both >= 0.8 * (size[:, None] + size[None, :] - both) - 1e-4
+    low = np.arange(len(rows))
+    while True:
+        new = np.where(link, low[None, :], len(rows)).min(axis=1)
+        if (new == low).all():
+            break
+        low = new
+    assert len(set(low)) < len(rows) / 2 and [got[i] for i in range(len(rows))] == low.tolist()
+
+
 def test_similar_documents_same_words(spark):
     w = words(400, 78).split()
     a = sum((w[k : k + 4] for k in range(396, -1, -4)), [])  # the same set of words in another order

@@ -399,5 +399,23 @@ def similar_documents(docs: DataFrame, words: int = 5, least: float = 0.8, keep:
     return made.join(least_id, "same", "left").select("doc_id", "component_id")
 
 
+def representatives(docs: DataFrame) -> DataFrame:
+    """The documents of least doc_id of each group of similar_documents; rows without a doc_id stay.
+
+    Of rows that repeat a doc_id and a text one stays; different texts under one doc_id are one
+    document and stay or go together.
+    """
+    group = similar_documents(docs)
+    first = cut(group.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows")), "first")
+    known, own = docs.where(F.col("doc_id").isNotNull()), docs["doc_id"].cast("long")
+    several = first.where("rows > 1").select("doc_id")
+    out = known.join(first, own == first["doc_id"], "left_semi")
+    if several.take(1):
+        again = known.join(several, own == several["doc_id"], "left_semi").dropDuplicates(["doc_id", "text"])
+        single = first.where("rows = 1").select("doc_id")
+        out = known.join(single, own == single["doc_id"], "left_semi").unionByName(again)
+    return out.unionByName(docs.where(F.col("doc_id").isNull()))
+
+
 def digest(docs: DataFrame) -> DataFrame:
     return near_duplicates(docs).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
