@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 
 from typedcom.operators import kernels as K
@@ -143,3 +144,22 @@ def test_search_survives_changes():
                 fresh = K.Graph.of(label, now, rules)
                 assert K.peel(fresh, set(s.rounds)) == s.rounds
                 assert (status == "found") == bool(K.home(fresh, q))
+
+
+def test_arrays_peel_and_join_like_sets():
+    r = random.Random(11)
+    for _ in range(40):
+        label = {i: r.choice("abc") for i in range(25)}
+        edges = {(i, j) for j in range(25) for i in range(j) if r.random() < 0.15}
+        rules = [("a", "b", 1), ("b", "a", 1), ("b", "b", 2), ("c", "a", 1)][: r.randint(0, 4)]
+        g = K.Graph.of(label, edges, rules, "abc")
+        code = {x: i for i, x in enumerate("abc")}
+        rows = [(a, b, code[label[a]]) for x, y in edges for a, b in ((x, y), (y, x))] + [(v, -1, code[label[v]]) for v in label]
+        src, dst, c = (np.array(x) for x in zip(*rows))
+        ids, rounds = K.peel_arrays(src, dst, c, [(code[x], code[y], k) for x, y, k in rules])
+        assert {int(v): K.INF if x == 0 else int(x) for v, x in zip(ids, rounds)} == K.peel(g)
+        left = K.survivors(g, label)
+        inner = [(a, b) for a, b, _ in rows if a in left and (b in left or b < 0)]
+        if inner:
+            ids, low = K.join_arrays(*(np.array(x) for x in zip(*inner)))
+            assert dict(zip(ids.tolist(), low.tolist())) == K.component_ids(g, left)

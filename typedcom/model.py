@@ -8,7 +8,7 @@ from functools import cached_property
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .plans.durable import cut
+from .plans.durable import cut, cut_by
 
 #: Codes of vertex types inside ids, so that ids of different tables never meet.
 CODES = {c: i + 1 for i, c in enumerate("COPSNRBUKTDLHQXGVMEWI")}
@@ -21,10 +21,14 @@ def vertex_id(kind: str, key):
 
 @dataclass
 class TypedGraph:
-    """vertices(id, label, key) and edges(src, dst[, elabel]), src < dst, distinct."""
+    """vertices(id, label, key) and edges(src, dst[, elabel]), src < dst, distinct.
+
+    by_src: whether arcs are written in buckets of src, so that sums and joins on src do not move them.
+    """
 
     vertices: DataFrame
     edges: DataFrame
+    by_src: bool = False
 
     @cached_property
     def arcs(self) -> DataFrame:
@@ -36,15 +40,15 @@ class TypedGraph:
         return out.join(lab.select(F.col("id").alias("dst"), F.col("label").alias("dst_label")), "dst").select("src", "dst", "src_label", "dst_label")
 
     def saved(self) -> "TypedGraph":
-        """The same graph with vertices, edges and arcs written once, so that iterations read instead of rebuilding."""
-        g = TypedGraph(cut(self.vertices, "vertices"), cut(self.edges, "edges"))
-        g.arcs = cut(g.arcs, "arcs")
+        """The same graph with vertices, edges and arcs written once, so that iterations read instead of rebuilding; vertices in buckets of id, arcs in buckets of src."""
+        g = TypedGraph(cut_by(self.vertices, "id", "vertices"), cut(self.edges, "edges"), True)
+        g.arcs = cut_by(g.arcs, "src", "arcs")
         return g
 
     def concerned(self, labels) -> "TypedGraph":
         """Only vertices and edges of these labels; a filter on columns of arcs, so it reaches the scan."""
         labels = list(labels)
-        g = TypedGraph(self.vertices.where(F.col("label").isin(labels)), self.edges)
+        g = TypedGraph(self.vertices.where(F.col("label").isin(labels)), self.edges, self.by_src)
         g.arcs = self.arcs.where(F.col("src_label").isin(labels) & F.col("dst_label").isin(labels))
         return g
 

@@ -10,6 +10,8 @@ import time
 from collections import defaultdict, deque
 from itertools import combinations
 
+import numpy as np
+
 INF = 1 << 60
 
 
@@ -70,6 +72,59 @@ def peel(g: Graph, inside=None) -> dict:
     return rounds
 
 
+def _ranges(start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """All numbers of the ranges [start, start + size), one after the other."""
+    return np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start, size)
+
+
+def peel_arrays(src: np.ndarray, dst: np.ndarray, src_label: np.ndarray, rules) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and removal rounds (0 for survivors) of a graph given as arcs in both directions, dst -1 for a vertex without any.
+
+    Labels and the rules' labels are codes from 0.  The same rounds as peel(), a round at a time on arrays.
+    """
+    ids, a = np.unique(src, return_inverse=True)
+    label = np.zeros(len(ids), np.int64)
+    label[a] = src_label
+    real = dst >= 0
+    a, b = a[real], np.searchsorted(ids, dst[real])
+    slack = np.full((len(rules), len(ids)), np.int64(1) << 40)
+    for r, (s, d, k) in enumerate(rules):
+        own = label == s
+        slack[r, own] = np.bincount(a[label[b] == d], minlength=len(ids))[own] - k
+    order = np.argsort(b, kind="stable")
+    to, size = a[order], np.bincount(b, minlength=len(ids))
+    start = np.cumsum(size) - size
+    rounds, i = np.zeros(len(ids), np.int64), 0
+    fallen = np.flatnonzero((slack < 0).any(axis=0)) if len(rules) else np.zeros(0, np.int64)
+    while len(fallen):
+        i += 1
+        rounds[fallen] = i
+        told, what = to[_ranges(start[fallen], size[fallen])], np.repeat(label[fallen], size[fallen])
+        seen = np.unique(told)
+        for r, (_, d, _) in enumerate(rules):
+            np.subtract.at(slack[r], told[what == d], 1)
+        fallen = seen[(rounds[seen] == 0) & (slack[:, seen] < 0).any(axis=0)]
+    return ids, rounds
+
+
+def join_arrays(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and the least id that each reaches, for edges (a, b); b -1 for a vertex without any."""
+    ids = np.unique(np.concatenate([a, b[b >= 0]]))
+    x, y = np.searchsorted(ids, a[b >= 0]), np.searchsorted(ids, b[b >= 0])
+    root = np.arange(len(ids))
+    while len(x):
+        low = np.minimum(root[x], root[y])
+        new = root.copy()
+        np.minimum.at(new, root[x], low)  # the roots hang below each other
+        np.minimum.at(new, root[y], low)
+        while not np.array_equal(up := new[new], new):
+            new = up
+        root = new[root]
+        open_ = root[x] != root[y]
+        x, y = x[open_], y[open_]
+    return ids, ids[root]
+
+
 def survivors(g: Graph, inside) -> set:
     return {v for v, r in peel(g, inside).items() if r == INF}
 

@@ -57,9 +57,23 @@ def cut(df: DataFrame, tag: str = "t") -> DataFrame:
     return out
 
 
+def cut_by(df: DataFrame, key: str, tag: str = "t") -> DataFrame:
+    """Like cut(), in buckets of a column, as many as a shuffle has partitions: later joins and sums on it move only the other side."""
+    spark = df.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    name = f"typedcom_{tag}_{uuid.uuid4().hex}"
+    path = f"{own_folder(spark)}/{name}"
+    df.repartition(n, key).write.bucketBy(n, key).sortBy(key).option("path", path).saveAsTable(name, format="parquet")
+    out = spark.table(name)
+    out._typedcom_path, out._typedcom_table = path, name
+    return out
+
+
 def drop(df: DataFrame | None) -> None:
-    """Delete a table made by cut() that no later plan reads."""
-    path = getattr(df, "_typedcom_path", None)
+    """Delete a table made by cut() or cut_by() that no later plan reads."""
+    path, name = getattr(df, "_typedcom_path", None), getattr(df, "_typedcom_table", None)
+    if name:
+        df.sparkSession.sql(f"DROP TABLE IF EXISTS {name}")
     if path:
         spark = df.sparkSession
         where = spark._jvm.org.apache.hadoop.fs.Path(path)
