@@ -81,7 +81,7 @@ def test_searches(spark, case):
     exact, greedy = ({r["q"]: r for r in f(g, s, q).collect()} for f in (se.search_exact, se.search_greedy))
     local = {r["q"]: r for r in se.search_local(g, s, q).collect()}
     index = {r["q"]: r for r in se.search_local_indexed(g, s, q, mode="jump").collect()}
-    steps = {r["q"]: r for r in se.search_local_indexed(g, s, q, send_below=0, batch=8).collect()}
+    steps = {r["q"]: r for r in se.search_local_indexed(g, s, q, send_below=0, ahead=2).collect()}
     for v in qs:
         home = K.home(k, v)
         if not home:
@@ -101,10 +101,67 @@ def test_round_index_follows_changes(spark, case):
     dels = [e for e in sorted(have) if r.random() < 0.08]
     ch = spark.createDataFrame([("add", *e) for e in adds] + [("del", *e) for e in dels], "op string, src long, dst long")
     new = K.Graph.of(k.label, (have | set(adds)) - set(dels), s.rows())
-    for mode in ("jump", "literal"):
-        assert rounds_of(dy.update_rounds(g, s, before, ch, mode)) == K.peel(new)
+    for mode, one in (("jump", 0), ("jump", ro.ONE_TASK), ("literal", ro.ONE_TASK)):
+        assert rounds_of(dy.update_rounds(g, s, before, ch, mode, one)) == K.peel(new)
     upd = dy.update_detection(g, s, dt.detect_frontier(g, s), ch)
-    assert {x["id"] for x in upd.communities.collect()} == K.survivors(new, new.label)
+    assert {x["id"]: x["community_id"] for x in upd.communities.collect()} == K.component_ids(new, K.survivors(new, new.label))
+
+
+def _batches(k, edges, r, n):
+    """Batches of changes, with edges that are there, edges that are not, repeats, and edges added and deleted at once; and the edges after each."""
+    have, out = set(edges), []
+    for _ in range(n):
+        pairs = [tuple(sorted(r.sample(sorted(k.label), 2))) for _ in range(12)]
+        dels = r.sample(sorted(have), 10) + pairs[:3]
+        adds = pairs + r.sample(sorted(have), 2)
+        have = (have | set(adds)) - set(dels)
+        rows = [("add", *e) for e in adds] + [("add", *adds[0][::-1])] + [("del", *e) for e in dels] + [("del", *dels[0])]
+        r.shuffle(rows)
+        out.append((rows, set(have)))
+    return out
+
+
+def test_batches_follow_each_other(spark, case):
+    g, s, k = case
+    edges = {(r["src"], r["dst"]) for r in g.edges.collect()}
+    d, kept, now = dt.detect_frontier(g, s), {}, g
+    qs = spark.createDataFrame([(i, v) for i, v in enumerate([*sorted(k.label)[:8], 999])], "query_id long, q long")
+    for way, below in (("sent", se.SEND_BELOW), ("supersteps", 0)):
+        kept[way] = se.open_searches(g, s, qs, below, ahead=2)
+    for rows, have in _batches(k, edges, random.Random(3), 3):
+        ch = spark.createDataFrame([*rows, ("add", 1, 777), ("del", 1, 1)], "op string, src long, dst long")
+        new = K.Graph.of(k.label, have, s.rows())
+        real = dy.normalised(now, ch)
+        d, now = dy.update_detection(now, s, d, ch), dy.with_changes(now, real)
+        assert {(r["src"], r["dst"]) for r in now.edges.collect()} == have
+        core = K.survivors(new, new.label)
+        comp = K.component_ids(new, core)
+        assert rounds_of(d.rounds) == K.peel(new) and {r["id"]: r["community_id"] for r in d.communities.collect()} == comp
+        for way, below in (("sent", se.SEND_BELOW), ("supersteps", 0)):
+            kept[way] = se.update_searches(now, s, kept[way], real, below, ahead=2)
+            for r in kept[way].collect():
+                m = set(r["members"])
+                assert (r["status"] == "found") == (r["q"] in core), (way, r)
+                assert not m or r["q"] in m and all(new.qualified(v, m) for v in m) and K.reach(new, m, r["q"]) == m
+
+
+def test_a_chain_readmits_who_fell_before(spark):
+    """Triangle and two paths: each batch closes one path into a ring of its own."""
+    label = dict.fromkeys([1, 2, 3, 10, 11, 12, 20, 21, 22], "A")
+    g = graph(spark, label, [(1, 2), (2, 3), (1, 3), (10, 11), (11, 12), (20, 21), (21, 22)])
+    s = RuleSet.of("A>A 2")
+    d = dt.detect_frontier(g, s)
+    for edge, want in (((10, 12), 6), ((20, 22), 9)):
+        d = dy.update_detection(d.graph, s, d, spark.createDataFrame([("add", *edge), ("del", 5, 6)], "op string, src long, dst long"))
+        assert d.communities.count() == want == d.rounds.where("r is null").count()
+
+
+def test_large_communities_and_probe_limits_give_the_whole_community(spark, case, monkeypatch):
+    g, s, k = case
+    q = spark.createDataFrame([(i, v) for i, v in enumerate(sorted(k.label)[:6])], "query_id long, q long")
+    for r in se.search_local_indexed(g, s, q, max_probe=1).collect():
+        home = K.home(k, r["q"])
+        assert r["status"] in ("limit", "empty", "found") and (r["status"] != "limit" or set(r["members"]) == home and r["size"] == len(home))
 
 
 def test_mining_gives_back_a_community(spark, case):

@@ -2,20 +2,48 @@
 
 from __future__ import annotations
 
-import pandas as pd
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..model import TypedGraph
 from ..plans.durable import cut
-from ..plans.remote import task
 from ..rules import RuleSet
-from ..workloads import changed
-from . import kernels
-from .detect import FINISH_BELOW, Detection, detect_frontier
-from .rounds import lower_rounds, raise_rounds
-from .search import FOUND
+from .components import components
+from .detect import Detection
+from .rounds import ONE_TASK, lower_rounds, raise_rounds
+from .search import KEPT, open_searches, update_searches
+
+
+def normalised(g: TypedGraph, changes: DataFrame) -> DataFrame:
+    """(op, src, dst): the edges that a batch really adds and deletes: all insertions, then all deletions.
+
+    Insertions of edges that are there, deletions of edges that are not, repeats, loops, and edges
+    that are inserted and deleted at once change nothing.  Edges at vertices that the graph does not
+    have are left out.
+    """
+    c = changes.select("op", F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).where("src <> dst").distinct()
+    ids = g.vertices.select("id")
+    c = c.join(ids.withColumnRenamed("id", "src"), "src", "left_semi").join(ids.withColumnRenamed("id", "dst"), "dst", "left_semi")
+    adds, dels = c.where("op = 'add'"), c.where("op = 'del'")
+    e = g.edges.select("src", "dst")
+    new = adds.join(e, ["src", "dst"], "left_anti").join(dels, ["src", "dst"], "left_anti")
+    return cut(new.unionByName(dels.join(e, ["src", "dst"], "left_semi")).select("op", "src", "dst"), "changes")
+
+
+def with_changes(g: TypedGraph, changes: DataFrame) -> TypedGraph:
+    """The graph after normalised changes, as a view: only the changes are written, edges and arcs are read where they lie."""
+    one = changes.select("op", "src", "dst")
+    both = one.unionByName(one.select("op", F.col("dst").alias("src"), F.col("src").alias("dst")))
+    lab = g.vertices.select("id", "label")
+    arcs = both.join(lab.select(F.col("id").alias("src"), F.col("label").alias("src_label")), "src").join(lab.select(F.col("id").alias("dst"), F.col("label").alias("dst_label")), "dst")
+    arcs = cut(arcs.select("op", "src", "dst", "src_label", "dst_label"), "delta")
+    pick = lambda df, op: df.where(F.col("op") == op).drop("op")
+    out = TypedGraph(g.vertices, g.edges.select("src", "dst").join(pick(one, "del"), ["src", "dst"], "left_anti").unionByName(pick(one, "add")))
+    out.arcs = g.arcs.join(pick(arcs, "del").select("src", "dst"), ["src", "dst"], "left_anti").unionByName(pick(arcs, "add")).select("src", "dst", "src_label", "dst_label")
+    return out
 
 
 def relevant_changes(changes: DataFrame, probes: DataFrame) -> DataFrame:
@@ -25,74 +53,41 @@ def relevant_changes(changes: DataFrame, probes: DataFrame) -> DataFrame:
     return one.join(p.select("query_id", F.col("id").alias("dst")), ["query_id", "dst"], "left_semi").select("query_id", "op", "src", "dst")
 
 
-def update_rounds(g: TypedGraph, s: RuleSet, rounds: DataFrame, changes: DataFrame, mode: str = "jump") -> DataFrame:
-    """The round index after a batch: insertions first, then deletions; only vertices whose round moves are read again."""
+def _updated_rounds(g: TypedGraph, s: RuleSet, rounds: DataFrame, changes: DataFrame, mode: str, one_task: int) -> tuple[TypedGraph, DataFrame]:
     ends = lambda op: changes.where(F.col("op") == op).select(F.explode(F.array("src", "dst")).alias("id"))
-    grown = changed(g, changes.where("op = 'add'")).saved()
-    up = raise_rounds(grown, s, rounds, ends("add"), mode)
-    return lower_rounds(changed(grown, changes.where("op = 'del'")).saved(), s, up, ends("del"))
+    grown = with_changes(g, changes.where("op = 'add'"))
+    up = raise_rounds(grown, s, rounds, ends("add"), mode, one_task=one_task)
+    new = with_changes(grown, changes.where("op = 'del'"))
+    return new, lower_rounds(new, s, up, ends("del"), one_task=one_task)
 
 
-def update_detection(g: TypedGraph, s: RuleSet, before: Detection, changes: DataFrame) -> Detection:
-    """Communities after a batch: deletions resume the peel from the core; insertions peel the core with the fallen that the new edges can reach.
+def update_rounds(g: TypedGraph, s: RuleSet, rounds: DataFrame, changes: DataFrame, mode: str = "jump", one_task: int = ONE_TASK) -> DataFrame:
+    """The round index after a batch: insertions first, then deletions; only vertices whose round may move are read again."""
+    return _updated_rounds(g, s, rounds, normalised(g, changes), mode, one_task)[1]
 
-    A fallen vertex can return only if it is joined to the end of an inserted edge by vertices that
-    fell too, so the others stay out without a test.
-    """
-    new = changed(g, changes).saved()
-    core = before.rounds.where("r is null").select("id")
-    fell = before.rounds.where("r is not null").select("id")
-    adds = changes.where("op = 'add'").select(F.explode(F.array("src", "dst")).alias("id")).distinct()
-    arcs = new.concerned(s.concerned).arcs.select("src", "dst")
-    back = cut(fell.join(adds, "id", "left_semi"), "back")
-    edge = back
-    while edge.take(1):
-        edge = cut(arcs.join(edge.select(F.col("id").alias("src")), "src", "left_semi").select(F.col("dst").alias("id")).distinct().join(fell, "id", "left_semi").join(back, "id", "left_anti"), "edge")
-        back = cut(back.unionByName(edge), "back")
-    some = cut(core.unionByName(back), "some")
-    sub = new.induced(some)
-    return detect_frontier(TypedGraph(cut(sub.vertices, "v"), cut(sub.edges, "e")), s)
-
-
-def updated(pdf: pd.DataFrame, rules, concerned, opts: dict) -> pd.DataFrame:
-    """Worker: one query, searched on the old graph, then kept under the changes; beside it a search from scratch on the new graph."""
-    q, query_id = int(pdf["q"].iloc[0]), int(pdf["query_id"].iloc[0])
-    label = {int(a): x for a, x in zip(pdf["src"], pdf["src_label"], strict=True)}
-    pick = lambda op: [(int(a), int(b)) for a, b in pdf.loc[pdf["op"] == op, ["src", "dst"]].itertuples(index=False)]
-    edges, adds, dels = pick("edge"), pick("add"), pick("del")
-    g = kernels.Graph.of(label, edges, rules, concerned)
-    se = kernels.Search(g, q, True, opts["prune"], opts["mode"])
-    se.run()
-    known = lambda e: e[0] in g.label and e[1] in g.label
-    adds, dels = [e for e in adds if known(e)], [e for e in dels if known(e)]
-    for a, b in adds:
-        g.adj[a].append(b)
-        g.adj[b].append(a)
-    for a, b in dels:
-        g.adj[a].remove(b)
-        g.adj[b].remove(a)
-    status = se.change(adds, dels)
-    again = kernels.peel(g, set(se.rounds)) if se.rounds else {}
-    members = se.answer(opts["shrink"])
-    valid = not members or (q in members and all(g.qualified(v, members) for v in members) and kernels.reach(g, members, q) == members)
-    fresh = kernels.Search(g, q, True, opts["prune"], opts["mode"])
-    return pd.DataFrame([{"query_id": query_id, "q": q, "status": status, "size": len(members), "members": sorted(members), "optimal": False, "probe_size": len(se.rounds), "home_size": 0, "index_equal": again == se.rounds, "valid": valid, "fresh_status": fresh.run(), "fresh_size": len(fresh.answer(opts["shrink"]))}])
-
-
-def update_searches(g: TypedGraph, s: RuleSet, queries: DataFrame, changes: DataFrame, prune: bool = True, shrink: str = "greedy", mode: str = "jump", limit: int = FINISH_BELOW) -> DataFrame:
-    """FOUND after the batch, and index_equal, valid, fresh_status, fresh_size: how it compares with a search from scratch.
-
-    Each query's task gets the concerned arcs, whose number is checked.
+
+def update_detection(g: TypedGraph, s: RuleSet, before: Detection, changes: DataFrame, mode: str = "jump", one_task: int = ONE_TASK) -> Detection:
+    """Communities and rounds after a batch; the result's graph is the new one, so that batches can follow each other.
+
+    Rounds are brought up to date, not peeled again: a fall can only spread from deleted edges, and a
+    fallen vertex can rise only if it is joined to an inserted edge by vertices that fell too.  Only
+    communities that lose or gain a member, or hold an end of a change, are joined into components again.
     """
-    c = g.concerned(s.concerned)
-    ids = c.vertices.select("id", "label")
-    rows = c.edges.join(ids.select(F.col("id").alias("dst")), "dst", "left_semi").join(ids.select(F.col("id").alias("src"), F.col("label").alias("src_label")), "src").select("src", "dst", "src_label", F.lit("edge").alias("op"))
-    if rows.limit(limit + 1).count() > limit:
-        raise ValueError("too many concerned edges for one task: use update_rounds and search_local")
-    rows = rows.unionByName(changes.join(ids.select(F.col("id").alias("src"), F.col("label").alias("src_label")), "src").select("src", "dst", "src_label", "op")).unionByName(ids.select(F.col("id").alias("src"), F.lit(None).cast("long").alias("dst"), F.col("label").alias("src_label"), F.lit("vertex").alias("op")))
-    work = queries.select("query_id", "q").crossJoin(rows)  # a row per query and arc of a checked number
-    opts = {"prune": prune, "shrink": shrink, "mode": mode}
-    return work.groupBy("query_id").applyInPandas(task("typedcom.operators.dynamic:updated", s.rows(), list(s.concerned), opts), FOUND + ", index_equal boolean, valid boolean, fresh_status string, fresh_size int")
+    changes = normalised(g, changes)
+    new, rounds = _updated_rounds(g, s, before.rounds, changes, mode, one_task)
+    core, old = rounds.where("r is null").select("id", "label"), before.communities.select("community_id", "id")
+    lost, back = old.select("id").join(core, "id", "left_anti"), cut(core.join(old, "id", "left_anti").select("id"), "back")
+    arcs = new.concerned(s.concerned).arcs
+    near = arcs.join(back.withColumnRenamed("id", "src"), "src", "left_semi").select(F.col("dst").alias("id"))
+    ends = changes.select(F.explode(F.array("src", "dst")).alias("id"))
+    hit = cut(old.join(reduce(DataFrame.unionByName, [lost, near, ends]).distinct(), "id", "left_semi").select("community_id").distinct(), "hit")
+    keep = old.join(hit, "community_id", "left_anti")
+    redo = old.join(hit, "community_id", "left_semi").select("id").join(core.select("id"), "id", "left_semi").unionByName(back)
+    redo = cut(redo, "redo")
+    inner = arcs.where("src < dst").select("src", "dst").join(redo.withColumnRenamed("id", "src"), "src", "left_semi").join(redo.withColumnRenamed("id", "dst"), "dst", "left_semi")
+    made = redo.join(components(inner), "id", "left").select(F.coalesce("component_id", "id").alias("community_id"), "id")
+    found = cut(keep.unionByName(made).join(core, "id").select("community_id", "id", "label"), "communities")
+    return Detection(found, rounds, new, s)
 
 
 def window_changes(rows: DataFrame, seconds: int) -> DataFrame:
@@ -112,13 +107,18 @@ def window_changes(rows: DataFrame, seconds: int) -> DataFrame:
 
 
 class GraphStore:
-    """Edges as a base table and deltas; compacts when the deltas have grown."""
+    """A graph as a base in buckets and small tables of changes; a new base is written once `compact_every` batches have come."""
 
     def __init__(self, g: TypedGraph, compact_every: int = 8):
-        self.g, self.pending, self.every = g.saved(), 0, compact_every
+        self.g, self.pending, self.every = g if g.by_src else g.saved(), 0, compact_every
+
+    def apply(self, changes: DataFrame) -> tuple[TypedGraph, DataFrame]:
+        """The graph after a batch, and what the batch really changed."""
+        real = normalised(self.g, changes)
+        self.g, self.pending = with_changes(self.g, real), self.pending + 1
+        if self.pending % self.every == 0:
+            self.g = self.g.saved()
+        return self.g, real
+
 
-    def apply(self, changes: DataFrame) -> TypedGraph:
-        new = changed(self.g, changes)
-        self.pending += 1
-        self.g = new.saved() if self.pending % self.every == 0 else TypedGraph(new.vertices, cut(new.edges, "edges"))
-        return self.g
+__all__ = ["KEPT", "GraphStore", "normalised", "open_searches", "relevant_changes", "update_detection", "update_rounds", "update_searches", "window_changes", "with_changes"]

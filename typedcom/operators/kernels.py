@@ -320,13 +320,15 @@ def lower_rounds(g: Graph, rounds: dict, seeds) -> int:
 
 
 class Search:
-    """Local expansion from q, one state that can be kept under changes.
+    """Local expansion from q, one state that can be put down, taken up again, and kept under changes.
 
-    fetch(v) gives v's neighbours, full(v) its neighbour counts by label in the whole graph; each is
-    asked once per vertex.
+    fetch(v) gives v's neighbours, full(v) its neighbour counts by label in the whole graph.  fetch
+    may raise where they are not known yet: the search is then where it was before that step.
     """
 
-    def __init__(self, g: Graph, q, indexed: bool = True, prune: bool = True, mode: str = "literal", fetch=None, full=None):
+    KEPT = ("rounds", "order", "dead", "slack", "links", "dist", "pending", "status")
+
+    def __init__(self, g: Graph, q, indexed: bool = True, prune: bool = True, mode: str = "literal", fetch=None, full=None, kept: dict | None = None):
         self.g, self.q, self.indexed, self.prune, self.mode = g, q, indexed, prune, mode
         self.fetch = fetch or (lambda v: g.adj.get(v, []))
         self.full = full or (lambda v: self._counts_everywhere(v))
@@ -336,14 +338,23 @@ class Search:
         self.slack: dict = {}
         self.links: dict = defaultdict(int)
         self.dist: dict = {}
+        self.pending: list = []  # candidates that can't hold, whose neighbours have not been told
         self.status = "open"
-        if q not in g.label:
-            self.status = "empty"
-            return
-        self.links[q], self.dist[q] = 1, 0
-        self._look([q])
-        if q in self.dead:
+        if kept is not None:
+            for k, v in kept.items():
+                setattr(self, k, v)
+        elif q not in g.label:
             self.status = "empty"
+        else:
+            self.links[q], self.dist[q] = 1, 0
+            self._look([q])
+
+    def kept(self) -> dict:
+        return {k: getattr(self, k) for k in self.KEPT}
+
+    def watched(self) -> list:
+        """A change of the graph with no end among these leaves the search as it is."""
+        return sorted({self.q, *self.links})
 
     def _counts_everywhere(self, v) -> dict:
         out: dict = defaultdict(int)
@@ -352,28 +363,32 @@ class Search:
         return out
 
     def _look(self, new) -> None:
-        """Counters of new candidates; the dead among them spread."""
+        """Counters of new candidates."""
         if not self.prune:
             return
-        falling = []
         for v in new:
             if v in self.slack or v in self.dead:
                 continue
             c = self.full(v)
             self.slack[v] = {d: c.get(d, 0) - k for d, k in self.g.need[self.g.label[v]]}
             if any(s < 0 for s in self.slack[v].values()):
-                falling.append(v)
-        while falling:
-            v = falling.pop()
+                self.pending.append(v)
+
+    def _spread(self) -> None:
+        """The dead among the candidates tell the others."""
+        while self.pending:
+            v = self.pending[-1]
+            near = () if v in self.dead else self.fetch(v)
+            self.pending.pop()
             if v in self.dead:
                 continue
             self.dead.add(v)
             x = self.g.label[v]
-            for u in self.fetch(v):
+            for u in near:
                 if u in self.slack and u not in self.dead and x in self.slack[u]:
                     self.slack[u][x] -= 1
                     if self.slack[u][x] < 0:
-                        falling.append(u)
+                        self.pending.append(u)
 
     def candidates(self) -> list:
         return [v for v in self.links if v not in self.rounds and v not in self.dead]
@@ -384,9 +399,9 @@ class Search:
         return max(c, key=lambda v: (self.links[v] / max(self.dist[v], 1), -v)) if c else None
 
     def add(self, v) -> None:
+        near = [u for u in self.fetch(v) if u in self.g.label]
         self.order.append(v)
         self.rounds[v] = 0
-        near = [u for u in self.fetch(v) if u in self.g.label]
         fresh = []
         for u in near:
             if u not in self.rounds:
@@ -400,15 +415,16 @@ class Search:
         else:
             self.rounds = peel(self.g, set(self.rounds))
 
-    def run(self, limit: int = 100_000) -> str:
+    def run(self, limit: int | None = None) -> str:
         while self.status == "open":
+            self._spread()
             if self.q in self.dead:
                 self.status = "empty"
             elif self.rounds.get(self.q) == INF:
                 self.status = "found"
             elif (v := self.best()) is None:
                 self.status = "empty"
-            elif len(self.rounds) >= limit:
+            elif limit is not None and len(self.rounds) >= limit:
                 self.status = "limit"
             else:
                 self.add(v)
@@ -420,49 +436,47 @@ class Search:
         r = reach(self.g, {v for v, x in self.rounds.items() if x == INF}, self.q)
         return exact(self.g, r, self.q)[0] if shrink == "exact" else greedy(self.g, r, self.q)
 
-    # changes: g.adj has them already; adds and dels are pairs of vertices
+    def change(self, adds, dels) -> None:
+        """Brings the state up to date; g has the changes already, adds were not edges before, dels were; run() goes on from there.
 
-    def change(self, adds, dels, limit: int = 100_000) -> str:
+        Rounds inside the probed set follow insertions first, on the graph that still has the deleted
+        edges, then deletions.  Candidates and their counters are made anew, as changes outside the
+        probed set can revive or kill them.
+        """
         inside = lambda e: e[0] in self.rounds and e[1] in self.rounds
         own_adds, own_dels = [e for e in adds if inside(e)], [e for e in dels if inside(e)]
-        # inserts first, on the graph that still has the deleted edges, then deletes
-        if own_adds:
-            for a, b in own_dels:
-                self.g.adj[a].append(b)
-                self.g.adj[b].append(a)
-            raise_rounds(self.g, self.rounds, sorted({v for e in own_adds for v in e}), self.mode)
-            for a, b in own_dels:
-                self.g.adj[a].remove(b)
-                self.g.adj[b].remove(a)
-        if own_dels:
-            lower_rounds(self.g, self.rounds, sorted({v for e in own_dels for v in e}))
+        adj = self.g.adj
+        if self.indexed:
+            if own_adds:
+                for a, b in own_dels:
+                    adj[a].append(b)
+                    adj[b].append(a)
+                raise_rounds(self.g, self.rounds, sorted({v for e in own_adds for v in e}), self.mode)
+                for a, b in own_dels:
+                    adj[a].remove(b)
+                    adj[b].remove(a)
+            if own_dels:
+                lower_rounds(self.g, self.rounds, sorted({v for e in own_dels for v in e}))
         keep = reach(self.g, set(self.rounds), self.q)
-        lost = set(self.rounds) - keep
-        if lost:  # removing them changes no round of those that stay
-            self.rounds = {v: r for v, r in self.rounds.items() if v in keep}
-        # candidates and their counters anew: changes outside the probed set can revive or kill them
-        self.links, self.dist, self.slack, self.dead = defaultdict(int), {self.q: 0}, {}, set()
+        # those cut off go: it changes no round of those that stay; a round beyond the size is none
+        self.rounds = {v: INF if r > len(keep) else r for v, r in self.rounds.items() if v in keep}
+        if not self.indexed:
+            self.rounds = peel(self.g, keep)
+        self.order = [v for v in self.order if v in keep]
+        self.links, self.dist, self.slack, self.dead, self.pending = defaultdict(int), {self.q: 0}, {}, set(), []
         self.links[self.q] = 1
-        todo = deque([self.q])
+        todo = deque([self.q] if self.q in self.rounds else [])
         while todo:
             v = todo.popleft()
-            for u in self.g.adj[v]:
+            for u in adj[v]:
                 self.links[u] += 1
                 if u not in self.dist:
                     self.dist[u] = self.dist[v] + 1
                     if u in self.rounds:
                         todo.append(u)
-        # an index whose size shrank holds rounds above its size as INF
-        self.rounds = rebuilt(self.g, self.rounds)
-        self._look(sorted(self.links))
-        self.status = "open"
-        return self.run(limit)
-
-
-def rebuilt(g: Graph, rounds: dict) -> dict:
-    """Rounds with the clamp of the present size; a finite round is at most the size anyway."""
-    n = len(rounds)
-    return {v: (INF if r > n else r) for v, r in rounds.items()}
+        self.status = "open" if self.q in self.g.label else "empty"
+        if self.status == "open":
+            self._look(sorted(self.links))
 
 
 def violations(g: Graph, rounds: dict) -> list:

@@ -1,16 +1,23 @@
 """A small community around each of many query vertices.
 
-Exact and greedy search start from the query's maximal community, found once for all queries; each
-query's subgraph is then one group.  Local search reads only what it probes: all queries advance
-together in supersteps, each of which fetches the neighbourhoods that the queries wait for, by one
-join with the arcs, and their candidates' counters by one join with the typed degrees.  Where the
-arcs are few they are sent to all workers instead and each query is one row.
+Exact and greedy search start from the query's maximal community, found once for all queries; a
+community's arcs go to one task per few dozen queries.  Local search reads only what it probes: all
+queries advance together in supersteps.  A query is one row with its whole state; a superstep fetches
+the neighbourhoods that queries wait for and those of their best candidates, twice as many each
+time, by one join with the arcs, and hands them to the states: nothing is searched again or read
+twice, and a query that probes n vertices takes about log n supersteps.  Where the arcs are few they
+are sent to all workers instead.
+
+A state that is kept follows changes of the graph: update_searches takes up those queries that watch
+an end of a change.
 """
 
 from __future__ import annotations
 
 import json
 import math
+import pickle
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -18,8 +25,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import TypedGraph
-from ..plans.durable import cut
-from ..plans.remote import task
+from ..plans.durable import cut, cut_by, drop
+from ..plans.remote import grouped_task, task
 from ..rules import RuleSet
 from . import kernels
 from .counts import label_counts
@@ -27,9 +34,13 @@ from .detect import detect_frontier, home
 
 #: Arcs sent to every worker at most (three longs and two labels each: some 20 MB).
 SEND_BELOW = 200_000
-#: Vertices of a maximal community that one task takes for exact or greedy search.
-MAX_HOME = 100_000
+#: Vertices of a maximal community that one task takes for exact or greedy search; queries it takes together.
+MAX_HOME, TOGETHER = 100_000, 48
 FOUND = "query_id long, q long, status string, size int, members array<long>, optimal boolean, probe_size int, home_size int"
+#: A search that can go on: its answer, the order of its probes, what it watches and waits for, and its state.
+KEPT = FOUND + ", trace array<long>, watch array<long>, wait array<long>, state binary"
+#: Neighbourhoods that a query fetches ahead: at first, and at most in one superstep.
+AHEAD, MOST_AHEAD = 16, 4096
 
 
 def _graph(pdf: pd.DataFrame, rules, concerned) -> kernels.Graph:
@@ -44,30 +55,40 @@ def _row(query_id, q, status, members, optimal, probe, home_size) -> dict:
     return {"query_id": query_id, "q": q, "status": status, "size": len(members), "members": sorted(members), "optimal": optimal, "probe_size": probe, "home_size": home_size}
 
 
+def _queries(pdf: pd.DataFrame) -> list[tuple[int, int]]:
+    own = pdf[pdf["query_id"].notna()]
+    return sorted((int(i), int(q)) for i, q in zip(own["query_id"], own["q"], strict=True))
+
+
 def in_home(pdf: pd.DataFrame, rules, concerned, method: str, nodes: int, seconds: float) -> pd.DataFrame:
-    """Worker: exact, greedy or brute-force search of one query in its maximal community."""
-    q, query_id = int(pdf["q"].iloc[0]), int(pdf["query_id"].iloc[0])
-    g = _graph(pdf, rules, concerned)
+    """Worker: exact, greedy or brute-force search of some queries in their maximal community."""
+    g, rows = _graph(pdf, rules, concerned), []
     r = set(g.label)
-    if len(r) > MAX_HOME:
-        return pd.DataFrame([_row(query_id, q, "limit", [], False, len(r), len(r))])
-    if method == "greedy":
-        out, proven = kernels.greedy(g, r, q), False
-    elif method == "brute":
-        n = kernels.brute(g, r, q)
-        return pd.DataFrame([_row(query_id, q, "found", [], True, len(r), len(r)) | {"size": n}])
-    else:
-        out, proven = kernels.exact(g, r, q, nodes, seconds)
-    return pd.DataFrame([_row(query_id, q, "found", out, proven, len(r), len(r))])
+    for query_id, q in _queries(pdf):
+        if len(r) > MAX_HOME:  # a community of q all the same
+            rows.append(_row(query_id, q, "limit", r, False, len(r), len(r)))
+        elif method == "greedy":
+            rows.append(_row(query_id, q, "found", kernels.greedy(g, r, q), False, len(r), len(r)))
+        elif method == "brute":
+            rows.append(_row(query_id, q, "found", [], True, len(r), len(r)) | {"size": kernels.brute(g, r, q)})
+        else:
+            out, proven = kernels.exact(g, r, q, nodes, seconds)
+            rows.append(_row(query_id, q, "found", out, proven, len(r), len(r)))
+    return pd.DataFrame(rows)
 
 
 def homes(g: TypedGraph, s: RuleSet, queries: DataFrame) -> DataFrame:
-    """Rows (query_id, q, src, src_label, dst) of each query's maximal community; dst null once per vertex."""
-    members = cut(home(g, s, queries), "home")
-    own = queries.select("query_id", "q").join(members, "q").select("query_id", "q", F.col("id").alias("src"), F.col("label").alias("src_label"))
-    arcs = g.concerned(s.concerned).arcs.select("src", "dst")
-    inner = own.join(arcs, "src").join(own.select("query_id", F.col("src").alias("dst")), ["query_id", "dst"], "left_semi").select("query_id", "q", "src", "src_label", "dst")
-    return own.withColumn("dst", F.lit(None).cast("long")).unionByName(inner)
+    """Rows (community_id, chunk, query_id, q, src, src_label, dst): queries of a community, TOGETHER at most in a chunk, and for each chunk its members (dst null) and arcs."""
+    c = cut(detect_frontier(g, s).communities, "communities")
+    at = queries.select("query_id", "q").join(c.select(F.col("id").alias("q"), "community_id"), "q")
+    chunks = at.groupBy("community_id").agg(F.ceil(F.count(F.lit(1)) / TOGETHER).cast("int").alias("chunks"))
+    at = cut(at.join(chunks, "community_id").withColumn("chunk", F.pmod(F.xxhash64("query_id"), F.col("chunks"))), "asked")
+    members = cut(at.select("community_id").distinct().join(c, "community_id").select("community_id", F.col("id").alias("src"), F.col("label").alias("src_label")), "home")
+    arcs = g.concerned(s.concerned).arcs.select("src", "dst").join(members, "src").join(members.select("community_id", F.col("src").alias("dst")), ["community_id", "dst"], "left_semi")
+    rows = members.withColumn("dst", F.lit(None).cast("long")).unionByName(arcs.select("community_id", "src", "src_label", "dst"))
+    rows = rows.join(at.select("community_id", "chunk").distinct(), "community_id").withColumns({"query_id": F.lit(None).cast("long"), "q": F.lit(None).cast("long")})
+    asked = at.join(members.select(F.col("src").alias("q"), "src_label"), "q").select("community_id", F.col("q").alias("src"), "src_label", F.lit(None).cast("long").alias("dst"), "chunk", "query_id", "q")
+    return rows.unionByName(asked)
 
 
 def _with_empty(found: DataFrame, queries: DataFrame) -> DataFrame:
@@ -80,7 +101,7 @@ def _with_empty(found: DataFrame, queries: DataFrame) -> DataFrame:
 def search_home(g: TypedGraph, s: RuleSet, queries: DataFrame, method: str = "exact", nodes: int = 200_000, seconds: float = 60.0) -> DataFrame:
     """Exact (anytime: optimal says whether proven), greedy or brute search."""
     work = homes(g, s, queries)
-    found = work.groupBy("query_id").applyInPandas(task("typedcom.operators.search:in_home", s.rows(), list(s.concerned), method, nodes, seconds), FOUND)
+    found = work.groupBy("community_id", "chunk").applyInPandas(task("typedcom.operators.search:in_home", s.rows(), list(s.concerned), method, nodes, seconds), FOUND)
     return _with_empty(cut(found, "found"), queries)
 
 
@@ -98,16 +119,15 @@ def search_bruteforce(g, s, queries) -> DataFrame:
 
 
 def drag_rows(pdf: pd.DataFrame, rules, concerned) -> pd.DataFrame:
-    """Worker: all drag sets of one query's maximal community."""
-    q, query_id = int(pdf["q"].iloc[0]), int(pdf["query_id"].iloc[0])
+    """Worker: all drag sets of one maximal community, for some queries."""
     g = _graph(pdf, rules, concerned)
-    rows = [(query_id, q, v, m) for v, d in kernels.drags(g, set(g.label), q).items() for m in sorted(d)]
+    rows = [(query_id, q, v, m) for query_id, q in _queries(pdf) for v, d in kernels.drags(g, set(g.label), q).items() for m in sorted(d)]
     return pd.DataFrame(rows, columns=["query_id", "q", "v", "member"])
 
 
 def drag_sets(g: TypedGraph, s: RuleSet, queries: DataFrame) -> DataFrame:
     """(query_id, q, v, member): what leaves the maximal community of q together with v."""
-    return homes(g, s, queries).groupBy("query_id").applyInPandas(task("typedcom.operators.search:drag_rows", s.rows(), list(s.concerned)), "query_id long, q long, v long, member long")
+    return homes(g, s, queries).groupBy("community_id", "chunk").applyInPandas(task("typedcom.operators.search:drag_rows", s.rows(), list(s.concerned)), "query_id long, q long, v long, member long")
 
 
 def is_minimal(g: TypedGraph, s: RuleSet, queries: DataFrame) -> DataFrame:
@@ -120,90 +140,193 @@ def is_minimal(g: TypedGraph, s: RuleSet, queries: DataFrame) -> DataFrame:
 
 
 class Missing(Exception):
-    pass
+    """The neighbourhood of a vertex has not been fetched yet."""
+
+
+def _kept(se: kernels.Search, query_id: int, opts: dict, wait=(), extra: dict | None = None) -> dict:
+    """A row of KEPT; extra is what the search knows of the graph, where that is not sent to all workers."""
+    members = se.answer(opts["shrink"]) if se.status == "found" else set()
+    row = _row(query_id, se.q, se.status, members, False, len(se.rounds), 0)
+    return row | {"trace": se.order, "watch": se.watched() if se.status != "open" else [], "wait": list(wait), "state": pickle.dumps((se.kept(), extra or {}))}
+
+
+def _rows(rows: list[dict]) -> pd.DataFrame:
+    return pd.DataFrame(rows, columns=[x.split()[0] for x in KEPT.split(", ")])
 
 
-def _searched(se: kernels.Search, query_id: int, shrink: str, limit: int, trace: bool = False) -> dict:
-    status = se.run(limit)
-    members = se.answer(shrink)
-    return _row(query_id, se.q, status, members, False, len(se.rounds), 0) | ({"trace": se.order} if trace else {})
+def _edges(changes) -> tuple[list, list]:
+    return [(a, b) for op, a, b in changes if op == "add"], [(a, b) for op, a, b in changes if op == "del"]
 
 
-def local_rows(batches, graph, rules, concerned, opts: dict):
-    """Worker: queries of a batch on a graph that every worker has."""
+def local_rows(batches, graph, rules, concerned, opts: dict, changes=None):
+    """Worker: queries of a batch on a graph that every worker has; kept ones (column state) go on after the changes."""
     label, src, dst = graph.value
     adj: dict = {}
     for a, b in zip(src.tolist(), dst.tolist(), strict=True):
         adj.setdefault(a, []).append(b)
     g = kernels.Graph(label, adj, rules, concerned)
     for pdf in batches:
-        rows = [_searched(kernels.Search(g, int(q), opts["indexed"], opts["prune"], opts["mode"]), int(i), opts["shrink"], opts["max_probe"], True) for i, q in zip(pdf["query_id"], pdf["q"], strict=True)]
-        yield pd.DataFrame(rows, columns=[*[x.split()[0] for x in FOUND.split(", ")], "trace"])
+        rows = []
+        for k, (i, q) in enumerate(zip(pdf["query_id"], pdf["q"], strict=True)):
+            kept = pickle.loads(pdf["state"].iloc[k])[0] if "state" in pdf else None
+            se = kernels.Search(g, int(q), opts["indexed"], opts["prune"], opts["mode"], kept=kept)
+            if kept is not None:
+                se.change(*_edges([c for c in changes if c[1] in g.label and c[2] in g.label]))
+            se.run(opts["max_probe"])
+            rows.append(_kept(se, int(i), opts))
+        yield _rows(rows)
 
 
-def advance(pdf: pd.DataFrame, rules, concerned, opts: dict) -> pd.DataFrame:
-    """Worker: replays one query on what has been fetched; either its result, or the neighbourhoods it waits for."""
-    query_id, q = int(pdf["query_id"].iloc[0]), int(pdf["q"].iloc[0])
-    label, adj, full = {}, {}, {}
-    for a, b, x, c in zip(pdf["src"], pdf["dst"], pdf["dst_label"], pdf["counts"], strict=True):
+def advance(data, rules, concerned, opts: dict, changed: bool = False) -> pd.DataFrame:
+    """Worker: one query takes up its state, gets what was fetched (src, dst, dst_label, counts; src null for the query itself), and goes on until it ends or waits.
+
+    changed: what was fetched replaces all that is known, and rows with an op are the changes.
+    """
+    _, left, right = data
+    query_id, q = int(left["query_id"].iloc[0]), int(left["q"].iloc[0])
+    held = left["state"].iloc[0]
+    kept, known = pickle.loads(held) if held is not None else (None, {})
+    if changed:
+        known = {"step": 0}
+    adj, label, full = (known.setdefault(k, {}) for k in ("adj", "label", "full"))
+    changes = []
+    for a, b, x, c, op in zip(right["src"], right["dst"], right["dst_label"], right["counts"], right["op"], strict=True):
+        if op is not None and not pd.isna(op):
+            changes.append((op, int(a), int(b)))
+            continue
         if not pd.isna(b):
-            label[int(b)], full[int(b)] = x, json.loads(c) if c else {}
+            label[int(b)], full[int(b)] = x, json.loads(c) if isinstance(c, str) else {}
         if not pd.isna(a):
-            adj.setdefault(int(a), [])
+            own = adj.setdefault(int(a), [])
             if not pd.isna(b):
-                adj[int(a)].append(int(b))
+                own.append(int(b))
+    for own in adj.values():
+        own.sort()
     g = kernels.Graph(label, {}, rules, concerned)
+    g.adj = adj
 
     def fetch(v):
         if v not in adj:
             raise Missing(v)
-        g.adj[v] = [u for u in sorted(adj[v]) if u in g.label]
-        return g.adj[v]
+        return adj[v]
 
-    wait, out = [], {"query_id": query_id, "q": q, "status": "empty", "size": 0, "members": [], "optimal": False, "probe_size": 0, "home_size": 0, "trace": []}
-    se = None
+    se = kernels.Search(g, q, opts["indexed"], opts["prune"], opts["mode"], fetch, lambda v: full[v], kept)
+    wait = []
     try:
-        se = kernels.Search(g, q, opts["indexed"], opts["prune"], opts["mode"], fetch, lambda v: full[v])
-        out = _searched(se, query_id, opts["shrink"], opts["max_probe"], True)
+        if changed:
+            se.change(*_edges(changes))
+        se.run(opts["max_probe"])
     except Missing as e:
-        out["status"], wait = "open", [e.args[0]]
-        if se is not None and opts["batch"] > 1:
-            wait += [v for v in sorted(se.candidates(), key=lambda v: (-se.links[v] / max(se.dist[v], 1), v)) if v not in adj and v != e.args[0]][: opts["batch"] - 1]
-    return pd.DataFrame([out | {"wait": wait}])
+        n = min(opts["ahead"] << known.get("step", 0), MOST_AHEAD)
+        known["step"] = known.get("step", 0) + 1
+        first = [e.args[0], *(v for v in se.pending if v not in adj)]
+        wait = list(dict.fromkeys([*first, *sorted((v for v in se.candidates() if v not in adj), key=lambda v: (-se.links[v] / max(se.dist[v], 1), v))[:n]]))
+    return _rows([_kept(se, query_id, opts, wait, known if wait else {})])
+
+
+class Reader:
+    """Neighbourhoods with labels and typed degrees, by one join per superstep; typed degrees are in buckets of id."""
+
+    def __init__(self, g: TypedGraph, s: RuleSet):
+        self.c = g.concerned(s.concerned)
+        counts = label_counts(self.c).groupBy("id").agg(F.to_json(F.map_from_entries(F.collect_list(F.struct("dst_label", "n")))).alias("counts"))
+        self.counts = cut_by(counts.withColumnRenamed("id", "dst"), "dst", "counts")
+
+    def _detailed(self, rows: DataFrame) -> DataFrame:
+        return rows.join(self.counts, "dst", "left").select("query_id", "src", "dst", "dst_label", "counts", F.lit(None).cast("string").alias("op"))
+
+    def own(self, queries: DataFrame) -> DataFrame:
+        """A row for each query vertex that is in the graph."""
+        v = self.c.vertices.select(F.col("id").alias("dst"), F.col("label").alias("dst_label"))
+        return self._detailed(queries.select("query_id", F.col("q").alias("dst"), F.lit(None).cast("long").alias("src")).join(v, "dst"))
+
+    def near(self, want: DataFrame) -> DataFrame:
+        """A row for each neighbour of (query_id, src); one with dst null for a vertex without any."""
+        return self._detailed(want.join(self.c.arcs.select("src", "dst", "dst_label"), "src", "left"))
+
+
+def _supersteps(read: Reader, s: RuleSet, state: DataFrame, fetched: DataFrame, opts: dict, changed: bool = False) -> DataFrame:
+    done, first = [], changed
+    while True:
+        run = grouped_task("typedcom.operators.search:advance", s.rows(), list(s.concerned), opts, first)
+        step = cut(state.groupBy("query_id").cogroup(fetched.withColumnRenamed("query_id", "asker").groupBy("asker")).applyInPandas(run, KEPT), "step")
+        done.append(step.where("status <> 'open'"))
+        state, first = step.where("status = 'open'"), False
+        if not state.take(1):
+            break
+        fetched = read.near(state.select("query_id", F.explode("wait").alias("src")))
+    out = cut(reduce(DataFrame.unionByName, done), "kept")
+    for d in done:
+        drop(d)
+    return out
+
+
+def _sent(c: TypedGraph, queries: DataFrame, send_below: int):
+    """The concerned arcs as a broadcast of a checked size, or None."""
+    if not send_below or c.arcs.limit(send_below + 1).count() > send_below:
+        return None
+    arcs = c.arcs.select("src", "dst").toPandas()  # checked size
+    label = {r["id"]: r["label"] for r in c.vertices.select("id", "label").join(c.arcs.select(F.col("src").alias("id")).distinct().unionByName(queries.select(F.col("q").alias("id"))).distinct(), "id", "left_semi").collect()}
+    return queries.sparkSession.sparkContext.broadcast((label, arcs["src"].to_numpy(np.int64), arcs["dst"].to_numpy(np.int64)))
 
 
-def search_local(g: TypedGraph, s: RuleSet, queries: DataFrame, indexed: bool = False, prune: bool = True, shrink: str = "greedy", mode: str = "literal", max_probe: int = 20_000, batch: int = 1, send_below: int = SEND_BELOW, max_steps: int = 100_000) -> DataFrame:
+def _options(indexed: bool = True, prune: bool = True, shrink: str = "greedy", mode: str = "literal", max_probe: int | None = None, ahead: int = AHEAD) -> dict:
+    return {"indexed": indexed, "prune": prune, "shrink": shrink, "mode": mode, "max_probe": max_probe, "ahead": max(1, ahead)}
+
+
+def open_searches(g: TypedGraph, s: RuleSet, queries: DataFrame, send_below: int = SEND_BELOW, **options) -> DataFrame:
+    """KEPT of each query: local searches whose states follow changes."""
+    opts = _options(**options)
+    queries = queries.select("query_id", "q")
+    sent = _sent(g.concerned(s.concerned), queries, send_below)
+    if sent is not None:
+        return cut(queries.mapInPandas(task("typedcom.operators.search:local_rows", sent, s.rows(), list(s.concerned), opts), KEPT), "kept")
+    read = Reader(g, s)
+    state = cut(queries.withColumn("state", F.lit(None).cast("binary")), "queries")
+    out = _supersteps(read, s, state, read.own(state), opts)
+    drop(read.counts)
+    return out
+
+
+def update_searches(g: TypedGraph, s: RuleSet, kept: DataFrame, changes: DataFrame, send_below: int = SEND_BELOW, **options) -> DataFrame:
+    """KEPT after a batch; g is the new graph, changes (op, src, dst) are edges that were not there or were there.
+
+    Queries that watch no end of a change keep their rows; the others read the neighbourhoods of
+    their probed vertices anew, bring their rounds up to date and expand where that leaves them open.
+    """
+    opts = _options(**options)
+    columns = [x.split()[0] for x in KEPT.split(", ")]
+    touched = kept.select("query_id", F.explode("watch").alias("id")).join(changes.select("op", "src", "dst", F.explode(F.array("src", "dst")).alias("id")), "id").select("query_id", "op", "src", "dst").distinct()
+    touched = cut(touched, "touched")
+    hit = touched.select("query_id").distinct()
+    same, again = kept.join(hit, "query_id", "left_anti").select(*columns), kept.join(hit, "query_id", "left_semi")
+    sent = _sent(g.concerned(s.concerned), again.select("q"), send_below)
+    if sent is not None and (few := changes.limit(SEND_BELOW + 1).count()) <= SEND_BELOW:
+        rows = [(r["op"], r["src"], r["dst"]) for r in changes.collect()] if few else []  # checked size
+        new = again.select("query_id", "q", "state").mapInPandas(task("typedcom.operators.search:local_rows", sent, s.rows(), list(s.concerned), opts, rows), KEPT)
+        return cut(same.unionByName(new), "kept")
+    read = Reader(g, s)
+    state = cut(again.select("query_id", "q", "state", F.col("trace").alias("probed")), "again")
+    ends = touched.select("query_id", "src", "dst", F.lit(None).cast("string").alias("dst_label"), F.lit(None).cast("string").alias("counts"), "op")
+    fetched = read.own(state).unionByName(read.near(state.select("query_id", F.explode("probed").alias("src")))).unionByName(ends)
+    out = cut(same.unionByName(_supersteps(read, s, state.drop("probed"), fetched, opts, True)), "kept")
+    drop(read.counts)
+    return out
+
+
+def search_local(g: TypedGraph, s: RuleSet, queries: DataFrame, indexed: bool = False, send_below: int = SEND_BELOW, **options) -> DataFrame:
     """Local expansion: FOUND and trace, the order in which vertices were probed.  Ties go to the smallest id.
 
-    batch: neighbourhoods fetched ahead per superstep; it changes cost, not results.
+    max_probe (none by default): a search that has probed so many vertices answers with the maximal
+    community of its query, status limit.  ahead: neighbourhoods fetched ahead at first; it changes
+    cost, not results.
     """
-    spark = queries.sparkSession
-    c = g.concerned(s.concerned)
-    opts = {"indexed": indexed, "prune": prune, "shrink": shrink, "mode": mode, "max_probe": max_probe, "batch": batch}
     names = [x.split()[0] for x in FOUND.split(", ")] + ["trace"]
-    if send_below and c.arcs.limit(send_below + 1).count() <= send_below:
-        arcs = c.arcs.select("src", "dst").toPandas()  # checked size
-        label = {r["id"]: r["label"] for r in c.vertices.select("id", "label").join(c.arcs.select(F.col("src").alias("id")).distinct().unionByName(queries.select(F.col("q").alias("id"))).distinct(), "id", "left_semi").collect()}
-        sent = spark.sparkContext.broadcast((label, arcs["src"].to_numpy(np.int64), arcs["dst"].to_numpy(np.int64)))
-        return queries.select("query_id", "q").mapInPandas(task("typedcom.operators.search:local_rows", sent, s.rows(), list(s.concerned), opts), FOUND + ", trace array<long>")
-    counts = cut(label_counts(c).groupBy("id").agg(F.to_json(F.map_from_entries(F.collect_list(F.struct("dst_label", "n")))).alias("counts")), "counts")
-    labelled = c.vertices.select(F.col("id").alias("dst"), F.col("label").alias("dst_label"))
-    detail = lambda rows: rows.join(labelled, "dst", "left").join(counts.select(F.col("id").alias("dst"), "counts"), "dst", "left").select("query_id", "q", "src", "dst", "dst_label", "counts")
-    start = queries.select("query_id", "q", F.lit(None).cast("long").alias("src"), F.col("q").alias("dst"))
-    known = cut(detail(start).where("dst_label is not null"), "known")
-    done = [_with_empty(known.select("query_id").limit(0).join(queries, "query_id").select("query_id", "q", F.lit("").alias("status"), F.lit(0).alias("size"), F.array().cast("array<long>").alias("members"), F.lit(True).alias("optimal"), F.lit(0).alias("probe_size"), F.lit(0).alias("home_size")), queries.join(known, "query_id", "left_anti")).withColumn("trace", F.array().cast("array<long>"))]
-    for _ in range(max_steps):
-        step = cut(known.groupBy("query_id").applyInPandas(task("typedcom.operators.search:advance", s.rows(), list(s.concerned), opts), FOUND + ", trace array<long>, wait array<long>"), "step")
-        done.append(step.where("status <> 'open'").select(*names))
-        want = step.where("status = 'open'").select("query_id", "q", F.explode("wait").alias("src"))
-        if not want.take(1):
-            break
-        got = want.join(c.arcs.select("src", "dst"), "src", "left").select("query_id", "q", "src", "dst")
-        known = cut(known.join(step.where("status = 'open'").select("query_id"), "query_id", "left_semi").unionByName(detail(got)), "known")
-    out = done[0]
-    for d in done[1:]:
-        out = out.unionByName(d)
-    return out
+    out = open_searches(g, s, queries, send_below, indexed=indexed, **options).select(*names)
+    if options.get("max_probe") is None:
+        return out
+    whole = home(g, s, queries).groupBy("q").agg(F.sort_array(F.collect_list("id")).alias("whole"))
+    return out.join(whole, "q", "left").withColumn("members", F.when(F.col("status") == "limit", F.coalesce("whole", F.array().cast("array<long>"))).otherwise(F.col("members"))).withColumn("size", F.size("members")).select(*names)
 
 
 def search_local_indexed(g, s, queries, **kw) -> DataFrame:

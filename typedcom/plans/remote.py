@@ -35,4 +35,14 @@ def task(where: str, *args, **kw) -> Callable:
     return run
 
 
+def grouped_task(where: str, *args, **kw) -> Callable:
+    """Like task(), called as f(key, left, right, *args, **kw) for cogrouped tables."""
+    run = task(where, *args, **kw)
+
+    def both(key, left, right):
+        return run((key, left, right))
+
+    return both
+
+
 cloudpickle.register_pickle_by_value(sys.modules[__name__])

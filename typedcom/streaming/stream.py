@@ -11,8 +11,8 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..model import TypedGraph, vertex_id
 from ..operators.dynamic import GraphStore
-from ..operators.search import search_local_indexed
-from ..plans.durable import own_folder
+from ..operators.search import open_searches, update_searches
+from ..plans.durable import drop, own_folder
 from ..rules import RuleSet
 from ..sources.builders import event_keys
 
@@ -99,15 +99,22 @@ def stream_window_changes(edges: DataFrame, seconds: int, late: str = "1 hour")
 
 
 def stream_search(changes: DataFrame, g: TypedGraph, s: RuleSet, queries: DataFrame, sink: Callable[[DataFrame, int], None], checkpoint: str | None = None):
-    """Keeps the answers of queries under a stream of (op, src, dst): each batch changes the stored graph and searches again; the sink gets (answers, batch id).
+    """Keeps the answers of queries under a stream of (op, src, dst): each batch changes the stored graph and brings the searches it concerns up to date; the sink gets (answers, batch id).
 
-    A batch that is replayed after a failure has the same id, so a sink keyed by id is idempotent.
+    Searches are opened once, on the graph that is given; a batch takes up the stored states of those
+    queries that watch an end of a change.  A batch that is replayed after a failure has the same id,
+    so a sink keyed by id is idempotent; an application that starts again gives the graph as of its
+    checkpoint.
     """
     store = GraphStore(g)
+    kept = [open_searches(store.g, s, queries)]
 
     def each(batch: DataFrame, batch_id: int) -> None:
-        now = store.apply(batch.select("op", "src", "dst"))
-        sink(search_local_indexed(now, s, queries).withColumn("batch_id", F.lit(batch_id)), batch_id)
+        now, real = store.apply(batch.select("op", "src", "dst"))
+        new = update_searches(now, s, kept[0], real)
+        sink(new.drop("state", "watch", "wait").withColumn("batch_id", F.lit(batch_id)), batch_id)
+        drop(kept[0])
+        kept[0] = new
 
     where = checkpoint or f"{own_folder(queries.sparkSession)}/stream-search"
     return changes.writeStream.foreachBatch(each).option("checkpointLocation", where).trigger(availableNow=True).start()
