@@ -500,6 +500,37 @@ def test_embeddings(spark):
     assert embeddings.near_duplicates(df.limit(0)).count() == 0
 
 
+def _vectors(spark, n, seed=4):
+    """One label; half the vectors in groups of near copies, a tenth in one group."""
+    r = np.random.default_rng(seed)
+    base = r.normal(size=(n // 2 + n // 8, 32))
+    near = base[r.integers(0, n // 8, n - len(base))]
+    near[: n // 10] = base[0]
+    v = np.concatenate([base, near + r.normal(size=near.shape) * r.choice([0.05, 0.15, 0.22, 0.27], (len(near), 1))])
+    return v, spark.createDataFrame([(i, x.tolist(), 1) for i, x in enumerate(v)], "vec_id long, embedding array<double>, label int")
+
+
+def test_embeddings_in_labels_of_many_leaves(spark):
+    """Far more vectors than a leaf holds: links of every twentieth vector against all rows."""
+    n = 6000
+    v, df = _vectors(spark, n)
+    got = {g["vec_id"]: g for g in embeddings.near_duplicates(df).collect()}
+    u = v / np.linalg.norm(v, axis=1, keepdims=True)
+    want = (u[::20] @ u.T >= 0.93).sum(axis=1) - 1
+    have = np.array([got[i]["n_links"] for i in range(0, n, 20)])
+    assert len(got) == n and (have <= want).all() and want.sum() > n and have.sum() >= 0.97 * want.sum()
+    assert (have[want > 0] > 0).mean() >= 0.97
+
+
+def test_embedding_leaves_grow_with_the_vectors(spark):
+    rows = []
+    for n in (2000, 8000):
+        _, df = _vectors(spark, n)
+        one = df.selectExpr("vec_id AS did", "embedding AS vec", "'x' AS space")
+        rows.append(embeddings.leaves(one).count())
+    assert math.log(rows[1] / rows[0]) / math.log(4) <= 1.2, rows
+
+
 def test_licenses(docs):
     index = licenses.Index()
     r = random.Random(1)

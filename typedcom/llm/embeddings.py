@@ -2,10 +2,11 @@
 
 Equal vectors of a label are one vector with a count.  Every tree splits the vectors of each label
 at medians along random directions, level by level; vectors within a margin of the median go to both
-sides, so that a near pair is rarely parted, and a pair that one tree parts another keeps.  Medians
-are grouped aggregates over all vectors, each level is one job for all nodes of all trees, and only
-nodes that are still too large go on.  A node whose vectors mostly lie within the margin can't be
-split by distance and stays whole.
+sides, those nearest to it first and SPILL of the node at most, so that a near pair is rarely parted
+by one tree and hardly ever by all, and the rows of a level are at most 1 + SPILL times those of the
+one before.  Medians are grouped aggregates over all vectors, each level is one job for all nodes of
+all trees, and only nodes that are still too large go on.  A node whose vectors mostly lie within the
+margin is one cluster, nearly all of whose pairs are links that have to be counted: it stays whole.
 
 In a leaf all pairs are compared in blocks, a pair of blocks per task group, by matrix products in double precision; no pair is a row.
 A pair may meet in several leaves, of one tree or of many: it is counted only in the first leaf that
@@ -26,10 +27,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import components
-from ..plans.durable import cut
+from ..plans.durable import cut, drop
 from ..plans.remote import task
 
-COSINE, TREES, DEPTH, LEAF, BLOCK, MARGIN, SEED = 0.93, 6, 24, 256, 384, 0.24, 3
+COSINE, TREES, DEPTH, LEAF, BLOCK, MARGIN, SPILL, SEED = 0.93, 6, 24, 256, 1024, 0.24, 0.12, 3
+
+
+#: Nodes that are sent to all workers at most: some 60 bytes each.
+SENT = 100_000
 
 
 def unit(v: np.ndarray) -> np.ndarray:
@@ -54,23 +59,27 @@ def projections_of(batches, trees: int, depth: int, seed: int):
             yield pa.RecordBatch.from_arrays([pa.array(did), space, pa.array(np.tile(np.arange(trees, dtype=np.int32), len(own))), pa.ListArray.from_arrays(np.arange(0, len(p) * depth + 1, depth, dtype=np.int32), pa.array(p.ravel()))], ["did", "space", "tree", "p"])
 
 
-def leaves(vectors: DataFrame, trees: int = TREES, depth: int = DEPTH, leaf: int = LEAF, margin: float = MARGIN, seed: int = SEED) -> DataFrame:
+def leaves(vectors: DataFrame, trees: int = TREES, depth: int = DEPTH, leaf: int = LEAF, margin: float = MARGIN, spill: float = SPILL, seed: int = SEED) -> DataFrame:
     """Rows (space, tree, node, did, n): the leaves of each vector and how many vectors a leaf has."""
     rows = vectors.select("did", "vec", "space").mapInArrow(task("typedcom.llm.embeddings:projections_of", trees, depth, seed), "did long, space string, tree int, p array<float>")
     live, done = cut(rows.withColumn("node", F.lit(1).cast("long")), "tree"), []
     key = ["space", "tree", "node"]
     for level in range(depth):
         at = F.col("p")[level]
-        size = live.groupBy(*key).agg(F.count(F.lit(1)).alias("n"), F.percentile_approx(at, [0.25, 0.5, 0.75], 1000).alias("q"))
-        split = (F.col("n") > leaf) & (F.col("q")[2] - F.col("q")[0] > 2 * margin) if level < depth - 1 else F.lit(False)
-        size = cut(size.select(*key, "n", F.when(split, F.col("q")[1]).alias("cut")), "nodes")
+        size = live.groupBy(*key).agg(F.count(F.lit(1)).alias("n"), F.percentile_approx(at, [0.25, 0.5 - spill / 2, 0.5, 0.5 + spill / 2, 0.75], 1000).alias("q"))
+        split = (F.col("n") > leaf) & (F.col("q")[4] - F.col("q")[0] > 2 * margin) if level < depth - 1 else F.lit(False)
+        size = cut(size.select(*key, "n", F.when(split, F.col("q")[2]).alias("cut"), F.col("q")[1].alias("low"), F.col("q")[3].alias("high")), "nodes")
+        few = size.limit(SENT + 1).count() <= SENT  # nodes of a checked number go to all workers, as a node may hold most rows
         if not size.where("cut is not null").take(1):
-            done.append(live.join(size, key).select(*key, "did", "n"))
+            done.append(cut(live.join(F.broadcast(size) if few else size, key).select(*key, "did", "n"), "leaf"))
+            drop(live)
             break
-        joined = live.join(size, key)
-        done.append(joined.where("cut is null").select(*key, "did", "n"))
-        sides = F.filter(F.array(F.when(at <= F.col("cut") + margin, F.col("node") * 2), F.when(at >= F.col("cut") - margin, F.col("node") * 2 + 1)), lambda x: x.isNotNull())
+        joined = live.join(F.broadcast(size) if few else size, key)
+        done.append(cut(joined.where("cut is null").select(*key, "did", "n"), "leaf"))
+        sides = F.filter(F.array(F.when(at <= F.least(F.col("cut") + margin, F.greatest("cut", "high")), F.col("node") * 2), F.when(at > F.greatest(F.col("cut") - margin, F.least("cut", "low")), F.col("node") * 2 + 1)), lambda x: x.isNotNull())
+        before = live
         live = cut(joined.where("cut is not null").select("did", "space", "tree", "p", F.explode(sides).alias("node")), "tree")
+        drop(before)
     out = done[0]
     for d in done[1:]:
         out = out.unionByName(d)
@@ -128,7 +137,7 @@ def links_of(pdf: pd.DataFrame, cosine: float) -> pd.DataFrame:
 
 def near_duplicates(vectors: DataFrame, cosine: float = COSINE, trees: int = TREES, leaf: int = LEAF, block: int = BLOCK) -> DataFrame:
     """One row per vector: vec_id, n_links, component_id, kept."""
-    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("label").cast("string").alias("label"), F.col("embedding").cast("array<float>").alias("vec"))
+    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("label").cast("string").alias("label"), F.col("embedding").cast("array<double>").alias("vec"))
     finite = F.forall("vec", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     sound = F.coalesce(F.col("label").isNotNull() & F.col("vec_id").isNotNull() & finite & F.exists("vec", lambda x: x != 0), F.lit(False))
     v = v.withColumn("sound", sound).withColumn("space", F.concat_ws(":", F.size("vec").cast("string"), "label"))
