@@ -348,6 +348,39 @@ def test_chat_round_trip(spark):
     assert chat.digests(df.limit(0)).count() == 0
 
 
+def test_chat_windows_are_the_greedy_ones(spark):
+    """Against a plain version, with conversations of more turns than a block; and a long one in seconds."""
+    r = random.Random(6)
+    rows = []
+    for c, n in enumerate([1, 2, 3, 40, 255, 256, 257, 300, 700]):
+        rows += [(c, t, "system" if t == 0 and c % 2 else r.choice(["user", "assistant"]), words(r.choice([0, 1, 5, 30, 90]), c * 1000 + t)) for t in range(n)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = defaultdict(list)
+    for w in chat.windows(df, 100, 40).orderBy("conv_id", "window").collect():
+        got[w["conv_id"]].append((w["first_turn"], w["n_context"]))
+    by = defaultdict(list)
+    for c, _, role, text in rows:
+        by[c].append((role, len(text.split()) + chat.MARKUP))
+    for c, turns in by.items():
+        head = int(turns[0][0] == "system")
+        room = max(1, 100 - (turns[0][1] if head else 0))
+        starts, used = [head], 0
+        for i in range(head, len(turns)):
+            if i > head and used + turns[i][1] > room:
+                starts.append(i)
+                used = 0
+            used += turns[i][1]
+        want = [(0, 0)]
+        for f in starts[1:]:
+            past = max(k for k in range(f - head + 1) if sum(x for _, x in turns[f - k : f]) <= 40)
+            want.append((f, head + past))
+        assert got[c] == want, c
+    began = time.perf_counter()
+    long = spark.range(60_000).selectExpr("1L AS conv_id", "id AS turn", "if(id % 2 = 0, 'user', 'assistant') AS role", "concat('turn ', id, ' of many words here') AS text")
+    one = chat.digests(long).collect()
+    assert one[0]["n_turns"] == 60_000 and time.perf_counter() - began < 60
+
+
 def test_mixing(docs, spark):
     rows = mixing.mix(docs).collect()
     assert len(rows) == docs.count()

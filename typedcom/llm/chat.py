@@ -1,7 +1,9 @@
 """Chat formatting into budgeted windows, in DataFrame operations only.
 
 The turns of a conversation, in order of turn (ties by role, then text), are cut into windows at turn boundaries:
-running sums of turn tokens say how many turns fit in the budget beside the leading system turn.
+running sums of turn tokens, a new one from each cut, say how many turns fit in the budget beside the
+leading system turn.  Sums run over numbers only, in blocks of BLOCK turns, and a window takes slices of
+the turns, so work grows with the turns and what the history repeats.
 Each later window repeats the system turn and as many of the last turns before it as fit in the
 history budget; what is repeated carries no loss, so each assistant turn is a target once.  A turn
 longer than the budget has a window of its own.
@@ -9,7 +11,8 @@ longer than the budget has a window of its own.
 A turn is written <|turn|>role, newline, text, <|end|>, newline.  Inside roles and texts ~ becomes
 ~0, a < or [ that begins a control string becomes ~1 or ~2, and a newline in a role ~3; reading
 back undoes this, so any text survives.  Nulls: a null text or role is empty; rows of a null
-conv_id form one conversation; a null turn comes first.  An empty table gives an empty result.
+conv_id form one conversation; a null turn comes first.  Repeated rows are turns each.  An empty table
+gives an empty result.
 """
 
 from __future__ import annotations
@@ -19,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .common import word_count
 
-BUDGET, HISTORY, MARKUP = 512, 96, 4
+BUDGET, HISTORY, MARKUP, BLOCK = 512, 96, 4, 256
 TURN, END = "<|turn|>", "<|end|>\n"
 #: Where control strings of common chat templates begin.
 ANGLE, SQUARE = r"<(?=\||/?s>|</?SYS>)", r"\[(?=/?INST\])"
@@ -44,23 +47,39 @@ def windows(chats: DataFrame, budget: int = BUDGET, history: int = HISTORY) -> D
     t = t.select("conv_id", F.transform("turns", lambda x: F.struct(x["role"].alias("role"), F.concat(F.lit(TURN), escaped(x["role"], True), F.lit("\n"), escaped(x["text"])).alias("out"), F.length(escaped(x["role"], True)).alias("role_n"), (word_count(x["text"]) + MARKUP).alias("tokens"))).alias("turns"))
     t = t.withColumn("head", F.when(F.col("turns")[0]["role"] == "system", 1).otherwise(0))
     room = F.greatest(F.lit(1).cast("long"), F.lit(budget) - F.when(F.col("head") == 1, F.col("turns")[0]["tokens"]).otherwise(F.lit(0).cast("long")))
-    # 2: running sums, P[i] = tokens of the first i turns; then the first turn of each window
-    t = t.withColumn("sums", F.aggregate("turns", F.array(F.lit(0).cast("long")), lambda a, x: F.concat(a, F.array(F.element_at(a, -1) + x["tokens"])))).withColumn("room", room)
-    starts = F.aggregate(F.when(F.size("turns") > F.col("head"), F.sequence(F.col("head"), F.size("turns") - 1)).otherwise(F.array().cast("array<int>")), F.array(F.col("head")), lambda a, i: F.when(F.get("sums", i + 1) - F.get("sums", F.element_at(a, -1)) > F.col("room"), F.when(i > F.element_at(a, -1), F.concat(a, F.array(i))).otherwise(a)).otherwise(a))
-    t = t.withColumn("starts", starts)
-    w = t.select("conv_id", "turns", "head", "sums", "starts", F.posexplode("starts").alias("window", "first"))
-    w = w.withColumn("end", F.coalesce(F.get("starts", F.col("window") + 1), F.size("turns")))
-    # 3: limited history before a later window
-    w = w.withColumn("past", F.when(F.col("window") > 0, F.size(F.filter(F.sequence(F.col("head"), F.greatest("head", F.col("first") - 1)), lambda i: F.get("sums", "first") - F.get("sums", i) <= history))).otherwise(0))
-    w = w.withColumn("context", F.when(F.col("window") > 0, F.concat(F.slice("turns", 1, F.col("head")), F.slice("turns", F.col("first") - F.col("past") + 1, F.col("past")))).otherwise(F.slice("turns", 1, F.lit(0))))
-    w = w.withColumn("own", F.when(F.col("window") > 0, F.slice("turns", F.col("first") + 1, F.col("end") - F.col("first"))).otherwise(F.slice("turns", 1, F.col("end"))))
+    t = t.withColumn("tokens", F.transform("turns", lambda x: x["tokens"])).withColumn("room", room).withColumn("n", F.size("turns"))
+    # 2: the first turn of each window; a block's starts are a list of their own, so that none is copied for each turn
+    def turn(a, i):
+        total = F.when(i == F.col("head"), F.lit(0).cast("long")).otherwise(a["used"]) + F.get("tokens", i)
+        full = (i > F.col("head")) & (total > F.col("room"))
+        return F.when(i < F.col("head"), a).otherwise(F.struct(F.when(full, F.get("tokens", i)).otherwise(total).alias("used"), F.when(full, F.concat(a["own"], F.array(i))).otherwise(a["own"]).alias("own")))
+
+    def part(a, k):
+        some = F.sequence(k * BLOCK, F.least(F.col("n"), (k + 1) * BLOCK) - 1)
+        own = F.aggregate(some, F.struct(a["used"].alias("used"), F.array().cast("array<int>").alias("own")), turn)
+        return F.struct(own["used"].alias("used"), F.concat(a["lists"], F.array(own["own"])).alias("lists"))
+
+    blocks = F.sequence(F.lit(0), F.floor((F.col("n") - 1) / BLOCK).cast("int"))
+    starts = F.aggregate(blocks, F.struct(F.lit(0).cast("long").alias("used"), F.array().cast("array<array<int>>").alias("lists")), part)
+    t = t.withColumn("starts", F.concat(F.array(F.col("head")), F.flatten(starts["lists"])))
+    # 3: each window's turns, and before a later window the system turn and limited history, of at most history / MARKUP turns
+    def window(first, k):
+        later = k > 0
+        begin, end = F.when(later, first).otherwise(0), F.coalesce(F.get("starts", k + 1), F.col("n"))
+        low = F.greatest(F.col("head"), first - history // MARKUP)
+        back = F.reverse(F.slice("tokens", low + 1, F.greatest(F.lit(0), first - low)))
+        past = F.aggregate(back, F.struct(F.lit(0).cast("long").alias("sum"), F.lit(0).alias("n")), lambda a, x: F.struct((a["sum"] + x).alias("sum"), (a["n"] + F.when(a["sum"] + x <= history, 1).otherwise(0)).alias("n")))["n"]
+        context = F.concat(F.slice("turns", F.lit(1), F.when(later, F.col("head")).otherwise(0)), F.slice("turns", F.when(later, first - past).otherwise(0) + 1, F.when(later, past).otherwise(0)))
+        return F.struct(k.alias("window"), begin.alias("first_turn"), context.alias("context"), F.slice("turns", begin + 1, end - begin).alias("own"))
+
+    w = t.select("conv_id", F.explode(F.transform("starts", window)).alias("w")).select("conv_id", "w.*")
     # 4: the text, and where in it the loss lies
     written = lambda turns: F.concat_ws("", F.transform(turns, lambda x: F.concat(x["out"], F.lit(END))))
     w = w.withColumn("before", written("context"))
     skip, tail = len(TURN) + 1, len(END)
     step = lambda a, x: F.struct((a["at"] + F.length(x["out"]) + tail).alias("at"), F.when(x["role"] == "assistant", F.concat(a["loss"], F.array(F.struct((a["at"] + skip + x["role_n"]).alias("start"), (a["at"] + F.length(x["out"])).alias("end"))))).otherwise(a["loss"]).alias("loss"))
     zero = F.struct(F.length("before").alias("at"), F.array().cast("array<struct<start:int,end:int>>").alias("loss"))
-    return w.select("conv_id", F.col("window"), F.when(F.col("window") > 0, F.col("first")).otherwise(0).alias("first_turn"), F.size("context").alias("n_context"), F.concat("before", written("own")).alias("formatted"), F.aggregate("own", zero, step)["loss"].alias("loss"))
+    return w.select("conv_id", "window", "first_turn", F.size("context").alias("n_context"), F.concat("before", written("own")).alias("formatted"), F.aggregate("own", zero, step)["loss"].alias("loss"))
 
 
 def read_back(out: DataFrame) -> DataFrame:
