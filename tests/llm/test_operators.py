@@ -570,7 +570,7 @@ def test_licenses(docs):
     for t, (name, line) in enumerate(licenses.TEMPLATES):
         text = words(50, t) + "\n" + line + " " + words(40, t + 100)
         found = licenses.scan(text.encode(), index)
-        assert len(found) == 1 and licenses.TEMPLATES[found[0][0]][0] == name and found[0][3] == found[0][4]
+        assert len(found) == 1 and licenses.TEMPLATES[found[0][0]][0] == name and found[0][3] == found[0][4], (name, found)
         assert re.findall("[A-Za-z0-9]+", text[found[0][1] : found[0][2]]) == re.findall("[A-Za-z0-9]+", line)
         w = line.split()
         if len(w) > 20:  # a few words lost or changed
@@ -580,6 +580,13 @@ def test_licenses(docs):
             got = licenses.scan(("é " + " ".join(w)).encode(), index)
             assert got and licenses.TEMPLATES[got[0][0]][0] == name and got[0][3] < got[0][4]
     assert licenses.scan(words(400, 7).encode(), index) == []
+    for name, text in licenses.WHOLE:  # every seventh word of a whole text changed, in a comment block
+        w = text.split()
+        for k in range(5, len(w), 7):
+            w[k] = "other"
+        body = "\n".join(" * " + " ".join(w[k : k + 12]) for k in range(0, len(w), 12))
+        got = licenses.scan(f"/* {words(30, 3)}\n{body}\n */ {words(30, 4)}".encode(), index)
+        assert (name, len(text.split()) > 40) in [(licenses.TEMPLATES[t][0], licenses.TEMPLATES[t][1] == text) for t, *_ in got] or len(w) <= 40, (name, got)
     rows = [(x["doc_id"], x["license"]) for x in licenses.find(docs).collect()]
     assert sorted(rows) == [(10, "MIT"), (10, "Proprietary")]
     assert licenses.find(docs.limit(0)).count() == 0

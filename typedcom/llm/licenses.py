@@ -5,8 +5,9 @@ every two neighbours, so that any passage of four words shared with a template (
 all it has) meets one of its fingerprints.  The inverted index from fingerprint to template and
 place is small and fixed, so it goes to every worker; a text's triples are looked up as numbers of
 template words, and most texts end there.  Hits of one template on neighbouring diagonals are one
-candidate: the template is aligned to the words around it in a band about those diagonals, and the
-matched share of the template and the place in the text are reported.  Of overlapping findings the
+candidate, unless they are fewer than a finding must have: each changed or lost word of a template
+spoils at most GRAM of its triples.  The template is aligned to the words around in a band about those
+diagonals, and the matched share of the template and the place in the text are reported.  Of overlapping findings the
 one with more matched and fewer missing words stays.
 
 Nulls: a null text is an empty one, without findings.  Repeated rows are reported each.  An empty
@@ -15,8 +16,9 @@ table gives an empty result.
 
 from __future__ import annotations
 
+import math
 import re
-from bisect import bisect_left
+from bisect import bisect_left, bisect_right
 from collections import defaultdict
 
 import numpy as np
@@ -26,6 +28,7 @@ from pyspark.sql import functions as F
 
 from ..plans.remote import task
 from .common import small
+from .license_texts import WHOLE
 
 #: Public wordings of common licenses and license lines.
 TEMPLATES = (
@@ -47,6 +50,7 @@ TEMPLATES = (
     ("CC-BY-4.0", "Licensed under CC BY 4.0."),
     ("CC-BY-4.0", "This work is licensed under a Creative Commons Attribution 4.0 International License."),
     ("Proprietary", "All rights reserved."),
+    *WHOLE,
 )
 GRAM, NEIGHBOURS, BAND, COVERAGE = 3, 2, 6, 0.8
 GAP, MISMATCH = -0.6, -0.8
@@ -71,6 +75,16 @@ class Index:
             for k in sorted({int(lo + hashes[lo : lo + NEIGHBOURS].argmin()) for lo in range(max(1, len(codes) - NEIGHBOURS + 1))}):
                 self.places[int(codes[k])].append((t, k))
         self.known = np.array(sorted(self.places))
+        kept = [0] * len(self.words)
+        for own in self.places.values():
+            for t, _ in own:
+                kept[t] += 1
+        self.kept = kept
+
+    def least_hits(self, t: int, coverage: float) -> int:
+        """How many fingerprints of template t a finding has at least."""
+        n = len(self.words[t])
+        return max(1, self.kept[t] - GRAM * (n - math.ceil(coverage * n - 1e-9)))
 
     def codes(self, ids: np.ndarray) -> np.ndarray:
         """A number for each three words in a row."""
@@ -126,16 +140,21 @@ def scan(raw: bytes, index: Index, coverage: float = COVERAGE, band: int = BAND)
     if not hits:
         return []
     groups: list[list[int]] = []
-    for t, d, p in sorted(hits):
+    hits.sort()
+    for t, d, _ in hits:
         if groups and groups[-1][0] == t and d - groups[-1][2] <= band // 2 and d - groups[-1][1] <= band:
             groups[-1][2] = d
         else:
             groups.append([t, d, d])
     found = []
     for t, low, high in groups:
-        a, lo = index.words[t], max(0, low - band)
+        a, lo, mid = index.words[t], max(0, low - band), (low + high) // 2
+        if (least := index.least_hits(t, coverage)) > 1:
+            about = hits[bisect_left(hits, (t, mid - band)) : bisect_right(hits, (t, mid + band + 1))]
+            if len({p - d for _, d, p in about}) < least:
+                continue
         b = ids[lo : high + len(index.words[t]) + band].tolist()
-        matched, first, end, score = align(a, b, (low + high) // 2 - lo, band)
+        matched, first, end, score = align(a, b, mid - lo, band)
         if matched >= coverage * len(a):
             found.append((score, matched, t, lo + first, lo + end))
     taken, out = [], []  # taken: disjoint spans in order
