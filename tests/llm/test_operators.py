@@ -322,6 +322,39 @@ def test_quality(docs, texts, spark):
     assert quality.judge(docs.limit(0)).count() == 0
 
 
+def test_quality_estimate_is_the_least_determinant(spark):
+    """Against a plain search from many random subsets, on two groups of which a fifth lies apart."""
+    r, rows, plain = np.random.default_rng(7), [], {}
+    mix = r.normal(size=(quality.DIM, quality.DIM)) * 0.3 + np.eye(quality.DIM)
+
+    def steps(z, keep, factor=quality.consistency(quality.SHARE, quality.DIM)):
+        h, det = int(quality.SHARE * len(z)), np.inf
+        while True:
+            c = np.cov(z[keep].T, bias=True) * factor + np.diag(quality.FLOOR**2)
+            mu, new = z[keep].mean(axis=0), np.linalg.slogdet(c)[1]
+            if new >= det - 1e-9:
+                return det, mu, c
+            det = new
+            d2 = np.einsum("ij,jk,ik->i", z - mu, np.linalg.inv(c), z - mu)
+            keep = np.argsort(d2)[:h]
+
+    for g, n in (("a", 900), ("b", 500)):
+        z = r.normal(size=(n, quality.DIM)) @ mix * 0.4 + 2
+        z[: n // 5] += 3 * r.normal(size=quality.DIM) + 2
+        rows += [(g, x.tolist()) for x in z]
+        plain[g] = min((steps(z, r.choice(n, 3 * quality.DIM, replace=False)) for _ in range(60)), key=lambda x: x[0]), z
+    got = {x["g"]: x for x in quality.fit(spark.createDataFrame(rows, "g string, z array<double>")).collect()}
+    for g, ((_, mu, c), z) in plain.items():
+        near = np.einsum("ij,jk,ik->i", z - mu, np.linalg.inv(c), z - mu) <= quality.chi2_quantile(0.975, quality.DIM)
+        c = np.cov(z[near].T, bias=True) * quality.consistency(0.975, quality.DIM) + np.diag(quality.FLOOR**2)
+        mu = z[near].mean(axis=0)
+        d = lambda m, p: np.einsum("ij,jk,ik->i", z - m, p, z - m)
+        want, have = d(mu, np.linalg.inv(c)), d(np.array(got[g]["mean"]), np.array(got[g]["prec"]).reshape(quality.DIM, -1))
+        limit = quality.chi2_quantile(1 - 1e-4, quality.DIM)
+        assert ((want > limit) == (have > limit)).mean() >= 0.99 and np.corrcoef(want, have)[0, 1] > 0.99
+        assert (have[: len(z) // 5] > limit).all() and (have[len(z) // 5 :] <= limit).mean() >= 0.98
+
+
 def test_chat_round_trip(spark):
     r = random.Random(2)
     pieces = ["~", "~0", "~1", "<|turn|>", "<|end|>\n", "</s>", "[INST]", "[/INST]", "\n", "é🙂", "word ", "<<SYS>>"]
