@@ -30,7 +30,7 @@ from ..operators.components import components
 from ..plans.durable import cut, drop
 from ..plans.remote import task
 
-COSINE, TREES, DEPTH, LEAF, BLOCK, MARGIN, SPILL, SEED = 0.93, 6, 24, 256, 1024, 0.24, 0.12, 3
+COSINE, TREES, DEPTH, LEAF, BLOCK, MARGIN, SPILL, SEED = 0.93, 6, 24, 256, 384, 0.24, 0.12, 3
 
 
 #: Nodes that are sent to all workers at most: some 60 bytes each.
@@ -137,7 +137,8 @@ def links_of(pdf: pd.DataFrame, cosine: float) -> pd.DataFrame:
 
 def near_duplicates(vectors: DataFrame, cosine: float = COSINE, trees: int = TREES, leaf: int = LEAF, block: int = BLOCK) -> DataFrame:
     """One row per vector: vec_id, n_links, component_id, kept."""
-    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("label").cast("string").alias("label"), F.col("embedding").cast("array<double>").alias("vec"))
+    kind = "array<float>" if vectors.schema["embedding"].dataType.simpleString() == "array<float>" else "array<double>"  # exact either way; workers compare in double
+    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("label").cast("string").alias("label"), F.col("embedding").cast(kind).alias("vec"))
     finite = F.forall("vec", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     sound = F.coalesce(F.col("label").isNotNull() & F.col("vec_id").isNotNull() & finite & F.exists("vec", lambda x: x != 0), F.lit(False))
     v = v.withColumn("sound", sound).withColumn("space", F.concat_ws(":", F.size("vec").cast("string"), "label"))
