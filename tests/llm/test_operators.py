@@ -491,6 +491,7 @@ def test_language_model(docs, texts):
         assert r["n_tokens"] == len(w) and r["n_known"] == sum(c[x] > 0 for x in w) and r["train_tokens"] == n
         assert math.isclose(r["base_score"], sum(math.log10((c[x] + 1) / (n + v + 1)) for x in w), rel_tol=1e-9)
         assert math.isfinite(r["score"]) and r["score"] < 0
+        assert (r["n_once"], r["n_twice"]) == tuple(sum(c[x] == k for x in w[:-1]) for k in (1, 2))
     assert lm.score(docs.limit(0)).count() == 0
 
 
@@ -524,6 +525,52 @@ def test_language_model_gradient():
     assert abs((net.log_probs(down, y).sum() - net.log_probs(up, y).sum()) / 2e-2 - gh[2, 3]) < 1e-2
 
 
+def test_language_model_gradient_through_time():
+    """All that is learned, by differences, over a window with a text's start inside; in double precision."""
+    r = np.random.default_rng(3)
+    net = lm.Gru(50, np.ones(50), 5, 5)
+    for name in ("emb", "wx", "uh", "b", "wc", "wi", "bc", "bi"):
+        p = getattr(net, name).astype(np.float64)
+        setattr(net, name, p + (r.normal(0, 0.2, p.shape) if name != "bi" else 0))
+    start = len(net.emb) - 1
+    xs, ys = r.integers(0, start, (3, 9)), r.integers(0, start, (3, 9))
+    xs[1, 4], ys[1, 3] = start, start
+    h = r.normal(0, 0.5, (3, lm.HIDDEN))
+    _, grads, n, _ = lm.window_gradient(net, xs, ys, h)
+    assert n == 26
+    for p, g in zip(net.learned(), grads, strict=True):
+        for at in [tuple(r.integers(0, k) for k in p.shape) for _ in range(12)] + [np.unravel_index(np.abs(g).argmax(), g.shape)]:
+            if p[at] < -1e3:  # places without a word
+                continue
+            old, e = p[at], 1e-5
+            p[at] = old + e
+            up = lm.window_gradient(net, xs, ys, h)[0]
+            p[at] = old - e
+            down = lm.window_gradient(net, xs, ys, h)[0]
+            p[at] = old
+            assert math.isclose((up - down) / (2 * e), g[at], rel_tol=1e-4, abs_tol=1e-6)
+
+
+def test_language_model_rounds_average_by_tokens(spark):
+    """Parts that train and are averaged: better than untrained on unseen texts; averaging is by tokens."""
+    import pandas as pd
+
+    r = random.Random(0)
+    text = lambda: " ".join("abcdefghij"[(k + i) % 10] for i in range(r.randint(5, 30)) for k in [r.randint(0, 0)])
+    rows = [(i, text()) for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    words_ = list("abcdefghij")
+    net = lm.Gru(10, np.full(10, 500.0), 1, 300)
+    unseen = [np.array([*("abcdefghij".index(w) + lm.FIRST for w in text().split()), lm.END]) for _ in range(30)]
+    before = lm.log_likelihoods(net, unseen).sum()
+    for _ in range(4):
+        net = lm.round_of(net, words_, docs.select("text"))
+    assert lm.log_likelihoods(net, unseen).sum() > 0.9 * before
+    pdf = pd.DataFrame({"part": [1, 0], "tokens": [30, 10], "weights": [np.array([1.0, 2.0]).tobytes(), np.array([5.0, 6.0]).tobytes()]})
+    assert np.allclose(np.frombuffer(lm.averaged(pdf)["weights"][0]), [2.0, 3.0])
+    assert lm.round_of(net, words_, docs.select("text").limit(0)) is net
+
+
 def test_language_model_learns():
     r = random.Random(0)
     texts = [np.array([2 + (k + i) % 10 for k in range(r.randint(5, 30))] + [1]) for i in range(300)]
