@@ -43,8 +43,7 @@ def test_near_duplicates(spark, docs, sf):
             low[a] = low[b] = min(low[a], low[b])
     want = {i for i in low if low[i] == i}
     got = {r["doc_id"] for r in stage("near_duplicates")(spark, docs, sf).collect()}
-    assert want <= got  # no text goes that is like no other
-    assert len(got - want) <= 0.1 * (len(shingles) - len(want)) + 1
+    assert got == want
 
 
 def test_personal_data(spark, docs, sf):
@@ -95,3 +94,21 @@ def test_run(spark, docs, sf):
             at += n
         assert at <= packing.CAPACITY
     assert len(by) <= -(-sum(r["length"] for r in out) // packing.CAPACITY) + 2
+
+
+def test_stages_on_odd_rows(spark, docs):
+    """Empty tables, null columns, repeated rows and columns named like those inside."""
+    some = docs.orderBy("doc_id").limit(12)
+    odd = some.unionByName(some.limit(3)).unionByName(spark.createDataFrame([(None, None, None, None, None), (5000, None, "en", "s", 0), (5001, "", None, None, 0), (5002, " \n", "en", "s", 2), (None, "a b c d e f", None, None, 11)], docs.schema))
+    more = odd.selectExpr("*", "1 AS size", "'x' AS component_id", "2 AS key", "3 AS n", "4 AS bucket", "5 AS token")
+    n = odd.count()
+    for name, f in corpus_pipeline.STAGES:
+        assert f(spark, odd.limit(0), "").count() == 0, name
+        got = f(spark, more, "")
+        if name != "packing":
+            assert got.columns == more.columns, name
+        rows = got.collect()
+        assert {"language": len(rows) <= n, "near_duplicates": len(rows) <= n - 3, "personal_data": len(rows) == n, "mixing": len(rows) > 0, "packing": len(rows) >= n}[name], (name, len(rows))
+    left = stage("near_duplicates")(spark, more, "").collect()
+    ids = [r["doc_id"] for r in left if r["doc_id"] is not None]
+    assert len(ids) == len(set(ids)) and sum(r["doc_id"] is None for r in left) == 2

@@ -1,13 +1,15 @@
 """Mixing sources to target weights with exact budgets, in DataFrame operations only.
 
-Each document gets a key from a hash of its id, uniform in 32 bits.  Inside a source, equal ranges
-of that key are buckets of nearly equal size; bucket totals, their running sums and a running sum
-inside each bucket give every document the number of words before it in the shuffled source.  A
-source is then read as many whole times as fit in its budget, and its last round is cut at the
-exact word, so the words taken from it are its rounded target.
+Each document gets a key from a hash of its id, uniform in 32 bits (of its text, where it has no id).
+Inside a source, equal ranges of that key are buckets of nearly equal size, and SPAN buckets are a
+block; sums of blocks, of buckets inside a block and of documents inside a bucket give every document
+the number of words before it in the shuffled source.  A source is then read as many whole times as
+fit in its budget, and its last round is cut at the exact word, so the words taken from it are its
+rounded target.
 
 Nulls: null texts have size 0; documents of a null source form a source of their own, last in
-order.  Repeated rows count each.  An empty table gives an empty result.
+order.  Repeated rows count each; they have one place in the order and are cut one by one.  Ties of the
+key go by id, then size.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -19,12 +21,13 @@ from pyspark.sql.window import Window
 from ..plans.durable import cut
 from .common import word_count
 
-WEIGHTS, SHARE, MOST, SEED, BUCKET_ROWS = (5, 2, 1), 1.5, 2.0, "mix-1", 2_000
+WEIGHTS, SHARE, MOST, SEED, BUCKET_ROWS, SPAN = (5, 2, 1), 1.5, 2.0, "mix-1", 2_000, 2_000
 
 
-def shuffle_key(doc_id):
+def shuffle_key(doc_id, text):
     """Uniform in [0, 2^32): the first 8 hex digits of an MD5, which any SQL engine can follow."""
-    return F.conv(F.substring(F.md5(F.concat(F.lit(SEED), F.coalesce(doc_id.cast("string"), F.lit("null")))), 1, 8), 16, 10).cast("long")
+    own = F.coalesce(doc_id.cast("string"), F.concat(F.lit("null:"), F.md5(F.coalesce(text.cast("string"), F.lit("")))))
+    return F.conv(F.substring(F.md5(F.concat(F.lit(SEED), own)), 1, 8), 16, 10).cast("long")
 
 
 def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
@@ -49,13 +52,16 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float
 
 def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
     """One row per document: doc_id, source, size, source_size, target, taken, and key, its place in the shuffled order."""
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"))
-    d = cut(d.withColumn("key", shuffle_key(F.col("doc_id"))), "sizes")
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"), shuffle_key(F.col("doc_id").cast("long"), F.col("text")).alias("key"))
+    d = cut(d, "sizes")
     b = max(1, -(-d.count() // BUCKET_ROWS))
     d = d.withColumn("bucket", F.floor(F.col("key") * b / float(2**32)).cast("long")).withColumn("null_source", F.col("source").isNull()).withColumn("named", F.coalesce("source", F.lit("")))
     key = ["null_source", "named"]
-    before = d.groupBy(*key, "bucket").agg(F.sum("size").alias("n"))
-    before = before.select(*key, "bucket", (F.sum("n").over(Window.partitionBy(*key).orderBy("bucket").rowsBetween(Window.unboundedPreceding, 0)) - F.col("n")).alias("before"))
+    before = d.groupBy(*key, "bucket").agg(F.sum("size").alias("n")).withColumn("block", F.floor(F.col("bucket") / SPAN))
+    running = lambda by, order: F.sum("n").over(Window.partitionBy(*by).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)) - F.col("n")
+    blocks = before.groupBy(*key, "block").agg(F.sum("n").alias("n"))  # a row per SPAN * BUCKET_ROWS documents
+    blocks = blocks.select(*key, "block", running(key, "block").alias("earlier"))
+    before = before.withColumn("inner", running([*key, "block"], "bucket")).join(blocks, [*key, "block"]).select(*key, "bucket", (F.col("inner") + F.col("earlier")).alias("before"))
     goal = targets(d, weights, share, most).select(F.col("source").isNull().alias("null_source"), F.coalesce("source", F.lit("")).alias("named"), "source_size", "target")
     before = before.join(goal, key)
     inside = F.sum("size").over(Window.partitionBy(*key, "bucket").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
@@ -75,7 +81,7 @@ def repeat(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float =
     m = mix(docs, weights, share, most)
     edges = cut(m.groupBy("source").agg(F.max("rounds").alias("rounds"), F.max(F.when(F.col("last") > 0, F.struct("key", "doc_id"))).alias("edge")), "cuts").alias("m")
     d, doc_id = docs.alias("d"), F.col("d.doc_id").cast("long")
-    last = F.coalesce(F.struct(shuffle_key(doc_id).alias("key"), doc_id.alias("doc_id")) <= F.col("m.edge"), F.lit(False))
+    last = F.coalesce(F.struct(shuffle_key(doc_id, F.col("d.text")).alias("key"), doc_id.alias("doc_id")) <= F.col("m.edge"), F.lit(False))
     times = F.col("m.rounds") + last.cast("long")
     return d.join(edges, F.col("d.source").cast("string").eqNullSafe(F.col("m.source"))).withColumn("m.n", F.explode(F.when(times > 0, F.sequence(F.lit(1).cast("long"), times)))).select("d.*")
 
@@ -83,13 +89,13 @@ def repeat(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float =
 SIZE = "coalesce(len(regexp_extract_all(text, '[^ \\t\\n\\x0B\\f\\r]+')), 0)"
 SQL = f"""
 WITH d AS (SELECT doc_id, source, {SIZE}::BIGINT AS size,
-      ('0x' || substr(md5('{SEED}' || coalesce(doc_id::VARCHAR, 'null')), 1, 8))::BIGINT AS key FROM documents),
+      ('0x' || substr(md5('{SEED}' || coalesce(doc_id::VARCHAR, 'null:' || md5(coalesce(text, '')))), 1, 8))::BIGINT AS key FROM documents),
 s AS (SELECT source, sum(size)::BIGINT AS source_size, [5.0, 2.0, 1.0][1 + (row_number() OVER (ORDER BY source ASC NULLS LAST) - 1) % 3]::DOUBLE AS w FROM d GROUP BY source),
 r AS (SELECT *, 2.0 * source_size AS stop, row_number() OVER (ORDER BY 2.0 * source_size / w, source ASC NULLS LAST) AS k FROM s),
 l AS (SELECT *, ((SELECT sum(source_size) FROM s) * 1.5::DOUBLE - coalesce((SELECT sum(p.stop) FROM r p WHERE p.k < r.k), 0)) / (SELECT sum(p.w) FROM r p WHERE p.k >= r.k) AS level FROM r),
 g AS (SELECT source, source_size, least(w * (SELECT arg_min(level, k) FROM l WHERE level <= stop / w), stop)::DOUBLE AS target FROM l),
 p AS (SELECT d.doc_id, d.size, g.source_size, g.target, sum(d.size) OVER (PARTITION BY d.source ORDER BY key, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - d.size AS before,
       CASE WHEN g.source_size > 0 THEN floor(g.target / g.source_size) ELSE 0 END AS rounds FROM d JOIN g ON d.source IS NOT DISTINCT FROM g.source)
-SELECT doc_id, size, source_size, round(target, 4) AS target,
+SELECT doc_id, size, source_size, target,
   (rounds * size + greatest(0, least(size, round(target - rounds * source_size) - before)))::BIGINT AS taken FROM p
 """
