@@ -64,10 +64,10 @@ def f1_best(found: DataFrame, truth: DataFrame, min_f1: float = 0.0) -> DataFram
     return p.groupBy("found_id").agg(F.min_by("group_id", F.struct(-F.col("f1"), F.col("group_id"))).alias("group_id"), F.max("f1").alias("f1"))
 
 
-def f1_one_to_one(found: DataFrame, truth: DataFrame, passes: int = 100) -> DataFrame:
+def f1_one_to_one(found: DataFrame, truth: DataFrame) -> DataFrame:
     """A matching by best mutual choice: every pass takes all pairs that are each other's best, which is the greedy matching by falling F1."""
     p, out = cut(f1_pairs(found, truth), "f1"), []
-    for _ in range(passes):
+    while True:  # ends: every pass matches a pair, or none is left
         order = [F.desc("f1"), F.asc("found_id"), F.asc("group_id")]
         r = p.withColumn("a", F.row_number().over(Window.partitionBy("found_id").orderBy(*order))).withColumn("b", F.row_number().over(Window.partitionBy("group_id").orderBy(*order)))
         won = cut(r.where("a = 1 and b = 1").select("found_id", "group_id", "f1"), "won")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import TypedGraph
-from ..plans.durable import cut
+from ..plans.durable import cut, drop
 from ..rules import RuleSet
 from .components import components
 from .detect import Detection, detect_frontier
@@ -20,10 +20,11 @@ def mindegree_detect(g: TypedGraph, d: int, **kw) -> Detection:
     return detect_frontier(g.homogenised(), RuleSet.core(d), **kw)
 
 
-def core_numbers(g: TypedGraph, limit: int = 10_000) -> DataFrame:
+def core_numbers(g: TypedGraph) -> DataFrame:
     """(id, d): the largest d whose minimum-degree core holds the vertex; each core is peeled from the one before."""
-    h, out = g.homogenised(), []
-    for d in range(1, limit):
+    h, out, d = g.homogenised(), [], 0
+    while True:  # ends: a core has more than d vertices
+        d += 1
         core = cut(detect_frontier(h, RuleSet.core(d)).rounds.where("r is null").select("id"), "core")
         if not core.take(1):
             break
@@ -51,20 +52,22 @@ def triangles(edges: DataFrame) -> DataFrame:
     return t.select(s[0].alias("a"), s[1].alias("b"), s[2].alias("c"))
 
 
-def truss_numbers(g: TypedGraph, limit: int = 1_000) -> DataFrame:
-    """(src, dst, trussness): the largest k such that the edge lies in at least k - 2 triangles of the k-truss."""
+def truss_numbers(g: TypedGraph, up_to: int | None = None) -> DataFrame:
+    """(src, dst, trussness): the largest k (up_to at most) such that the edge lies in at least k - 2 triangles of the k-truss."""
     e, out, k = cut(g.edges.select("src", "dst"), "edges"), [], 3
     t = cut(triangles(e), "triangles")
     out.append(e.withColumn("trussness", F.lit(2)))
-    while k < limit:
+    while up_to is None or k <= up_to:
+        n = t.count()
         while True:
             sides = t.select(F.explode(F.array(F.struct(F.col("a").alias("src"), F.col("b").alias("dst")), F.struct(F.col("a").alias("src"), F.col("c").alias("dst")), F.struct(F.col("b").alias("src"), F.col("c").alias("dst")))).alias("s")).select("s.src", "s.dst")
             keep = cut(sides.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= k - 2).select("src", "dst"), "truss")
             edge = lambda p, q: keep.select(F.col("src").alias(p), F.col("dst").alias(q))
             nxt = cut(t.join(edge("a", "b"), ["a", "b"], "left_semi").join(edge("a", "c"), ["a", "c"], "left_semi").join(edge("b", "c"), ["b", "c"], "left_semi").select("a", "b", "c"), "triangles")
-            same = nxt.count() == t.count()
-            t = nxt
-            if same:
+            drop(t)
+            t, before = nxt, n
+            n = t.count()
+            if n == before:
                 break
         if not keep.take(1):
             break
@@ -75,7 +78,7 @@ def truss_numbers(g: TypedGraph, limit: int = 1_000) -> DataFrame:
 
 def ktruss(g: TypedGraph, k: int) -> DataFrame:
     """(community_id, id): components of the k-truss."""
-    e = truss_numbers(g, k + 1).where(F.col("trussness") >= k)
+    e = truss_numbers(g, k).where(F.col("trussness") >= k)
     return components(e).select("component_id", "id").withColumnRenamed("component_id", "community_id")
 
 
@@ -87,29 +90,75 @@ def motif_triangles(g: TypedGraph) -> DataFrame:
     return t.select(F.array_join(F.array_sort(F.array("la", "lb", "lc")), "|").alias("labels")).groupBy("labels").agg(F.count(F.lit(1)).alias("n"))
 
 
-def motif_cliques(g: TypedGraph, motif: list[tuple[str, str]], queries: DataFrame, hops: int = 1, limit: int = 5_000) -> DataFrame:
-    """(q, id): for small graphs, a greedy maximal clique of the typed motif around each query: any two members whose labels the motif joins are adjacent."""
-    from ..plans.remote import task
+#: Vertices of a neighbourhood that one task takes for motif cliques.
+MOST_NEAR = 5_000
 
-    pairs = sorted({tuple(sorted(p)) for p in motif})
-    a = g.arcs.select("src", "src_label", "dst", "dst_label")
-    first = queries.select("q").distinct().join(a.withColumnRenamed("src", "q"), "q").select("q", F.col("dst").alias("id")).unionByName(queries.select("q", F.col("q").alias("id"))).distinct()
-    inner = first.join(a.withColumnRenamed("src", "id"), "id").join(first.select("q", F.col("id").alias("dst")), ["q", "dst"], "left_semi")
-    return inner.groupBy("q").applyInPandas(task("typedcom.operators.baselines:grown_clique", pairs, limit), "q long, id long")
 
+def motif_cliques(g: TypedGraph, motif: list[tuple[str, str]], queries: DataFrame, hops: int = 1, exact: bool = False) -> DataFrame:
+    """(q, id): a clique of the typed motif around each query, among the vertices up to `hops` edges away that are reached over labels of the motif: any two members whose labels the motif joins are adjacent.
+
+    A maximal one, smallest ids first, or (exact) a largest one; connected.  For neighbourhoods of up
+    to MOST_NEAR vertices; a larger one raises.
+    """
+    from ..plans.remote import task
 
-def grown_clique(pdf, pairs, limit: int):
-    """Worker: grows a motif clique around q, smallest ids first."""
+    pairs = sorted({tuple(sorted(p)) for p in motif})
+    a = g.concerned({x for p in pairs for x in p}).arcs.select("src", "src_label", "dst", "dst_label")
+    near = queries.select("q", F.col("q").alias("id")).distinct()
+    for _ in range(hops):
+        near = cut(near.unionByName(near.join(a.withColumnRenamed("src", "id"), "id").select("q", F.col("dst").alias("id"))).distinct(), "near")
+    if near.groupBy("q").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > MOST_NEAR).take(1):
+        raise ValueError(f"a neighbourhood has more than {MOST_NEAR} vertices")
+    inner = near.join(a.withColumnRenamed("src", "id"), "id").join(near.select("q", F.col("id").alias("dst")), ["q", "dst"], "left_semi")
+    alone = near.where("q = id").join(g.vertices.select("id", F.col("label").alias("src_label")), "id").select("q", "id", "src_label", F.lit(None).cast("long").alias("dst"), F.lit(None).cast("string").alias("dst_label"))
+    return inner.select("q", "id", "src_label", "dst", "dst_label").unionByName(alone).groupBy("q").applyInPandas(task("typedcom.operators.baselines:grown_clique", pairs, exact), "q long, id long")
+
+
+def grown_clique(pdf, pairs, exact: bool):
+    """Worker: a maximal or a largest motif clique around q."""
     import pandas as pd
 
     q, joined, label, adj = int(pdf["q"].iloc[0]), {tuple(p) for p in pairs}, {}, {}
     for a, x, b, y in pdf[["id", "src_label", "dst", "dst_label"]].itertuples(index=False):
-        label[a], label[b] = x, y
-        adj.setdefault(a, set()).add(b)
-    if len(label) > limit:
-        raise ValueError("motif cliques are for small neighbourhoods")
-    clique = [q]
-    for v in sorted(set(label) - {q}):
-        if any(label[v] in p for p in joined) and all(v in adj.get(u, ()) or tuple(sorted((label[u], label[v]))) not in joined for u in clique) and any(v in adj.get(u, ()) for u in clique):
+        label[int(a)] = x
+        if not pd.isna(b):
+            label[int(b)] = y
+            adj.setdefault(int(a), set()).add(int(b))
+    fits = lambda u, v: v in adj.get(u, ()) or tuple(sorted((label[u], label[v]))) not in joined
+    rest = [v for v in sorted(set(label) - {q}) if fits(q, v)]
+    if not exact:
+        clique, open_ = [q], rest
+        while open_:  # the smallest that is joined to the clique so far
+            v = next((v for v in open_ if any(v in adj.get(u, ()) for u in clique)), None)
+            if v is None:
+                break
             clique.append(v)
-    return pd.DataFrame({"q": q, "id": clique})
+            open_ = [u for u in open_ if u != v and fits(u, v)]
+        return pd.DataFrame({"q": q, "id": clique})
+    best: list = [q]
+
+    def connected(members: list) -> list:
+        seen, todo, inside = {q}, [q], set(members)
+        while todo:
+            for u in adj.get(todo.pop(), ()):
+                if u in inside and u not in seen:
+                    seen.add(u)
+                    todo.append(u)
+        return sorted(seen)
+
+    def grow(members: list, open_: list) -> None:
+        nonlocal best
+        whole = connected([*members, *open_])  # what is cut off from q can't come back
+        if len(whole) <= len(best):
+            return
+        open_ = [v for v in open_ if v in whole]
+        odd = next(((u, v) for i, u in enumerate(open_) for v in open_[i + 1 :] if not fits(u, v)), None)
+        if odd is None:
+            best = connected([*members, *open_])
+            return
+        u, v = odd
+        grow([*members, u], [x for x in open_ if x != u and fits(u, x)])
+        grow(members, [x for x in open_ if x != u])
+
+    grow([q], rest)
+    return pd.DataFrame({"q": q, "id": sorted(best)})

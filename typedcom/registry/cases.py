@@ -24,6 +24,7 @@ RULES = {
     "F5": RuleSet.of("STANDARD>ECONOMY 2, ECONOMY>STANDARD 1, ECONOMY>SMALL 2, SMALL>STANDARD 2, SMALL>ECONOMY 2"),
     "F6": RuleSet.of("STANDARD>STANDARD 1, STANDARD>SMALL 1, SMALL>STANDARD 1, LARGE>SMALL 1"),
     "F7": RuleSet.of("SMALL>SMALL 1, SMALL>STANDARD 2, SMALL>LARGE 2, STANDARD>STANDARD 2, STANDARD>LARGE 2, LARGE>STANDARD 3"),
+    "AS": RuleSet.of("C>P 14, P>C 9"),
     "W11": RuleSet.of("O>P 2, P>O 3"),
     "W12": RuleSet.of("S>N 1, N>S 3"),
 }

@@ -85,15 +85,15 @@ def qualified_round1_market(spark, d):
 
 
 def is_community_checks(spark, d):
-    """Each community found by one method, tested as a graph of its own, and against what another method finds."""
+    """Each community found by one method: its size, the neighbours beyond need that its members have at least, and the members that another method puts elsewhere."""
     g, s = case(spark, d, "F2b")
     c = cut(dt.detect_frontier(g, s).communities, "communities")
     other = dt.detect_sync(g, s).communities.select("id", F.col("community_id").alias("other"))
     arcs = c.join(g.arcs, c["id"] == g.arcs["src"]).join(c.select(F.col("id").alias("dst"), F.col("community_id").alias("c2")), "dst").where("community_id = c2")
     have = arcs.groupBy("id", "dst_label").agg(F.count(F.lit(1)).alias("n"))
-    ok = c.join(F.broadcast(s.frame(spark)), c["label"] == F.col("src_label")).join(have, ["id", "dst_label"], "left").groupBy("community_id").agg(F.bool_and(F.coalesce("n", F.lit(0)) >= F.col("k")).alias("valid"))
-    same = c.join(other, "id", "left").groupBy("community_id").agg(F.bool_and(F.coalesce(F.col("other") == F.col("community_id"), F.lit(False))).alias("maximal"))
-    return ok.join(same, "community_id").select("community_id", "valid", "maximal")
+    spare = c.join(F.broadcast(s.frame(spark)), c["label"] == F.col("src_label")).join(have, ["id", "dst_label"], "left").groupBy("community_id").agg(F.min(F.coalesce("n", F.lit(0)) - F.col("k")).alias("spare"), F.countDistinct("id").alias("size"))
+    else_ = c.join(other, "id", "left").groupBy("community_id").agg(F.sum(F.when(F.col("other") == F.col("community_id"), 0).otherwise(1)).alias("elsewhere"))
+    return spare.join(else_, "community_id").select("community_id", "size", "spare", "elsewhere")
 
 
 def rule_cardinality(spark, d):
@@ -127,6 +127,21 @@ def detect_after_changes(spark, d):
     return dy.update_detection(g, s, dt.detect_frontier(g, s), ch).communities.select("label", KEY().alias("key"))
 
 
+def _three_batches(g: TypedGraph, share: float, seed: int) -> list[DataFrame]:
+    """Three batches, all drawn from the first graph, so that later ones add edges that are there and delete edges that are gone."""
+    return [cut(wl.gen_changes(g, share, seed + k), "changes") for k in range(3)]
+
+
+def detect_after_three_batches(spark, d):
+    """Rounds and communities that follow three batches, one after the other."""
+    g, s = case(spark, d, "F4")
+    found = dt.detect_frontier(g, s)
+    found.graph = g
+    for ch in _three_batches(g, 0.04, 7):
+        found = dy.update_detection(found.graph, s, found, ch)
+    return found.rounds.join(found.communities.select("id", "community_id"), "id", "left").select("label", KEY().alias("key"), F.col("r").cast("long").alias("r"), "community_id")
+
+
 def components_copurchase(spark, d):
     g = graph(spark, d, "co3")
     return components(g.edges).select("component_id", KEY().alias("key"))
@@ -192,24 +207,21 @@ def exact_search(name: str, method: str = "exact") -> Query:
     return run
 
 
-def judged(g: TypedGraph, s: RuleSet, found: DataFrame, best: DataFrame) -> DataFrame:
-    """(q, valid, not_below_opt, not_above_home) of found communities; best has query_id, size, home_size."""
-    m = cut(found.where("status = 'found'").select("query_id", "q", F.explode("members").alias("id")), "members")
-    arcs = m.join(g.arcs, m["id"] == g.arcs["src"]).join(m.select("query_id", F.col("id").alias("dst")), ["query_id", "dst"], "left_semi")
-    have = arcs.groupBy("query_id", "id", "dst_label").agg(F.count(F.lit(1)).alias("n"))
-    need = m.join(g.vertices.select("id", "label"), "id").join(F.broadcast(s.frame(g.vertices.sparkSession)), F.col("label") == F.col("src_label"), "left")
-    ok = need.join(have, ["query_id", "id", "dst_label"], "left").groupBy("query_id").agg(F.bool_and(F.col("k").isNull() | (F.coalesce("n", F.lit(0)) >= F.col("k"))).alias("fits"), F.bool_or(F.col("id") == F.col("q")).alias("has_q"))
-    b = best.select("query_id", F.col("size").alias("opt"), F.col("home_size").alias("home"))
-    return found.join(ok, "query_id").join(b, "query_id").select(F.col("query_id").alias("q"), (F.col("fits") & F.col("has_q")).alias("valid"), (F.col("size") >= F.col("opt")).alias("not_below_opt"), (F.col("size") <= F.col("home")).alias("not_above_home"))
+SEARCH = {
+    "greedy": lambda g, s, q: se.search_greedy(g, s, q),
+    "local": lambda g, s, q: se.search_local(g, s, q),
+    "indexed": lambda g, s, q: se.search_local_indexed(g, s, q),
+    "supersteps": lambda g, s, q: se.search_local_indexed(g, s, q, send_below=0, ahead=4),
+    "all": lambda g, s, q: se.search_all(g, s).withColumn("query_id", KEY("q")).join(q.select("query_id"), "query_id", "left_semi"),
+}
+
 
+def sized_search(name: str, method: str) -> Query:
+    """Sizes of what a method finds for all members of a community; SQL tries all subsets."""
 
-def judged_search(name: str, method: str) -> Query:
     def run(spark, d):
         g, s = case(spark, d, name)
-        q = _members(g, s, START[name])
-        best = cut(se.search_exact(g, s, q), "best")
-        found = {"greedy": lambda: se.search_greedy(g, s, q), "local": lambda: se.search_local(g, s, q), "indexed": lambda: se.search_local_indexed(g, s, q), "all": lambda: se.search_all(g, s).withColumn("query_id", KEY("q"))}[method]()
-        return judged(g, s, cut(found, "found"), best)
+        return SEARCH[method](g, s, _members(g, s, START[name])).select(F.col("query_id").alias("q"), "size")
 
     return run
 
@@ -218,15 +230,21 @@ def local_equals_indexed(spark, d):
     g, s = case(spark, d, "F6")
     q = _members(g, s, START["F6"])
     a, b = se.search_local(g, s, q), se.search_local_indexed(g, s, q)
-    return a.select("query_id", F.col("trace").alias("t"), F.col("members").alias("m")).join(b, "query_id").select(F.col("query_id").alias("q"), (F.col("t") == F.col("trace")).alias("same_probe_order"), (F.col("m") == F.col("members")).alias("same_answer"))
+    both = a.select("query_id", F.col("trace").alias("t"), F.col("members").alias("m"), F.col("size").alias("size_local")).join(b, "query_id")
+    return both.select(F.col("query_id").alias("q"), "size_local", F.col("size").alias("size_indexed"), F.size(F.array_except("members", "m")).alias("other_members"), F.size(F.array_except("trace", "t")).alias("other_probes"))
 
 
-def local_supersteps_f5(spark, d):
-    """The way for large graphs: all queries in supersteps, each reading only what is probed."""
-    g, s = case(spark, d, "F5")
-    q = _members(g, s, START["F5"]).orderBy("query_id").limit(3)
-    a, b = se.search_local_indexed(g, s, q, send_below=0, batch=4), se.search_local_indexed(g, s, q)
-    return a.select("query_id", F.col("trace").alias("t"), F.col("members").alias("m")).join(b, "query_id").select(F.col("query_id").alias("q"), (F.col("t") == F.col("trace")).alias("same_probe_order"), (F.col("m") == F.col("members")).alias("same_answer"))
+def probe_and_home_sizes(spark, d):
+    """Vertices probed with and without pruning, the index's rows and bytes, and the size of the whole community, for all members of the searched cases."""
+    out = None
+    for name in ("F5", "F6", "F7"):
+        g, s = case(spark, d, name)
+        q = _members(g, s, START[name])
+        a, b = se.search_local_indexed(g, s, q), se.search_local_indexed(g, s, q, prune=False)
+        sizes = ms.index_size(a).withColumnRenamed("index_rows", "probed").join(b.select("query_id", F.col("probe_size").alias("unpruned")), "query_id")
+        one = sizes.select(F.lit(name).alias("case"), F.col("query_id").alias("q"), "probed", "unpruned", "index_bytes", F.lit(q.count()).alias("home"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def _lone(g: TypedGraph, s: RuleSet, n: int) -> DataFrame:
@@ -245,7 +263,8 @@ def candidate_prune_ablation(spark, d):
     g, s = case(spark, d, "F6")
     q = _members(g, s, START["F6"])
     a, b = se.search_local_indexed(g, s, q), se.search_local_indexed(g, s, q, prune=False)
-    return a.select("query_id", F.col("status").alias("st"), F.col("probe_size").alias("p")).join(b, "query_id").select(F.col("query_id").alias("q"), (F.col("st") == F.col("status")).alias("same_status"), (F.col("p") <= F.col("probe_size")).alias("no_more_probes"))
+    both = a.select("query_id", F.col("size").alias("size_pruned"), F.col("probe_size").alias("p")).join(b, "query_id")
+    return both.select(F.col("query_id").alias("q"), "size_pruned", F.col("size").alias("size_unpruned"), F.greatest(F.lit(0), F.col("p") - F.col("probe_size")).alias("more_probes"))
 
 
 def _triangles(spark, d) -> TypedGraph:
@@ -277,11 +296,56 @@ def relevant_changes(spark, d):
     return dy.relevant_changes(wl.gen_changes(g, 0.1, 3), p).select("op", KEY("src").alias("src"), KEY("dst").alias("dst"))
 
 
-def dynamic_search_batch(spark, d):
-    g, s = case(spark, d, "F5")
-    ch = cut(wl.gen_changes(g, 0.1, 3), "changes")
-    r = dy.update_searches(g, s, _members(g, s, START["F5"]), ch)
-    return r.select(F.col("query_id").alias("q"), "index_equal", "valid", (F.col("status") == F.col("fresh_status")).alias("same_status"))
+def dynamic_search(way: str) -> Query:
+    """Searches of the members of case F5, kept under a batch (or made again on the new graph): status and size."""
+
+    def run(spark, d):
+        g, s = case(spark, d, "F5")
+        q, below = _members(g, s, START["F5"]), 0 if way == "supersteps" else se.SEND_BELOW
+        real = dy.normalised(g, wl.gen_changes(g, 0.1, 3))
+        new = dy.with_changes(g, real)
+        kept = se.open_searches(new, s, q) if way == "fresh" else se.update_searches(new, s, se.open_searches(g, s, q, below), real, below)
+        return kept.select(F.col("query_id").alias("q"), "status", "size")
+
+    return run
+
+
+def _chain(spark, d) -> tuple[TypedGraph, RuleSet, DataFrame, list[DataFrame]]:
+    g, s = case(spark, d, "F7")
+    q = cut(g.vertices.where(F.col("label").isin(list(s.concerned)) & (F.pmod("key", F.lit(4)) == 1)).select(F.col("key").alias("query_id"), F.col("id").alias("q")), "queries")
+    return g, s, q, _three_batches(g, 0.06, 5)
+
+
+def dynamic_search_chain(spark, d):
+    """Every fourth concerned vertex, in a community or not, kept under three batches: status after each."""
+    g, s, q, batches = _chain(spark, d)
+    kept, out = se.open_searches(g, s, q), None
+    for k, ch in enumerate(batches):
+        real = dy.normalised(g, ch)
+        g = dy.with_changes(g, real)
+        kept = se.update_searches(g, s, kept, real)
+        one = kept.select(F.lit(k).cast("long").alias("batch"), F.col("query_id").alias("q"), "status")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def stream_search_batches(spark, d):
+    """The same batches as a stream of files, one a trigger."""
+    import uuid
+
+    from ..streaming.stream import stream_search
+
+    g, s, q, batches = _chain(spark, d)
+    base = f"{own_folder(spark)}/batches-{uuid.uuid4().hex}"
+    for ch in batches:  # one file each, in order of time
+        ch.coalesce(1).write.mode("append").parquet(f"{base}/in")
+    stream = spark.readStream.schema("op string, src long, dst long").option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    seen: dict = {}
+    stream_search(stream, g, s, q, lambda df, i: seen.update({i: cut(df.select(F.col("batch_id").cast("long").alias("batch"), F.col("query_id").alias("q"), "status"), "answers")}), f"{base}/cp").awaitTermination()
+    out = None
+    for i in sorted(seen):
+        out = seen[i] if out is None else out.unionByName(seen[i])
+    return out
 
 
 def _purchases(spark, d) -> DataFrame:
@@ -353,10 +417,25 @@ def _first_group(t: DataFrame) -> int:
     return t.agg(F.min("group_id")).first()[0]
 
 
-def _mined(g, t, n: int = 3) -> list[tuple[int, RuleSet]]:
-    """Rule sets of the n groups of least id."""
-    ids = [r[0] for r in t.select("group_id").distinct().orderBy("group_id").limit(n).collect()]
-    return [(i, mi.mine_rules(g, t.where(F.col("group_id") == i).select("id"))) for i in ids]
+#: Rule sets mined for the case study, and how far they are adjusted.
+MINED_SETS, COMMUNITIES_WANTED, ADJUSTMENTS = 10, 3, 2
+
+
+def _mined(spark, d) -> tuple[TypedGraph, DataFrame, list]:
+    """The graph, the truth, and (group, rules, communities, adjustments) of the groups of least id: rules are relaxed until they find more than two communities, at most two steps."""
+    g, t = _truth_graph(spark, d)
+    ids = [r[0] for r in t.select("group_id").distinct().orderBy("group_id").limit(MINED_SETS).collect()]
+    out = []
+    for i in ids:
+        s, found, steps = mi.relax_until(g, mi.mine_rules(g, t.where(F.col("group_id") == i).select("id")), COMMUNITIES_WANTED, ADJUSTMENTS)
+        out.append((i, s, cut(found.communities, "communities"), steps))
+    return g, t, out
+
+
+def adjusted_rules(spark, d):
+    """Adjustments that each mined rule set needs, its sum of k then, and the communities it finds."""
+    _, _, sets = _mined(spark, d)
+    return spark.createDataFrame([(i, steps, sum(k for *_, k in s.rows()), c.select("community_id").distinct().count()) for i, s, c, steps in sets], "group_id long, steps long, sum_k long, n_communities long")
 
 
 def relax_rules(spark, d):
@@ -384,11 +463,7 @@ def kcore_all_d(spark, d):
 
 def mindegree_search(spark, d):
     g, s = case(spark, d, "F6")
-    q = _members(g, s, START["F6"])
-    h = g.homogenised()
-    found = cut(bl.mindegree_search(g, q, 2), "found")
-    best = found.select("query_id", F.lit(3).alias("size"), F.lit(1 << 30).alias("home_size"))
-    return judged(h, RuleSet.core(2), found, best).select("q", "valid")
+    return bl.mindegree_search(g, _members(g, s, START["F6"]), 2).select(F.col("query_id").alias("q"), "status")
 
 
 def ktruss_copurchase2(spark, d):
@@ -399,14 +474,14 @@ def motif_triangles(spark, d):
     return bl.motif_triangles(graph(spark, d, "co2"))
 
 
+MOTIF = [("ECONOMY", "LARGE"), ("ECONOMY", "MEDIUM"), ("LARGE", "MEDIUM")]
+
+
 def motif_cliques(spark, d):
-    """Motif cliques around the members of case F2b: any two of them with different labels, all of which the motif joins, are adjacent."""
+    """Sizes of the largest motif cliques around the members of case F2b: any two of them with different labels are adjacent."""
     g, s = case(spark, d, "F2b")
     q = dt.detect_frontier(g, s).communities.select(F.col("id").alias("q"))
-    m = cut(bl.motif_cliques(g, [("ECONOMY", "LARGE"), ("ECONOMY", "MEDIUM"), ("LARGE", "MEDIUM")], q).join(g.vertices.select("id", "label"), "id"), "cliques")
-    two = m.select("q", F.col("id").alias("src"), F.col("label").alias("x")).join(m.select("q", F.col("id").alias("dst"), F.col("label").alias("y")), "q").where("src < dst and x <> y")
-    bad = two.join(g.edges, ["src", "dst"], "left_anti").select("q").distinct().withColumn("bad", F.lit(True))
-    return m.groupBy("q").agg(F.count(F.lit(1)).alias("n")).join(bad, "q", "left").select(KEY("q").alias("q"), (F.col("bad").isNull() & (F.col("n") >= 2)).alias("valid"))
+    return bl.motif_cliques(g, MOTIF, q, exact=True).groupBy("q").agg(F.count(F.lit(1)).alias("size")).select(KEY("q").alias("q"), "size")
 
 
 def label_similarity_pairs(spark, d):
@@ -425,18 +500,56 @@ def community_similarity_mindegree(spark, d):
     return ms.community_similarity(g, c).select("community_id", "label", F.round("avg_sim", 6).alias("avg_sim"), "pairs")
 
 
+#: Networks and categories whose vertices are compared.
+SIMILARITY = {"marketf": ("C", "P", "S"), "cof": ("ECONOMY", "LARGE", "MEDIUM", "SMALL")}
+
+
+def _category(g: TypedGraph, labels) -> TypedGraph:
+    h = g.concerned(labels)
+    ids = h.vertices.select("id")
+    return TypedGraph(h.vertices, g.edges.join(ids.withColumnRenamed("id", "src"), "src", "left_semi").join(ids.withColumnRenamed("id", "dst"), "dst", "left_semi")).saved()
+
+
+def _mean_similarity(g: TypedGraph, communities: DataFrame, **named) -> DataFrame:
+    m = ms.community_similarity(g, cut(communities, "communities")).groupBy("label").agg((F.sum(F.col("avg_sim") * F.col("pairs")) / F.sum("pairs")).alias("sim"), F.sum("pairs").alias("pairs"))
+    return m.select(*[F.lit(v).alias(n) for n, v in named.items()], "label", F.round("sim", 6).alias("sim"), F.col("pairs").cast("long").alias("pairs"))
+
+
 def similarity_by_cardinality(spark, d):
-    """Mean similarity of the pairs inside rule communities of equal cardinality k, and inside communities of minimum degree k, on the market graph."""
-    g = graph(spark, d, "marketf")
-    out = None
-    for k in (2, 5, 9):
-        s = wl.gen_rules(["C", "P", "S"], k, 3, equal=True)
-        rule = dt.detect_frontier(g, s).communities
-        h = g.concerned(s.concerned)
-        degree = bl.mindegree_detect(TypedGraph(h.vertices, g.edges.join(h.vertices.select(F.col("id").alias("src")), "src", "left_semi").join(h.vertices.select(F.col("id").alias("dst")), "dst", "left_semi")), k).communities.drop("label").join(g.vertices.select("id", "label"), "id")
-        for how, c in (("rule", rule), ("degree", degree)):
-            m = ms.community_similarity(g, cut(c, "communities")).groupBy("label").agg((F.sum(F.col("avg_sim") * F.col("pairs")) / F.sum("pairs")).alias("sim"), F.sum("pairs").alias("pairs")).select(F.lit(how).alias("how"), F.lit(k).cast("long").alias("k"), "label", F.round("sim", 6).alias("sim"), F.col("pairs").cast("long").alias("pairs"))
-            out = m if out is None else out.unionByName(m)
+    """Mean similarity of the pairs inside rule communities of equal cardinality k, and inside communities of minimum degree k, for k from 2 to 9 on both networks."""
+    out = []
+    for name, labels in SIMILARITY.items():
+        g = graph(spark, d, name)
+        h = _category(g, labels)
+        for k in range(2, 10):
+            rule = dt.detect_frontier(g, wl.gen_rules(labels, k, 3, equal=True)).communities
+            degree = bl.mindegree_detect(h, k).communities.drop("label").join(g.vertices.select("id", "label"), "id")
+            out += [_mean_similarity(g, c, network=name, how=how, k=k) for how, c in (("rule", rule), ("degree", degree))]
+    return _united(out).withColumn("k", F.col("k").cast("long"))
+
+
+def similarity_by_search(spark, d):
+    """The same inside small communities that indexed search finds around the same vertices for both models: five by hash of those that are in a community of either."""
+    out = []
+    for name, labels in SIMILARITY.items():
+        g = graph(spark, d, name)
+        h = _category(g, labels)
+        for k in range(2, 10):
+            s = wl.gen_rules(labels, k, 3, equal=True)
+            both = dt.detect_frontier(g, s).communities.select("id").join(bl.mindegree_detect(h, k).communities.select("id"), "id", "left_semi")
+            q = cut(wl.pick_query(both.withColumn("key", KEY()), 5, 5), "queries")
+            if not q.take(1):
+                continue
+            for how, found in (("rule", se.search_local_indexed(g, s, q)), ("degree", bl.mindegree_search(h, q, k))):
+                c = found.where("status = 'found'").select(F.col("query_id").alias("community_id"), F.explode("members").alias("id")).join(g.vertices.select("id", "label"), "id")
+                out.append(_mean_similarity(g, c, network=name, how=how, k=k))
+    return _united(out).withColumn("k", F.col("k").cast("long"))
+
+
+def _united(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
     return out
 
 
@@ -457,40 +570,30 @@ def counter_table(spark, d):
 
 
 def size_ratio(spark, d):
-    g, s = case(spark, d, "F6")
-    q = _members(g, s, START["F6"])
-    parts = [(n, f(g, s, q).select("q", "status", "size")) for n, f in (("exact", se.search_exact), ("greedy", se.search_greedy), ("local", se.search_local), ("indexed", se.search_local_indexed))]
-    all_ = parts[0][1].withColumn("method", F.lit(parts[0][0]))
-    for n, p in parts[1:]:
-        all_ = all_.unionByName(p.withColumn("method", F.lit(n)))
-    return ms.size_ratio(all_).select("method", KEY("q").alias("q"), (F.col("ratio") >= 1.0).alias("ratio_ok"))
+    """Sizes over the least possible one, by method, for all members of the searched cases."""
+    out = []
+    for name in ("F5", "F6", "F7"):
+        g, s = case(spark, d, name)
+        q = _members(g, s, START[name])
+        found = _united([f(g, s, q).select("q", "status", "size").withColumn("method", F.lit(n)) for n, f in (("exact", se.search_exact), *((m, SEARCH[m]) for m in ("greedy", "local", "indexed")))])
+        out.append(ms.size_ratio(found).select(F.lit(name).alias("case"), "method", KEY("q").alias("q"), F.round("ratio", 6).alias("ratio")))
+    return _united(out)
 
 
-def _found(g, t, n: int = 3, how: str = "detect") -> DataFrame:
-    """(query, found_id, id) of the communities of n mined rule sets."""
-    out = None
-    for i, s in _mined(g, t, n):
-        if how == "detect":
-            c = dt.detect_frontier(g, s).communities.select(F.lit(i).alias("query"), F.concat_ws(":", F.lit(str(i)), F.col("community_id")).alias("found_id"), "id")
-        else:
-            c = se.search_all(g, s).where("status = 'found'").select(F.lit(i).alias("query"), F.concat_ws(":", F.lit(str(i)), F.array_join(F.col("members").cast("array<string>"), ",")).alias("found_id"), F.explode("members").alias("id")).distinct()
-        c = cut(c, "found")
-        out = c if out is None else out.unionByName(c)
-    return out
+def _found(sets: list) -> DataFrame:
+    """(query, found_id, id) of the communities of mined rule sets."""
+    return _united([c.select(F.lit(i).alias("query"), F.concat_ws(":", F.lit(str(i)), F.col("community_id")).alias("found_id"), "id") for i, _, c, _ in sets])
 
 
 def f1_best_mapping(spark, d):
-    g, t = _truth_graph(spark, d)
-    return ms.f1_best(_found(g, t), t).select("found_id", "group_id", F.round("f1", 6).alias("f1"))
+    _, t, sets = _mined(spark, d)
+    return ms.f1_best(_found(sets), t).select("found_id", "group_id", F.round("f1", 6).alias("f1"))
 
 
 def f1_one_to_one(spark, d):
-    """A matching: no found set and no group twice, at most as good as the best mapping."""
-    g, t = _truth_graph(spark, d)
-    f = _found(g, t)
-    one, best = ms.f1_one_to_one(f, t), ms.f1_best(f, t)
-    n = one.agg(F.count(F.lit(1)).alias("n"), F.countDistinct("found_id").alias("a"), F.countDistinct("group_id").alias("b"), F.sum("f1").alias("s")).crossJoin(best.agg(F.sum("f1").alias("t")))
-    return n.select(((F.col("n") == F.col("a")) & (F.col("n") == F.col("b")) & (F.col("n") > 0)).alias("matching"), (F.col("s") <= F.col("t") + 1e-9).alias("not_above_best"))
+    """The matching itself: no found set and no group twice."""
+    _, t, sets = _mined(spark, d)
+    return ms.f1_one_to_one(_found(sets), t).select("found_id", "group_id", F.round("f1", 6).alias("f1"))
 
 
 def _summary(found: DataFrame, t: DataFrame) -> DataFrame:
@@ -500,24 +603,30 @@ def _summary(found: DataFrame, t: DataFrame) -> DataFrame:
 
 
 def f1_summary_detect(spark, d):
-    g, t = _truth_graph(spark, d)
-    return _summary(_found(g, t), t)
+    _, t, sets = _mined(spark, d)
+    return _summary(_found(sets), t)
 
 
 def f1_summary_search(spark, d):
-    g, t = _truth_graph(spark, d)
-    s = _summary(_found(g, t, 2, "search"), t)
-    return s.select((F.col("min_groups") >= 1).alias("some"), ((F.col("min_f1") > 0) & (F.col("max_f1") <= 1)).alias("in_range"))
+    """Small communities from every vertex that is in one, for all mined rule sets."""
+    g, t, sets = _mined(spark, d)
+    out = []
+    for i, s, c, _ in sets:
+        q = c.select(F.col("id").alias("query_id"), F.col("id").alias("q"))
+        found = se.search_local_indexed(g, s, q).where("status = 'found'")
+        out.append(cut(found.select(F.lit(i).alias("query"), F.concat_ws(":", F.lit(str(i)), F.array_join(F.col("members").cast("array<string>"), ",")).alias("found_id"), F.explode("members").alias("id")).distinct(), "found"))
+    return _summary(_united(out), t)
 
 
 def f1_mindegree(spark, d):
-    """Communities of minimum degree d for every d, mapped to the groups."""
+    """Communities of minimum degree d for every d up to the largest core, mapped to the groups."""
     g, t = _truth_graph(spark, d)
-    out = None
-    for k in (2, 4, 8):
-        c = cut(bl.mindegree_detect(g, k).communities.select(F.lit(k).alias("query"), F.concat_ws(":", F.lit(str(k)), F.col("community_id")).alias("found_id"), "id"), "found")
-        out = c if out is None else out.unionByName(c)
-    return _summary(out, t)
+    core, out, k = cut(bl.core_numbers(g), "cores"), [], 0
+    for k in range(1, core.agg(F.max("d")).first()[0] + 1):
+        ids = core.where(F.col("d") >= k).select("id")
+        c = components(g.induced(ids).edges)
+        out.append(cut(c.select(F.lit(k).cast("long").alias("query"), F.concat_ws(":", F.lit(str(k)), F.col("component_id")).alias("found_id"), "id"), "found"))
+    return _summary(_united(out), t)
 
 
 def gen_rules_cardinality(spark, d):
@@ -604,11 +713,21 @@ def community_diff(spark, d):
     return n(a.intersect(b), "both").unionByName(n(a.exceptAll(b), "rule only")).unionByName(n(b.exceptAll(a), "degree only"))
 
 
+#: Days on which communities of customers and parts are taken, from all orders before.
+DAYS = ("1997-01-01", "1998-07-01", "2000-01-01")
+
+
 def membership_asof_orders(spark, d):
-    """Each order of a customer with the customer's latest earlier order: the version of its community membership that was valid then."""
-    o = bd.read(spark, d, "orders").where("o_orderpriority = '1-URGENT'").select("o_orderkey", "o_custkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("t"))
-    w = Window.partitionBy("o_custkey").orderBy("t", "o_orderkey").rowsBetween(Window.unboundedPreceding, -1)
-    return o.select("o_orderkey", F.last("o_orderkey").over(w).alias("version"))
+    """Each order with its customer's community as of the latest day that is not later than the order; null if the customer was in none, or no day came before."""
+    from ..functions.asof import asof
+
+    at = lambda day: F.to_timestamp_ntz(F.lit(f"{day} 00:00:00"))
+    parts = []
+    for day in DAYS:
+        c = dt.detect_frontier(bd.market(spark, d, None, day).saved(), RULES["AS"]).communities.where("label = 'C'").select(KEY().alias("c_custkey"), "community_id")
+        parts.append(bd.read(spark, d, "customer").select(F.col("c_custkey").cast("long").alias("c_custkey")).join(c, "c_custkey", "left").select(F.col("c_custkey").alias("o_custkey"), at(day).alias("o_orderdate"), F.lit(day).alias("day"), "community_id"))
+    o = bd.read(spark, d, "orders").select("o_orderkey", "o_custkey", F.col("o_orderdate").cast("timestamp_ntz").alias("o_orderdate"))
+    return asof(o, _united(parts), "o_custkey", "o_orderdate").select("o_orderkey", F.col("right.day").alias("day"), F.col("right.community_id").alias("community_id"))
 
 
 def queries() -> dict[str, Query]:
@@ -638,11 +757,15 @@ def queries() -> dict[str, Query]:
         "exact_search_f6": exact_search("F6"),
         "exact_search_f7": exact_search("F7"),
         "bruteforce_search_f5": exact_search("F5", "brute"),
-        **{f"{m}_search_{c.lower()}": judged_search(c, m) for m, cs in (("greedy", ("F5", "F6", "F7")), ("local", ("F5", "F6")), ("indexed", ("F5", "F6", "F7")), ("all", ("F6",))) for c in cs},
+        **{f"{m}_search_{c.lower()}": sized_search(c, m) for m, cs in (("greedy", ("F5", "F6", "F7")), ("local", ("F5", "F6", "F7")), ("indexed", ("F5", "F6", "F7")), ("all", ("F6",))) for c in cs},
+        **{f"local_supersteps_{c.lower()}": sized_search(c, "supersteps") for c in ("F5", "F6", "F7")},
+        "detect_trade_supersteps": detection("F1c", "counters", False),
+        "detect_market_supersteps": detection("F3m", "counters", False),
+        **{f"dynamic_search_{w}": dynamic_search(w) for w in ("batch", "supersteps", "fresh")},
         "kcore_market": kcore_of("marketf", 14),
         "kcore_copurchase2": kcore_of("co2", 3),
         **{f"windowed_activity_{k}": windowed_activity_of(k) for k in ("tumbling", "sliding", "session")},
         **{f"community_report_{k}": community_report(k) for k in ("cube", "rollup", "grouping_sets")},
     }
-    plain = (rule_check_market, qualified_round1_market, is_community_checks, rule_cardinality, edge_label_rules_lineitem, detect_empty_market_f, detect_min_size, detect_after_changes, components_copurchase, home_of_vertex, round_index_violations, peel_op_counts, drag_sets_f5, minimality_f5, local_equals_indexed, local_supersteps_f5, local_empty, candidate_prune_ablation, min_core_subgraph, clique_via_search, relevant_changes, dynamic_search_batch, sliding_window_edges, stream_equals_batch, late_rows, mine_rules_many, mine_rules_order, relax_rules, kcore_all_d, mindegree_search, ktruss_copurchase2, motif_triangles, motif_cliques, label_similarity_pairs, community_similarity_rule, community_similarity_mindegree, similarity_by_cardinality, sql_table_function, counter_table, size_ratio, f1_best_mapping, f1_one_to_one, f1_summary_detect, f1_summary_search, f1_mindegree, gen_rules_cardinality, pick_query, gen_changes_hash, synthetic_degree_label_hist, vectors_knn_graph, corpus_graph_degrees, union_graph_label_stats, top_communities, removed_running_total, round_lag, community_diff, membership_asof_orders)
+    plain = (rule_check_market, qualified_round1_market, is_community_checks, rule_cardinality, edge_label_rules_lineitem, detect_empty_market_f, detect_min_size, detect_after_changes, components_copurchase, home_of_vertex, round_index_violations, peel_op_counts, drag_sets_f5, minimality_f5, local_equals_indexed, probe_and_home_sizes, local_empty, candidate_prune_ablation, min_core_subgraph, clique_via_search, relevant_changes, dynamic_search_chain, stream_search_batches, detect_after_three_batches, sliding_window_edges, stream_equals_batch, late_rows, mine_rules_many, mine_rules_order, relax_rules, adjusted_rules, kcore_all_d, mindegree_search, ktruss_copurchase2, motif_triangles, motif_cliques, label_similarity_pairs, community_similarity_rule, community_similarity_mindegree, similarity_by_cardinality, similarity_by_search, sql_table_function, counter_table, size_ratio, f1_best_mapping, f1_one_to_one, f1_summary_detect, f1_summary_search, f1_mindegree, gen_rules_cardinality, pick_query, gen_changes_hash, synthetic_degree_label_hist, vectors_knn_graph, corpus_graph_degrees, union_graph_label_stats, top_communities, removed_running_total, round_lag, community_diff, membership_asof_orders)
     return named | {f.__name__: f for f in plain}

@@ -70,6 +70,8 @@ def _built(v, e) -> str:
 
 
 def graph(name: str) -> str:
+    if name.startswith("market<"):
+        return _built(*_market(f"WHERE o_orderdate < TIMESTAMP '{name[7:]}'"))
     return {
         "trade": lambda: _built(_TRADE_V, _TRADE_E),
         "co2": lambda: copurchase(2),

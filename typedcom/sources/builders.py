@@ -64,9 +64,10 @@ def brand_key(brand):
     return F.regexp_extract(brand, "([0-9]+)", 1).cast("long")
 
 
-def market(spark: SparkSession, sf_dir: str, status: str | None = "F") -> TypedGraph:
-    """Customers, parts, suppliers and brands: bought, supplied, made."""
+def market(spark: SparkSession, sf_dir: str, status: str | None = "F", until: str | None = None) -> TypedGraph:
+    """Customers, parts, suppliers and brands: bought, supplied, made; by orders of a status, and before a day."""
     part, o, li = read(spark, sf_dir, "part").withColumn("b", brand_key(F.col("p_brand"))), read(spark, sf_dir, "orders"), read(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey")
+    o = o.where(F.col("o_orderdate") < F.to_timestamp_ntz(F.lit(f"{until} 00:00:00"))) if until else o
     o = (o.where(F.col("o_orderstatus") == status) if status else o).select("o_orderkey", "o_custkey")
     bought = li.join(o, li["l_orderkey"] == o["o_orderkey"])
     v = _vertices([(read(spark, sf_dir, "customer"), "C", "c_custkey", "C"), (part, "P", "p_partkey", "P"), (read(spark, sf_dir, "supplier"), "S", "s_suppkey", "S"), (part.select("b").distinct(), "B", "b", "B")])
