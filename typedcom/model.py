@@ -61,7 +61,7 @@ class TypedGraph:
 
     def homogenised(self) -> "TypedGraph":
         """All labels become one."""
-        g = TypedGraph(self.vertices.withColumn("label", F.lit("*")), self.edges)
+        g = TypedGraph(self.vertices.withColumn("label", F.lit("*")), self.edges, self.by_src)
         g.arcs = self.arcs.withColumns({"src_label": F.lit("*"), "dst_label": F.lit("*")})
         return g
 

@@ -29,13 +29,16 @@ from ..plans.durable import cut, cut_by, drop
 from ..plans.remote import grouped_task, task
 from ..rules import RuleSet
 from . import kernels
+from .components import components
 from .counts import label_counts
-from .detect import detect_frontier, home
+from .detect import counters, detect_frontier, home, notice_arcs
 
 #: Arcs sent to every worker at most (three longs and two labels each: some 20 MB).
 SEND_BELOW = 200_000
 #: Vertices of a maximal community that one task takes for exact or greedy search; queries it takes together.
 MAX_HOME, TOGETHER = 100_000, 48
+#: Vertices whose cascades a step of a larger community computes together.
+BATCH = 256
 FOUND = "query_id long, q long, status string, size int, members array<long>, optimal boolean, probe_size int, home_size int"
 #: A search that can go on: its answer, the order of its probes, what it watches and waits for, and its state.
 KEPT = FOUND + ", trace array<long>, watch array<long>, wait array<long>, state binary"
@@ -60,12 +63,12 @@ def _queries(pdf: pd.DataFrame) -> list[tuple[int, int]]:
     return sorted((int(i), int(q)) for i, q in zip(own["query_id"], own["q"], strict=True))
 
 
-def in_home(pdf: pd.DataFrame, rules, concerned, method: str, nodes: int, seconds: float) -> pd.DataFrame:
+def in_home(pdf: pd.DataFrame, rules, concerned, method: str, nodes: int, seconds: float, most: int) -> pd.DataFrame:
     """Worker: exact, greedy or brute-force search of some queries in their maximal community."""
     g, rows = _graph(pdf, rules, concerned), []
     r = set(g.label)
     for query_id, q in _queries(pdf):
-        if len(r) > MAX_HOME:  # a community of q all the same
+        if len(r) > most:  # a community of q all the same
             rows.append(_row(query_id, q, "limit", r, False, len(r), len(r)))
         elif method == "greedy":
             rows.append(_row(query_id, q, "found", kernels.greedy(g, r, q), False, len(r), len(r)))
@@ -98,19 +101,84 @@ def _with_empty(found: DataFrame, queries: DataFrame) -> DataFrame:
     return found.unionByName(none)
 
 
-def search_home(g: TypedGraph, s: RuleSet, queries: DataFrame, method: str = "exact", nodes: int = 200_000, seconds: float = 60.0) -> DataFrame:
-    """Exact (anytime: optimal says whether proven), greedy or brute search."""
+def search_home(g: TypedGraph, s: RuleSet, queries: DataFrame, method: str = "exact", nodes: int = 200_000, seconds: float = math.inf, most: int = MAX_HOME) -> DataFrame:
+    """Exact (anytime: optimal says whether proven), greedy or brute search in the maximal community.
+
+    One of more than `most` vertices answers for its queries as a whole, status limit.
+    """
     work = homes(g, s, queries)
-    found = work.groupBy("community_id", "chunk").applyInPandas(task("typedcom.operators.search:in_home", s.rows(), list(s.concerned), method, nodes, seconds), FOUND)
+    found = work.groupBy("community_id", "chunk").applyInPandas(task("typedcom.operators.search:in_home", s.rows(), list(s.concerned), method, nodes, seconds, most), FOUND)
     return _with_empty(cut(found, "found"), queries)
 
 
-def search_exact(g, s, queries, nodes: int = 200_000, seconds: float = 60.0) -> DataFrame:
-    return search_home(g, s, queries, "exact", nodes, seconds)
+def search_exact(g, s, queries, nodes: int = 200_000, seconds: float = math.inf, most: int = MAX_HOME) -> DataFrame:
+    return search_home(g, s, queries, "exact", nodes, seconds, most)
+
+
+def search_greedy(g, s, queries, most: int = MAX_HOME, batch: int = BATCH) -> DataFrame:
+    """Greedy search; maximal communities of more than `most` vertices are shrunk by distributed steps first."""
+    found = search_home(g, s, queries, "greedy", most=most)
+    large = [(r["query_id"], r["q"], r["home_size"]) for r in found.where("status = 'limit'").select("query_id", "q", "home_size").collect()]  # a query each
+    for query_id, q, size in large:
+        own = queries.sparkSession.createDataFrame([(query_id, q)], "query_id long, q long")
+        left, done = _shrunk(g, s, q, most, batch)
+        if done:
+            row = left.agg(F.count(F.lit(1)).cast("int").alias("size"), F.sort_array(F.collect_list("id")).alias("members"))
+            one = row.select(F.lit(query_id).alias("query_id"), F.lit(q).alias("q"), F.lit("found").alias("status"), "size", "members", F.lit(False).alias("optimal"), F.lit(size).alias("probe_size"), F.lit(size).alias("home_size"))
+        else:
+            one = search_home(g.induced(left), s, own, "greedy", most=most).withColumns({"probe_size": F.lit(size), "home_size": F.lit(size)})
+        found = found.where(F.col("query_id") != query_id).unionByName(cut(one, "found"))
+    return found
+
+
+def cascades(g: TypedGraph, s: RuleSet, starts: DataFrame) -> DataFrame:
+    """(v, id): for each vertex v of starts, what leaves the graph with it until all rules hold again; all cascades advance together.
+
+    g must be a graph whose vertices all hold.  What a cascade cuts off from a query vertex is not in it.
+    """
+    base = cut(counters(g, s).select("id", "label", "slack"), "state")
+    back = notice_arcs(g.concerned(s.concerned), s)
+    fell = cut(starts.select(F.col("id").alias("v"), "id").distinct(), "fell")
+    gone, told = [fell], []
+    while fell.take(1):
+        new = fell.select("v", F.col("id").alias("from")).join(back, "from").groupBy("v", F.col("to").alias("id"), "what").agg(F.count(F.lit(1)).cast("int").alias("n"))
+        told.append(cut(new, "told"))
+        mine = reduce(DataFrame.unionByName, told).groupBy("v", "id", "what").agg(F.sum("n").cast("int").alias("n")).groupBy("v", "id").agg(F.map_from_entries(F.collect_list(F.struct("what", "n"))).alias("told"))
+        hit = told[-1].select("v", "id").distinct()
+        short = F.exists("slack", lambda x: x["s"] - F.coalesce(F.col("told")[x["dst"]], F.lit(0)) < 0)
+        before = reduce(DataFrame.unionByName, gone)
+        fell = cut(mine.join(hit, ["v", "id"], "left_semi").join(base, "id").where(short).select("v", "id").join(before, ["v", "id"], "left_anti"), "fell")
+        gone.append(fell)
+    out = cut(reduce(DataFrame.unionByName, gone), "cascades")
+    for t in (*gone, *told, base):
+        drop(t)
+    return out
 
 
-def search_greedy(g, s, queries) -> DataFrame:
-    return search_home(g, s, queries, "greedy")
+def _shrunk(g: TypedGraph, s: RuleSet, q: int, most: int, batch: int) -> tuple[DataFrame, bool]:
+    """Members of a community of q inside its maximal one, and whether no vertex can leave it: `batch` vertices a step try to go, the largest cascade without q does, until `most` vertices are left."""
+    own = g.vertices.where(F.col("id") == q).select(F.col("id").alias("q"))
+    left, step = cut(home(g, s, own).select("id"), "left"), 0
+    while left.count() > most:
+        sub = g.concerned(s.concerned).induced(left)
+        sub = TypedGraph(cut(sub.vertices, "vertices"), cut(sub.edges, "edges"))
+        sub.arcs = cut(sub.arcs, "arcs")
+        order, tried = F.xxhash64("id", F.lit(step)), left.where(F.col("id") != q).limit(0)
+        while True:  # ends: every turn tries vertices that have not been tried on this community
+            some = cut(left.where(F.col("id") != q).join(tried, "id", "left_anti").orderBy(order, "id").limit(batch), "some")
+            if not some.take(1):
+                return left, True
+            all_ = cascades(sub, s, some)
+            free = all_.join(all_.where(F.col("id") == q).select("v"), "v", "left_anti")
+            best = free.groupBy("v").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "v").first()
+            if best is not None:
+                break
+            tried = cut(tried.unionByName(some), "tried")
+        keep = left.join(free.where(F.col("v") == best["v"]).select("id"), "id", "left_anti")
+        comp = components(sub.edges.join(keep.withColumnRenamed("id", "src"), "src", "left_semi").join(keep.withColumnRenamed("id", "dst"), "dst", "left_semi"))
+        mine = comp.where(F.col("id") == q).select("component_id")
+        left, step = cut(comp.join(mine, "component_id", "left_semi").select("id").unionByName(own.select(F.col("q").alias("id"))).distinct(), "left"), step + 1
+    return left, False
 
 
 def search_bruteforce(g, s, queries) -> DataFrame:
@@ -347,7 +415,7 @@ def min_core_subgraph(g: TypedGraph, d: int, **kw) -> DataFrame:
     """
     h, s = g.homogenised(), RuleSet.core(d)
     core = detect_frontier(h, s).communities
-    found = search_exact(h, s, core.select(F.col("id").alias("query_id"), F.col("id").alias("q")), **{"seconds": math.inf} | kw)
+    found = search_exact(h, s, core.select(F.col("id").alias("query_id"), F.col("id").alias("q")), **kw)
     least = found.where("status <> 'empty'").agg(F.bool_and("optimal").alias("proven"), F.min("size").alias("size"), F.min_by("members", F.struct("size", "q")).alias("members"))
     return least.select(F.when(F.col("proven"), F.col("size")).alias("size"), F.when(F.col("proven"), F.col("members")).alias("members"))
 
@@ -369,4 +437,4 @@ def has_clique(g: TypedGraph, k: int, **kw) -> DataFrame:
     s = RuleSet.of(f"b>a {k}" + (f", a>a {k - 1}" if k > 1 else ""))
     q = g.vertices.sparkSession.createDataFrame([(0, apex)], "query_id long, q long")
     yes = (F.col("status") == "found") & (F.col("size") == k + 1)
-    return search_exact(h, s, q, **{"seconds": math.inf} | kw).select(F.lit(k).alias("k"), F.when(yes | F.col("optimal"), yes).alias("has"))
+    return search_exact(h, s, q, **kw).select(F.lit(k).alias("k"), F.when(yes | F.col("optimal"), yes).alias("has"))

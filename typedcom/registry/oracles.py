@@ -138,10 +138,11 @@ def oracles() -> dict[str, str]:
     out["peel_op_counts"] = with_(graph("co2"), peel(RULES["F2b"]), "top AS (SELECT max(r) AS m FROM rounds)", f"nt AS (SELECT count(*) AS n FROM ra a JOIN rounds s ON s.id = a.src JOIN rounds d ON d.id = a.dst WHERE coalesce(d.r, {1 << 60}) < coalesce(s.r, {1 << 60}))") + "SELECT 'sync' AS method, m::BIGINT AS rounds, (SELECT sum(least(coalesce(r, m + 1), m + 1)) FROM rounds)::BIGINT AS tests, 0::BIGINT AS notices FROM top UNION ALL SELECT 'frontier', m::BIGINT, (SELECT count(*) FROM rounds) + n, n FROM top, nt"
     # searches
     for case in ("F5", "F6", "F7"):  # what is found is no larger than the smallest of all subsets
-        out[f"exact_search_{case.lower()}"] = _searched(case, "SELECT q, size FROM best")
+        out[f"exact_search_{case.lower()}"] = _searched(case, "SELECT q, size, 'found' AS status, true AS optimal FROM best")
         for m in ("greedy_search", "local_search", "indexed_search", "local_supersteps"):
-            out[f"{m}_{case.lower()}"] = out[f"exact_search_{case.lower()}"]
-    out["all_search_f6"], out["bruteforce_search_f5"] = out["exact_search_f6"], out["exact_search_f5"]
+            out[f"{m}_{case.lower()}"] = _searched(case, "SELECT q, size FROM best")
+    out["all_search_f6"], out["bruteforce_search_f5"] = out["greedy_search_f6"], out["exact_search_f5"]
+    out["greedy_large_f6"] = _searched("F6", "SELECT q, size FROM best WHERE q IN (210, 690)")
     out["local_equals_indexed"] = _searched("F6", "SELECT q, size AS size_local, size AS size_indexed, 0::INT AS other_members, 0::INT AS other_probes FROM best")
     out["candidate_prune_ablation"] = _searched("F6", "SELECT q, size AS size_pruned, size AS size_unpruned, 0::INT AS more_probes FROM best")
     out["local_empty"] = with_(graph("cof"), peel(RULES["F7"])) + "SELECT key AS q, 'empty' AS status FROM rounds WHERE r IS NOT NULL ORDER BY key, label LIMIT 5"

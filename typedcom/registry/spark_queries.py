@@ -202,7 +202,7 @@ def minimality_f5(spark, d):
 def exact_search(name: str, method: str = "exact") -> Query:
     def run(spark, d):
         g, s = case(spark, d, name)
-        return se.search_home(g, s, _members(g, s, START[name]), method).select(F.col("query_id").alias("q"), "size")
+        return se.search_home(g, s, _members(g, s, START[name]), method).select(F.col("query_id").alias("q"), "size", "status", "optimal")
 
     return run
 
@@ -226,6 +226,13 @@ def sized_search(name: str, method: str) -> Query:
     return run
 
 
+def greedy_large_f6(spark, d):
+    """Greedy search the way of communities that no task takes whole: distributed cascades down to the last vertex."""
+    g, s = case(spark, d, "F6")
+    q = _members(g, s, START["F6"]).where(F.col("query_id").isin(210, 690))
+    return se.search_greedy(g, s, q, most=0, batch=16).select(F.col("query_id").alias("q"), "size")
+
+
 def local_equals_indexed(spark, d):
     g, s = case(spark, d, "F6")
     q = _members(g, s, START["F6"])
@@ -767,5 +774,5 @@ def queries() -> dict[str, Query]:
         **{f"windowed_activity_{k}": windowed_activity_of(k) for k in ("tumbling", "sliding", "session")},
         **{f"community_report_{k}": community_report(k) for k in ("cube", "rollup", "grouping_sets")},
     }
-    plain = (rule_check_market, qualified_round1_market, is_community_checks, rule_cardinality, edge_label_rules_lineitem, detect_empty_market_f, detect_min_size, detect_after_changes, components_copurchase, home_of_vertex, round_index_violations, peel_op_counts, drag_sets_f5, minimality_f5, local_equals_indexed, probe_and_home_sizes, local_empty, candidate_prune_ablation, min_core_subgraph, clique_via_search, relevant_changes, dynamic_search_chain, stream_search_batches, detect_after_three_batches, sliding_window_edges, stream_equals_batch, late_rows, mine_rules_many, mine_rules_order, relax_rules, adjusted_rules, kcore_all_d, mindegree_search, ktruss_copurchase2, motif_triangles, motif_cliques, label_similarity_pairs, community_similarity_rule, community_similarity_mindegree, similarity_by_cardinality, similarity_by_search, sql_table_function, counter_table, size_ratio, f1_best_mapping, f1_one_to_one, f1_summary_detect, f1_summary_search, f1_mindegree, gen_rules_cardinality, pick_query, gen_changes_hash, synthetic_degree_label_hist, vectors_knn_graph, corpus_graph_degrees, union_graph_label_stats, top_communities, removed_running_total, round_lag, community_diff, membership_asof_orders)
+    plain = (rule_check_market, qualified_round1_market, is_community_checks, rule_cardinality, edge_label_rules_lineitem, detect_empty_market_f, detect_min_size, detect_after_changes, components_copurchase, home_of_vertex, round_index_violations, peel_op_counts, drag_sets_f5, minimality_f5, greedy_large_f6, local_equals_indexed, probe_and_home_sizes, local_empty, candidate_prune_ablation, min_core_subgraph, clique_via_search, relevant_changes, dynamic_search_chain, stream_search_batches, detect_after_three_batches, sliding_window_edges, stream_equals_batch, late_rows, mine_rules_many, mine_rules_order, relax_rules, adjusted_rules, kcore_all_d, mindegree_search, ktruss_copurchase2, motif_triangles, motif_cliques, label_similarity_pairs, community_similarity_rule, community_similarity_mindegree, similarity_by_cardinality, similarity_by_search, sql_table_function, counter_table, size_ratio, f1_best_mapping, f1_one_to_one, f1_summary_detect, f1_summary_search, f1_mindegree, gen_rules_cardinality, pick_query, gen_changes_hash, synthetic_degree_label_hist, vectors_knn_graph, corpus_graph_degrees, union_graph_label_stats, top_communities, removed_running_total, round_lag, community_diff, membership_asof_orders)
     return named | {f.__name__: f for f in plain}
