@@ -359,14 +359,24 @@ def exactly_similar(batches, words: int, least: float):
         yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
 
+#: Ids that are sent to all workers at most, so that texts need not be moved to meet them: 16 bytes each.
+SENT = 2_000_000
+
+
+def _ids(ids: DataFrame) -> DataFrame:
+    """A table of ids, to be sent to all workers while their number allows it; else both sides of a join are moved."""
+    return F.broadcast(ids) if ids.limit(SENT + 1).count() <= SENT else ids
+
+
 def _alike(docs: DataFrame, texts: DataFrame, asked: DataFrame, words: int, least: float, keep: int, doubt: float) -> DataFrame:
     """Those of the pairs (a, b) whose texts have at least that similarity."""
-    low = texts.select("id", "low")
+    ends = cut(asked.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "ends")
+    low = texts.select("id", "low").join(_ids(ends), "id", "left_semi")
     both = asked.join(low.select(F.col("id").alias("a"), F.col("low").alias("x")), "a").join(low.select(F.col("id").alias("b"), F.col("low").alias("y")), "b").select("a", "b", "x", "y")
     judged = cut(both.mapInArrow(task("typedcom.llm.simhash:similar", keep, least, doubt), "a long, b long, sure boolean"), "judged")
     open_ = judged.where("not sure").select("a", "b")
     ids = cut(open_.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "ids")
-    held = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(ids, "id", "left_semi")
+    held = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(_ids(ids), "id", "left_semi")
     held = cut(held, "texts")
     pairs = open_.join(held.select(F.col("id").alias("a"), F.col("text").alias("s")), "a").join(held.select(F.col("id").alias("b"), F.col("text").alias("t")), "b").select("a", "b", "s", "t")
     return cut(judged.where("sure").select("a", "b").unionByName(pairs.mapInArrow(task("typedcom.llm.simhash:exactly_similar", words, least), "a long, b long")), "links")
@@ -389,11 +399,11 @@ def similar_documents(docs: DataFrame, words: int = 5, least: float = 0.8, keep:
     texts = cut(made.groupBy("same").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.min("first").alias("first"), F.min("low").alias("low")).where("id is not null"), "texts")
     index = texts.select("id", "n", F.posexplode("first").alias("at", "token")).select("token", "id", "n", "at").repartition("token").sortWithinPartitions("token", "id")
     met = cut(index.mapInArrow(task("typedcom.llm.simhash:meeting", least, most), "token long, a long, b long, n int, at int"), "met")
-    links = _alike(docs, texts, met.where("b is not null").select("a", "b").distinct(), words, least, keep, doubt)
+    links = _alike(docs, texts, cut(met.where("b is not null").select("a", "b").distinct(), "asked"), words, least, keep, doubt)
     joined = components(links, "a", "b")
     crowded = met.where("b is null").select("token", "a", "n", "at")
     if crowded.take(1):  # links inside a component change nothing; all that may join two are tried
-        links = links.unionByName(_alike(docs, texts, crossing(crowded, joined, least), words, least, keep, doubt))
+        links = links.unionByName(_alike(docs, texts, cut(crossing(crowded, joined, least), "asked"), words, least, keep, doubt))
         joined = components(links, "a", "b")
     least_id = texts.join(joined, "id", "left").select("same", F.coalesce("component_id", "id").alias("component_id"))
     return made.join(least_id, "same", "left").select("doc_id", "component_id")
@@ -409,11 +419,11 @@ def representatives(docs: DataFrame) -> DataFrame:
     first = cut(group.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows")), "first")
     known, own = docs.where(F.col("doc_id").isNotNull()), docs["doc_id"].cast("long")
     several = first.where("rows > 1").select("doc_id")
-    out = known.join(first, own == first["doc_id"], "left_semi")
+    out = known.join(_ids(first.select("doc_id")), own == first["doc_id"], "left_semi")
     if several.take(1):
-        again = known.join(several, own == several["doc_id"], "left_semi").dropDuplicates(["doc_id", "text"])
+        again = known.join(_ids(several), own == several["doc_id"], "left_semi").dropDuplicates(["doc_id", "text"])
         single = first.where("rows = 1").select("doc_id")
-        out = known.join(single, own == single["doc_id"], "left_semi").unionByName(again)
+        out = known.join(_ids(single), own == single["doc_id"], "left_semi").unionByName(again)
     return out.unionByName(docs.where(F.col("doc_id").isNull()))
 
 
