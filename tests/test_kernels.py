@@ -140,7 +140,8 @@ def test_search_survives_changes():
                     g.adj[a].append(b)
                     g.adj[b].append(a)
                 now = (now - set(dels)) | set(adds)
-                status = s.change(adds, dels)
+                s.change(adds, dels)
+                status = s.run()
                 fresh = K.Graph.of(label, now, rules)
                 assert K.peel(fresh, set(s.rounds)) == s.rounds
                 assert (status == "found") == bool(K.home(fresh, q))
@@ -163,3 +164,40 @@ def test_arrays_peel_and_join_like_sets():
         if inner:
             ids, low = K.join_arrays(*(np.array(x) for x in zip(*inner)))
             assert dict(zip(ids.tolist(), low.tolist())) == K.component_ids(g, left)
+
+
+def test_first_fit_leaves_a_minimal_community():
+    r = random.Random(2)
+    for _ in range(150):
+        g = K.Graph.of(*drawn(r))
+        for q in sorted(g.label)[:4]:
+            home = K.home(g, q)
+            if home:
+                m = K.first_fit(g, home, q, 0)
+                assert q in m and m <= home and all(g.qualified(v, m) for v in m) and K.reach(g, m, q) == m and K.minimal(g, m, q)
+                assert K.first_fit(g, home, q, len(home)) == home
+
+
+def test_a_kept_search_follows_changes():
+    """Random changes: rounds inside the probed set are those of a fresh peel, the status is right."""
+    r = random.Random(12)
+    for indexed in (True, False):
+        for _ in range(60):
+            label, edges, rules = drawn(r)
+            edges = {tuple(sorted(e)) for e in edges}
+            pairs = [(a, b) for b in label for a in label if a < b]
+            g = K.Graph.of(label, edges, rules, "abc")
+            q = r.choice(sorted(g.label)) if g.label else None
+            if q is None:
+                continue
+            se = K.Search(g, q, indexed, mode=r.choice(["literal", "jump"]))
+            se.run()
+            for _ in range(3):
+                dels = set(r.sample(sorted(edges), min(2, len(edges))))
+                adds = {e for e in r.sample(pairs, min(3, len(pairs))) if e not in edges}
+                edges = (edges | adds) - dels
+                new = K.Graph.of(label, edges, rules, "abc")
+                se.g.adj = new.adj
+                se.change(sorted(adds), sorted(dels))
+                se.run()
+                assert se.rounds == K.peel(new, set(se.rounds)) and (se.status == "found") == (q in K.survivors(new, new.label))

@@ -184,6 +184,39 @@ def greedy(g: Graph, r: set, q) -> set:
     return r
 
 
+def first_fit(g: Graph, r: set, q, until: int) -> set:
+    """Drops the cascade of the first vertex that can go, of largest id, until at most `until` are left or none can go.
+
+    Counters are kept, so a vertex that can't go costs its cascade only; once refused, it is refused for good,
+    as what is left only shrinks.
+    """
+    r = set(r)
+    slack = {v: {d: n - k for d, k in g.need[g.label[v]] for n in (g.counts(v, r)[d],)} for v in r}
+    for v in sorted(r, reverse=True):
+        if len(r) <= until:
+            break
+        if v == q or v not in r:
+            continue
+        fell, todo, less = {v}, [v], defaultdict(int)
+        while todo and q not in fell:
+            x = todo.pop()
+            for u in g.adj[x]:
+                if u in r and u not in fell and g.label[x] in slack[u]:
+                    less[u, g.label[x]] += 1
+                    if slack[u][g.label[x]] < less[u, g.label[x]]:
+                        fell.add(u)
+                        todo.append(u)
+        if q in fell:
+            continue
+        left = reach(g, r - fell, q)
+        for x in r - left:
+            for u in g.adj[x]:
+                if u in left and g.label[x] in slack[u]:
+                    slack[u][g.label[x]] -= 1
+        r = left
+    return r
+
+
 def exact(g: Graph, r: set, q, nodes: int = 200_000, seconds: float = 60.0) -> tuple[set, bool]:
     """A smallest community of q inside r, and whether that is proven.
 
@@ -326,6 +359,8 @@ class Search:
     may raise where they are not known yet: the search is then where it was before that step.
     """
 
+    #: Vertices of an answer among whose cascades the largest is looked for.
+    SHRUNK = 200
     KEPT = ("rounds", "order", "dead", "slack", "links", "dist", "pending", "status")
 
     def __init__(self, g: Graph, q, indexed: bool = True, prune: bool = True, mode: str = "literal", fetch=None, full=None, kept: dict | None = None):
@@ -434,6 +469,9 @@ class Search:
         if self.status != "found":
             return set()
         r = reach(self.g, {v for v, x in self.rounds.items() if x == INF}, self.q)
+        r = first_fit(self.g, r, self.q, self.SHRUNK)  # larger ones: the best of all cascades costs their square
+        if len(r) > self.SHRUNK:
+            return r  # none can go any more
         return exact(self.g, r, self.q)[0] if shrink == "exact" else greedy(self.g, r, self.q)
 
     def change(self, adds, dels) -> None:
