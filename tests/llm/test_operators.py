@@ -259,7 +259,7 @@ def test_similar_documents_large_group(spark):
 
     rows = [(0, edited(3))] + [(i, edited(r.choice([1, 1, 2, 2, 3]))) for i in range(1, 1200)]
     got = {g["doc_id"]: g["component_id"] for g in simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    sets = [simhash.shingles(t.encode(), 5) for _, t in rows]
+    sets = [{" ".join(w[i : i + 5]) for i in range(len(w) - 4)} for w in (t.split() for _, t in rows)]
     names: dict = {}
     m = np.zeros((len(rows), 1 + sum(map(len, sets))), np.float32)
     for i, s in enumerate(sets):

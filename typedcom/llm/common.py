@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -27,8 +28,20 @@ def ascii_lower(raw: bytes) -> bytes:
     return raw.lower()  # bytes.lower() changes A-Z only
 
 
+def _trim() -> None:
+    """Gives freed memory back to the system, where the C library can."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass
+
+
 def small(batches, rows: int = 512):
     """Worker: the batches in slices of at most `rows` rows, so that what Python holds of them stays small."""
     for b in batches:
         for at in range(0, b.num_rows, rows):
             yield b.slice(at, rows)
+        _trim()

@@ -198,20 +198,27 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, seed: int = SEED, parts
     return made.join(least, "fp", "left").select("doc_id", "fp", "component_id")
 
 
-def tokens(raw: bytes, words: int, seed: int) -> np.ndarray:
-    """The different word shingles of one text, as sorted 64-bit hashes."""
+def tokens(w: list[bytes], words: int, seed: int) -> np.ndarray:
+    """The different shingles of a list of words, as sorted 64-bit hashes."""
     from xxhash import xxh64_intdigest
 
-    w = raw.lower().split()
     if len(w) <= words:
         return np.array([xxh64_intdigest(b" ".join(w), seed)], np.uint64)
-    return np.unique(np.array([xxh64_intdigest(b" ".join(x), seed) for x in zip(*(w[k:] for k in range(words)), strict=False)], np.uint64))
+    n, parts = len(w) - words + 1, []
+    for at in range(0, n, 65536):
+        part = w[at : at + 65536 + words - 1]
+        parts.append(np.fromiter((xxh64_intdigest(b" ".join(x), seed) for x in zip(*(part[k:] for k in range(words)), strict=False)), np.uint64, min(65536, n - at)))
+    return np.unique(np.concatenate(parts))
+
+
+def words_of(raw: bytes | None) -> list[bytes]:
+    return (raw or b"").lower().split()
 
 
 def tokens_of(batches, words: int, seed: int):
     """Worker: one row per different shingle of each row."""
     for b in small(batches, 64):
-        found = [tokens(x or b"", words, seed) for x in b.column(0).cast(pa.binary()).to_pylist()]
+        found = [tokens(words_of(x), words, seed) for x in b.column(0).cast(pa.binary()).to_pylist()]
         if found:
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64))], ["token"])
 
@@ -246,11 +253,12 @@ def sketches_of(batches, words: int, least: float, keep: int, seed: int, common:
     from xxhash import xxh3_128_hexdigest
 
     common, count = np.frombuffer(common, np.uint64), np.frombuffer(count, np.int64)
-    for b in small(batches):
+    for b in small(batches, 128):
         same, n, first, low = [], [], [], []
-        for raw in b.column(1).cast(pa.binary()).to_pylist():
-            t = tokens(raw or b"", words, seed)
-            same.append(xxh3_128_hexdigest(b" ".join((raw or b"").lower().split())))
+        for raw in b.column(1).cast(pa.binary()):
+            w = words_of(raw.as_py())
+            t = tokens(w, words, seed)
+            same.append(xxh3_128_hexdigest(b" ".join(w)))
             n.append(len(t))
             first.append(prefix(t, least, common, count).view(np.int64))
             low.append(np.unique((t >> np.uint64(32)).astype("<u4"))[:keep].tobytes())
@@ -291,7 +299,7 @@ def _met(rows: list[np.ndarray], least: float, most: int):
     for k in np.unique(size[size > 1]):
         x, y = np.triu_indices(k, 1) if k <= most else (np.zeros(k - 1, np.int64), np.arange(1, k))
         own = start[size == k]
-        step = max(1, 500_000 // len(x))
+        step = max(1, 200_000 // len(x))
         for i in range(0, len(own), step):
             a, b = ((own[i : i + step, None] + z[None, :]).ravel() for z in (x, y))
             ok = possible(n[a], at[a], n[b], at[b], least)
@@ -326,7 +334,7 @@ def crossing(crowded: DataFrame, joined: DataFrame, least: float, block: int = 2
 
 def similar(batches, keep: int, least: float, doubt: float):
     """Worker: the pairs (a, b) whose Jaccard similarity, as their least hashes tell, may be at least `least`, and whether that is sure."""
-    for b in batches:
+    for b in small(batches, 2048):
         p, q = (b.column(i).to_pylist() for i in (2, 3))
         ok, sure = [], []
         for x, y in zip(p, q, strict=True):
@@ -343,19 +351,15 @@ def similar(batches, keep: int, least: float, doubt: float):
         yield pa.RecordBatch.from_arrays([b.column(0).filter(ok), b.column(1).filter(ok), pa.array(sure, pa.bool_()).filter(ok)], ["a", "b", "sure"])
 
 
-def shingles(raw: bytes, words: int) -> set[bytes]:
-    w = raw.lower().split()
-    return {b" ".join(x) for x in zip(*(w[k:] for k in range(words)), strict=False)} if len(w) > words else {b" ".join(w)}
-
-
 def exactly_similar(batches, words: int, least: float):
-    """Worker: the pairs (a, b) whose texts have at least that Jaccard similarity."""
+    """Worker: the pairs (a, b) whose texts have at least that Jaccard similarity, over 64-bit hashes of all their shingles."""
     for b in small(batches, 64):
-        p, q = (b.column(i).cast(pa.binary()).to_pylist() for i in (2, 3))
+        p, q = (b.column(i).cast(pa.binary()) for i in (2, 3))
         ok = []
         for x, y in zip(p, q, strict=True):
-            s, t = shingles(x or b"", words), shingles(y or b"", words)
-            ok.append(len(s & t) >= least * len(s | t))
+            s, t = (tokens(words_of(z.as_py()), words, SEED) for z in (x, y))
+            both = len(np.intersect1d(s, t, True))
+            ok.append(both >= least * (len(s) + len(t) - both))
         yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
 
