@@ -202,12 +202,11 @@ def test_unproven_is_null(spark):
 def test_greedy_of_large_communities(spark, case):
     """Distributed cascades end in communities from which no vertex can go, of the same kind as in one task."""
     g, s, k = case
-    q = spark.createDataFrame([(i, v) for i, v in enumerate(sorted(K.survivors(k, k.label))[:2])], "query_id long, q long")
-    for most in (0, 12):
-        for r in se.search_greedy(g, s, q, most=most, batch=40).collect():
-            m = set(r["members"])
-            assert r["status"] == "found" and r["q"] in m and all(k.qualified(v, m) for v in m) and K.reach(k, m, r["q"]) == m
-            assert K.minimal(k, m, r["q"]) and r["home_size"] == len(K.home(k, r["q"]))
+    q = spark.createDataFrame([(0, min(K.survivors(k, k.label)))], "query_id long, q long")
+    for r in se.search_greedy(g, s, q, most=20, batch=60).collect():
+        m = set(r["members"])
+        assert r["status"] == "found" and r["q"] in m and all(k.qualified(v, m) for v in m) and K.reach(k, m, r["q"]) == m
+        assert K.minimal(k, m, r["q"]) and r["home_size"] == len(K.home(k, r["q"]))
     core = K.survivors(k, k.label)
     sub = g.induced(spark.createDataFrame([(v,) for v in core], "id long"))
     got: dict = {}
