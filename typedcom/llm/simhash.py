@@ -323,7 +323,7 @@ def across(pdf, least: float):
     return pd.DataFrame(np.concatenate(out), columns=["a", "b"])
 
 
-def crossing(crowded: DataFrame, joined: DataFrame, least: float, block: int = 2048) -> DataFrame:
+def crossing(crowded: DataFrame, joined: DataFrame, least: float, block: int = 512) -> DataFrame:
     """Pairs (a, b) of texts that share a crowded shingle and are not in one component; `block` texts at most meet as many in a task."""
     own = cut(crowded.join(joined.withColumnRenamed("id", "a"), "a", "left").select("token", "a", "n", "at", F.coalesce("component_id", "a").alias("comp")), "crowded")
     open_ = own.groupBy("token").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"), F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select("token", "blocks")
