@@ -169,17 +169,17 @@ def synthetic_sweep(spark: SparkSession, tell) -> None:
     from typedcom.operators import search as se
     from typedcom.sources.builders import synthetic
 
-    for what, values in (("vertices", ((100_000, 20, 20), (200_000, 20, 20), (500_000, 20, 20))), ("degree", ((200_000, 10, 20), (200_000, 30, 20), (200_000, 40, 20))), ("labels", ((200_000, 20, 10), (200_000, 20, 30), (200_000, 20, 40)))):
+    for what, values in (("vertices", ((50_000, 20, 20), (100_000, 20, 20), (200_000, 20, 20))), ("degree", ((50_000, 10, 20), (50_000, 40, 20))), ("labels", ((50_000, 20, 10), (50_000, 20, 40)))):
         for n, degree, labels in values:
             g = synthetic(spark, n, degree, labels).saved()
-            s = wl.gen_rules([f"L{i}" for i in range(labels)], 3, 3, equal=True)
+            s = wl.gen_rules([f"L{i}" for i in range(4)], 3, 3, equal=True)
             row = {"sweep": f"synthetic by {what}", "vertices": n, "degree": degree, "labels": labels, "edges": g.edges.count()}
             row["counters_s"], d = _timed(lambda: (d := dt.detect_frontier(g, s), d.communities.count())[0])
             row["supersteps_s"], _ = _timed(lambda: dt.detect_frontier(g, s, finish_below=0).rounds.count())
             row["members"] = d.communities.count()
             q = wl.pick_query(d.communities.select("id", F.col("id").alias("key")), 5, 10).cache()
             for method, f in (("local", se.search_local), ("indexed", se.search_local_indexed)):
-                took, found = _timed(lambda f=f: (x := f(g, s, q, max_probe=3000).cache(), x.count())[0])
+                took, found = _timed(lambda f=f: (x := f(g, s, q, max_probe=300).cache(), x.count())[0])
                 a = found.agg(F.avg("probe_size").alias("probe"), F.sum((F.col("status") == "limit").cast("int")).alias("limit")).first()
                 row |= {f"{method}_mean_s": round(took / max(1, q.count()), 3), f"{method}_probe": a["probe"], f"{method}_beyond_limit": a["limit"]}
             tell(row)
