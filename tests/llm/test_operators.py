@@ -571,6 +571,28 @@ def test_language_model_rounds_average_by_tokens(spark):
     assert lm.round_of(net, words_, docs.select("text").limit(0)) is net
 
 
+def test_language_model_trains_on_every_text(spark, monkeypatch):
+    rows = [(i, f"text{i} {words(20, 7000 + i)}") for i in range(300)] + [(None, "text without an id")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    learn = Counter(t for i, t in rows if i is None or zlib.crc32(str(i).encode()) % 7 != 2)
+    for least, times in ((1, 1), (lm.LEAST_TOKENS, lm.ROUNDS)):  # a large corpus: each text in one round; a small one: all in each
+        rounds = []
+        monkeypatch.setattr(lm, "LEAST_TOKENS", least)
+        monkeypatch.setattr(lm, "round_of", lambda net, w, texts, seen=rounds: seen.append([r["text"] for r in texts.collect()]) or net)
+        lm.fit(docs)
+        assert len(rounds) == lm.ROUNDS and all(rounds)
+        assert Counter(t for r in rounds for t in r) == Counter({t: times * n for t, n in learn.items()})
+
+
+def test_language_model_trains_to_the_last_token(monkeypatch):
+    """Targets of a call are all tokens of all texts, whatever the streams leave over."""
+    seen, gradient = [], lm.window_gradient
+    monkeypatch.setattr(lm, "window_gradient", lambda net, xs, ys, h: seen.append(ys[ys < len(net.emb) - 1]) or gradient(net, xs, ys, h))
+    texts = [np.array([*np.random.default_rng(i).integers(0, 12, 37 + i % 11), lm.END]) for i in range(100)]
+    lm.Trainer(lm.Gru(10, np.ones(10), 1, 1)).on(texts)
+    assert sorted(np.concatenate(seen)) == sorted(np.concatenate(texts))
+
+
 def test_language_model_learns():
     r = random.Random(0)
     texts = [np.array([2 + (k + i) % 10 for k in range(r.randint(5, 30))] + [1]) for i in range(300)]

@@ -8,11 +8,11 @@ Model: a token's probability is that of its class times that of the word in its
 outside the shortlist are one class, inside which a word has its add-one share of the counts.  The
 shortlist grows with the root of the corpus.
 
-Training is truncated back-propagation through time, in numpy, by all workers: in each of ROUNDS
-rounds every part of the corpus trains the present network on whole texts of its own, chosen by a
-hash of their id, and the networks are averaged by tokens, in groups of FAN until one is left.  Over
-all rounds TRAIN_SHARE of the training texts is used, whatever their number, and of a small corpus so
-many that a round has LEAST_TOKENS tokens if there are as many.
+Training is truncated back-propagation through time, in numpy, by all workers: in each round every
+part of the corpus trains the present network on whole texts of its own, and the networks are
+averaged by tokens, in groups of FAN until one is left.  Every training text trains the network, to
+its end: a hash of the ids deals the texts to ROUNDS equal rounds.  In a small corpus a round takes
+texts of the next ones too, until it has some LEAST_TOKENS tokens or all.
 
 Scoring: a worker advances many documents together, window by window, and carries each document's
 state from window to window to its end, so scores are of complete documents.  The HEAD commonest
@@ -28,21 +28,23 @@ from __future__ import annotations
 
 import copy
 from collections import Counter
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.durable import cut, drop
+from ..plans.durable import cut
 from ..plans.remote import task
 from .common import small
 
 HEAD, SHORTLIST = 100_000, 1500
 EMBED, HIDDEN, WINDOW, TOGETHER = 24, 32, 64, 1024
-#: Share of the training texts that train the network, tokens of a round at least, tokens a worker holds at a time.
-TRAIN_SHARE, LEAST_TOKENS, AT_ONCE, ROUNDS, FAN = 1 / 16, 240_000, 200_000, 3, 64
-STREAMS, BPTT, RATE, SEED = 64, 32, 0.02, 5
+#: Tokens of a round at least, tokens a worker holds at a time; values of the hash that deals texts to rounds.
+LEAST_TOKENS, AT_ONCE, ROUNDS, FAN, SPOTS = 240_000, 200_000, 3, 64, 1 << 30
+#: Parallel streams, and how many of them if there are texts enough for 32 windows.
+STREAMS, WIDEST, BPTT, RATE, SEED = 64, 256, 32, 0.02, 5
 #: Counts held by a worker before it passes them on.
 FLUSH = 400_000
 RARE, END, FIRST = 0, 1, 2  # symbols: every word outside the shortlist, the end, then the shortlist; classes begin alike
@@ -109,48 +111,79 @@ class Gru:
 
     def step(self, gx: np.ndarray, h: np.ndarray):
         u = h @ self.uh
-        zr = 1 / (1 + np.exp(-(gx[:, : 2 * HIDDEN] + u[:, : 2 * HIDDEN])))
+        zr = gx[:, : 2 * HIDDEN] + u[:, : 2 * HIDDEN]  # the logistic function by tanh, in place
+        zr *= 0.5
+        np.tanh(zr, out=zr)
+        zr *= 0.5
+        zr += 0.5
         z, r, un = zr[:, :HIDDEN], zr[:, HIDDEN:], u[:, 2 * HIDDEN :]
-        new = np.tanh(gx[:, 2 * HIDDEN :] + r * un)
+        new = r * un
+        new += gx[:, 2 * HIDDEN :]
+        np.tanh(new, out=new)
         return new + z * (h - new), (z, r, un, new)
 
+    def class_of(self, y: np.ndarray) -> np.ndarray:
+        return np.where(y < FIRST, y, FIRST + (y - FIRST) // self.in_class)
+
     def log_probs(self, h: np.ndarray, y: np.ndarray) -> np.ndarray:
         """Natural log probability of symbol y after state h, for rows of both."""
-        c = np.where(y < FIRST, y, FIRST + (y - FIRST) // self.in_class)
-        a = h @ self.wc + self.bc
-        m = a.max(axis=1)
-        out = a[np.arange(len(y)), c] - m - np.log(np.exp(a - m[:, None]).sum(axis=1))
+        c = self.class_of(y)
         order = np.argsort(c, kind="stable")
-        edges = np.searchsorted(c[order], np.arange(FIRST, self.classes + 1))
+        h, c, at = h[order], c[order], (y[order] - FIRST) % self.in_class
+        found = np.empty(len(y), h.dtype)
+        for lo in range(0, len(y), 8192):
+            own = slice(lo, lo + 8192)
+            found[own] = log_share(scores(self.wc, self.bc, h[own]), c[own])
+        edges = np.searchsorted(c, np.arange(FIRST, self.classes + 1))
         for k, (lo, hi) in enumerate(zip(edges[:-1], edges[1:], strict=True), FIRST):
             if hi > lo:
-                own = order[lo:hi]
-                s = h[own] @ self.wi[k] + self.bi[k]
-                m = s.max(axis=1)
-                out[own] += s[np.arange(hi - lo), (y[own] - FIRST) % self.in_class] - m - np.log(np.exp(s - m[:, None]).sum(axis=1))
+                found[lo:hi] += log_share(scores(self.wi[k], self.bi[k], h[lo:hi]), at[lo:hi])
+        out = np.empty_like(found)
+        out[order] = found
         return out
 
     def output_gradient(self, h: np.ndarray, y: np.ndarray, grads: list[np.ndarray]) -> tuple[float, np.ndarray]:
         """Loss of the rows, and its gradient by h; adds to the gradients of the output weights."""
         _, _, _, _, gwc, gbc, gwi, gbi = grads
-        c = np.where(y < FIRST, y, FIRST + (y - FIRST) // self.in_class)
-        n = len(y)
-        soft = lambda s: (e := np.exp(s - s.max(axis=1, keepdims=True))) / e.sum(axis=1, keepdims=True)
-        p = soft(h @ self.wc + self.bc)
-        loss = -np.log(p[np.arange(n), c] + 1e-20).sum()
-        p[np.arange(n), c] -= 1
-        gwc += h.T @ p
-        gbc += p.sum(axis=0)
-        gh = p @ self.wc.T
-        for k in np.unique(c[c >= FIRST]):
-            own = np.flatnonzero(c == k)
-            q, at = soft(h[own] @ self.wi[k] + self.bi[k]), (y[own] - FIRST) % self.in_class
-            loss -= np.log(q[np.arange(len(own)), at] + 1e-20).sum()
-            q[np.arange(len(own)), at] -= 1
-            gwi[k] += h[own].T @ q
-            gbi[k] += q.sum(axis=0)
-            gh[own] += q @ self.wi[k].T
-        return float(loss), gh
+        c = self.class_of(y)
+        order = np.argsort(c, kind="stable")
+        h, c, at = h[order], c[order], (y[order] - FIRST) % self.in_class
+
+        def through(w, b, x, target, gw, gb):
+            p = scores(w, b, x)
+            np.exp(p, out=p)
+            p /= p.sum(axis=0)
+            rows = np.arange(len(target))
+            loss = -np.log(p[target, rows] + 1e-20).sum()
+            p[target, rows] -= 1
+            gw += (p @ x).T
+            gb += p.sum(axis=1)
+            return float(loss), p.T @ w.T
+
+        loss, gh = through(self.wc, self.bc, h, c, gwc, gbc)
+        edges = np.searchsorted(c, np.arange(FIRST, self.classes + 1))
+        for k, (lo, hi) in enumerate(zip(edges[:-1], edges[1:], strict=True), FIRST):
+            if hi > lo:
+                more, g = through(self.wi[k], self.bi[k], h[lo:hi], at[lo:hi], gwi[k], gbi[k])
+                loss += more
+                gh[lo:hi] += g
+        out = np.empty_like(gh)
+        out[order] = gh
+        return loss, out
+
+
+def scores(w: np.ndarray, b: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """What a softmax takes, a column for each row of h, less its maximum; sums and maxima over columns of rows are fast."""
+    s = w.T @ h.T
+    s += b[:, None]
+    s -= s.max(axis=0)
+    return s
+
+
+def log_share(s: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """Natural log of the share of a target in the softmax of each column."""
+    own = s[target, np.arange(len(target))]
+    return own - np.log(np.exp(s, out=s).sum(axis=0))
 
 
 def window_gradient(net: Gru, xs: np.ndarray, ys: np.ndarray, h: np.ndarray):
@@ -159,35 +192,41 @@ def window_gradient(net: Gru, xs: np.ndarray, ys: np.ndarray, h: np.ndarray):
     A stream's state is reset where a text starts; what came before the window is taken as given.
     """
     start = len(net.emb) - 1
-    gx, kept, hs = net.gates()[xs], [], []
-    for k in range(xs.shape[1]):
-        fresh = (xs[:, k] == start)[:, None]
-        before = np.where(fresh, 0, h).astype(h.dtype)
-        h, parts = net.step(gx[:, k], before)
-        kept.append((before, fresh, parts))
+    xs, ys = np.ascontiguousarray(xs.T), np.ascontiguousarray(ys.T)  # time first
+    gx, fresh, kept, hs = net.gates()[xs], xs == start, [], []
+    for k in range(len(xs)):
+        if fresh[k].any():
+            h = np.where(fresh[k][:, None], 0, h).astype(h.dtype)
+        before = h
+        h, parts = net.step(gx[k], before)
+        kept.append((before, *parts))
         hs.append(h)
+    hs = np.stack(hs)
     grads = [np.zeros_like(p) for p in net.learned()]
-    hs = np.stack(hs, axis=1)
     real = ys != start  # a text's end is not followed by a target
     loss, g_out = net.output_gradient(hs[real], ys[real], grads)
     gh_all = np.zeros_like(hs)
     gh_all[real] = g_out
-    carry = np.zeros_like(h)
-    g_gates = np.zeros_like(gx)
-    for k in range(xs.shape[1] - 1, -1, -1):
-        before, fresh, (z, rr, un, new) = kept[k]
-        gh = gh_all[:, k] + carry
-        gnew = gh * (1 - z) * (1 - new * new)
-        gz = gh * (before - new) * z * (1 - z)
-        gr = gnew * un * rr * (1 - rr)
-        g_gates[:, k] = np.concatenate([gz, gr, gnew], axis=1)
-        gu = np.concatenate([gz, gr, gnew * rr], axis=1)
+    back = np.ascontiguousarray(net.uh.T)
+    carry, g_gates = np.zeros_like(h), np.empty_like(gx)
+    for k in range(len(xs) - 1, -1, -1):
+        before, z, r, un, new = kept[k]
+        gh, own = gh_all[k] + carry, g_gates[k]
+        left = 1 - z
+        gnew = gh * left * (1 - new * new)
+        own[:, :HIDDEN], own[:, HIDDEN : 2 * HIDDEN], own[:, 2 * HIDDEN :] = gh * (before - new) * z * left, gnew * un * r * (1 - r), gnew
+        gu = own.copy()
+        gu[:, 2 * HIDDEN :] *= r
         grads[2] += before.T @ gu
-        carry = np.where(fresh, 0, gh * z + gu @ net.uh.T)
+        carry = gh * z + gu @ back
+        if fresh[k].any():
+            carry[fresh[k]] = 0
     flat_g, flat_x = g_gates.reshape(-1, 3 * HIDDEN), xs.reshape(-1)
     grads[1] += net.emb[flat_x].T @ flat_g
     grads[3] += flat_g.sum(axis=0)
-    np.add.at(grads[0], flat_x, flat_g @ net.wx.T)
+    order = np.argsort(flat_x, kind="stable")
+    symbols, first = np.unique(flat_x[order], return_index=True)
+    grads[0][symbols] += np.add.reduceat((flat_g @ net.wx.T)[order], first, axis=0)
     return loss, grads, int(real.sum()), h
 
 
@@ -202,8 +241,9 @@ class Trainer:
         """Truncated back-propagation: parallel streams of whole texts, the state carried from window to window."""
         start = len(self.net.emb) - 1
         flat = np.concatenate([np.concatenate([[start], texts[i]]) for i in self.random.permutation(len(texts))])
-        streams = max(1, min(STREAMS, len(flat) // 4))
-        long = (len(flat) - 1) // streams
+        streams = max(1, min(max(STREAMS, min(WIDEST, len(flat) // (32 * BPTT))), len(flat) // 4))
+        long = -(-(len(flat) - 1) // streams)
+        flat = np.concatenate([flat, np.full(streams * long + 1 - len(flat), start)])  # starts are no targets
         x, y = flat[: streams * long].reshape(streams, long), flat[1 : streams * long + 1].reshape(streams, long)
         h = np.zeros((streams, HIDDEN), np.float32)
         for at in range(0, long, BPTT):
@@ -241,7 +281,8 @@ def trained_on(batches, sent):
     trainer, held, n, total = Trainer(net, SEED + part % 1000), [], 0, 0
     for b in small(batches):
         for raw in b.column(0).cast(pa.binary()).to_pylist():
-            y = np.array([*(index.get(w, RARE) for w in (raw or b"").lower().split()), END], np.int64)
+            w = (raw or b"").lower().split()
+            y = np.array([*map(index.get, w, repeat(RARE)), END], np.int64)
             held.append(y)
             n += len(y)
             if n >= AT_ONCE:
@@ -287,13 +328,12 @@ def log_likelihoods(net: Gru, texts: list[np.ndarray]) -> np.ndarray:
     for at in range(0, len(order), TOGETHER):
         own = order[at : at + TOGETHER]
         size = np.array([len(texts[i]) for i in own])
+        flat, first = np.concatenate([texts[i] for i in own]), np.cumsum(size) - size
         h, last = np.zeros((len(own), HIDDEN), np.float32), np.full(len(own), start)
         for t in range(0, size[0], WINDOW):
             live = int((size > t).sum())  # the longest come first
-            y = np.zeros((live, min(WINDOW, size[0] - t)), np.int64)
-            for k in range(live):
-                part = texts[own[k]][t : t + WINDOW]
-                y[k, : len(part)] = part
+            place = first[:live, None] + t + np.arange(min(WINDOW, size[0] - t))
+            y = flat[np.minimum(place, len(flat) - 1)]  # what follows a text's end is not read below
             x = np.column_stack([last[:live], y[:, :-1]])
             h, last = h[:live], y[:, -1]
             states = np.empty((y.shape[1], live, HIDDEN), np.float32)
@@ -333,7 +373,7 @@ def parts_of(batches, model):
             texts, cols = [], [[] for _ in range(9)]
             for raw in raws[at : at + 2 * TOGETHER]:
                 w = (raw or b"").lower().split()
-                i = np.array([index.get(x, -1) for x in w], np.int64)
+                i = np.fromiter(map(index.get, w, repeat(-1)), np.int64, len(w))
                 texts.append(np.append(np.where((i >= 0) & (i < short), i + FIRST, RARE), END))
                 outside = i >= short
                 rest = [w[k].decode("utf-8", "replace") for k in np.flatnonzero(i < 0)]
@@ -367,15 +407,13 @@ def fit(docs: DataFrame):
     rare_n, rare_v = int(total["n"] - n[:short].sum()), int(total["v"] - short)
     net = Gru(short, n.astype(float), rare_n, ends)
     if ends:
-        least = min(1.0, LEAST_TOKENS / (total["n"] + ends))
-        each = max(least, TRAIN_SHARE / ROUNDS)
-        spot = F.pmod(F.xxhash64("doc_id", F.lit(SEED)), F.lit(1 << 30)) / float(1 << 30)
-        some = cut(learn.withColumn("spot", spot).where(F.col("spot") < min(1.0, ROUNDS * each)).select("spot", "text"), "train")
-        for k in range(ROUNDS):  # shares next to each other, from the start again where they pass the whole
-            low, high = (k * each) % 1.0, (k * each) % 1.0 + each
-            own = some.where(((F.col("spot") >= low) & (F.col("spot") < high)) | (F.col("spot") < high - 1.0))
+        least = -(-LEAST_TOKENS * SPOTS // (total["n"] + ends))
+        spot = F.pmod(F.xxhash64("doc_id", F.lit(SEED)), F.lit(SPOTS))
+        for k in range(ROUNDS):  # rounds follow each other, from the start again where one passes the whole
+            low = k * SPOTS // ROUNDS
+            high = max((k + 1) * SPOTS // ROUNDS, low + min(least, SPOTS))
+            own = learn.where(((spot >= low) & (spot < high)) | (spot < high - SPOTS))
             net = round_of(net, words[:short], own.select("text"))
-        drop(some)
     return counts, words, n, net, {"n": int(total["n"]) + ends, "v": int(total["v"]) + (ends > 0), "rare_n": rare_n, "rare_v": rare_v, "ends": ends}
 
 
