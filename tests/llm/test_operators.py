@@ -212,6 +212,27 @@ def test_similar_documents(spark):
     assert {got[i] for i in range(6)} == {0} and all(got[10 + i] == 10 + i for i in range(10)) and got[31] == 30
 
 
+def test_similar_documents_are_proposed_by_fingerprints(spark, monkeypatch):
+    """All texts have fingerprints, near ones are tried first, and no pair in a component of theirs again; both kinds are checked."""
+    base, rows = words(300, 9).split(), []
+    for i in range(6):
+        w = list(base)
+        w[150 + 7 * i] = "changed"
+        rows.append((i, " ".join(w)))
+    rows += [(10 + i, words(300, 500 + i)) for i in range(5)] + [(20, " ".join(base[:250])), (30, None), (31, ""), (None, "no id")]
+    rows += [(40, "x " * 600), (41, "x " * 500 + words(90, 8))]  # one fingerprint, as nearly all shingles are one; as sets not alike
+    given, asked, near_pairs, alike = [], [], simhash.near_pairs, simhash._alike
+    monkeypatch.setattr(simhash, "near_pairs", lambda fps, *a, **kw: given.append({r["fp"] % 2**64 for r in fps.collect()}) or near_pairs(fps, *a, **kw))
+    monkeypatch.setattr(simhash, "_alike", lambda docs, texts, pairs, *a: asked.append({(r["a"], r["b"]) for r in pairs.collect()}) or alike(docs, texts, pairs, *a))
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r["doc_id"] is not None}
+    own = {i: simhash.fingerprint((t or "").encode(), 5) for i, t in rows if i is not None}
+    assert given == [set(own.values())]
+    assert asked[0] and all((own[a] ^ own[b]).bit_count() <= simhash.RADIUS for a, b in asked[0]) and (40, 41) in asked[0]
+    linked = {i for p in asked[0] for i in p} & set(range(6))
+    assert not any(a in linked and b in linked for a, b in set().union(*asked[1:]))
+    assert got == {i: 0 if i < 6 or i == 20 else 30 if i == 31 else i for i in own}
+
+
 def test_similar_documents_cut_and_lengthened(spark):
     rows, want = [], {}
     for k, (n, m) in enumerate([(200, 180), (200, 165), (1000, 900), (1000, 820)] * 6):
