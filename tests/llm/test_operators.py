@@ -614,6 +614,58 @@ def test_language_model_trains_to_the_last_token(monkeypatch):
     assert sorted(np.concatenate(seen)) == sorted(np.concatenate(texts))
 
 
+def test_language_model_words_of_odd_texts():
+    import pyarrow as pa
+
+    texts = [None, "", " \t\x0b\n", "A b\x0cÄ  a\r", "x\x1cy\xa0z", " 🙂\x00q ", "end"]
+    plain = [re.findall(b"[^ \t\n\x0b\f\r]+", (t or "").encode().lower()) for t in texts]
+    bad = pa.StringArray.from_buffers(1, pa.array([0, 5], pa.int32()).buffers()[1], pa.py_buffer(b"a\xff B "))
+    for column, of in ((pa.array(["skipped", *texts]).slice(1), plain), (bad, [["a\ufffd".encode(), b"b"]])):
+        words_, own = lm.split(column)
+        assert [w.encode() for w in words_.to_pylist()] == [w for t in of for w in t] and own.tolist() == [len(t) for t in of]
+    batch = pa.RecordBatch.from_arrays([pa.array(["skipped", *texts])], ["text"])
+    counted = Counter()
+    for part in lm.counts_of([batch, batch.slice(3)]):
+        for w, n in zip(part["word"].to_pylist(), part["n"].to_pylist(), strict=True):
+            counted[w.encode()] += n
+    assert counted == Counter([w for t in plain + plain[2:] for w in t] + [b"skipped"])
+
+
+def test_language_model_long_texts_take_few_windows(monkeypatch):
+    """A window is longer where few texts are left; scores are those of plain steps."""
+    net, r, calls, plain = lm.Gru(60, np.arange(60, 0, -1).astype(float), 50, 10), np.random.default_rng(2), [], lm.Gru.log_probs
+    net.wc += r.normal(0, 0.3, net.wc.shape)
+    net.wi += r.normal(0, 0.3, net.wi.shape)
+    texts = [r.integers(0, 62, n) for n in (1, 20_000, 300)]
+    monkeypatch.setattr(lm.Gru, "log_probs", lambda self, h, y: calls.append(len(y)) or plain(self, h, y))
+    found = lm.log_likelihoods(net, texts)
+    assert sum(calls) == sum(map(len, texts)) and len(calls) <= 4
+    for k in (0, 2):
+        h, states, last = np.zeros((1, lm.HIDDEN), np.float32), [], len(net.emb) - 1
+        for s in texts[k]:
+            h, _ = net.step(net.gates()[[last]], h)
+            states.append(h[0])
+            last = s
+        assert math.isclose(plain(net, np.array(states), texts[k]).sum(), found[k], rel_tol=1e-4)
+
+
+def test_language_model_rare_words_are_shuffled_once(docs):
+    plan = lm.score(docs)._jdf.queryExecution().executedPlan().toString()
+    assert "explode(rest" in plan and not re.search(r"hashpartitioning\(row#\d+L?, word#", plan)
+
+
+def test_language_model_softmax_of_large_weights():
+    """Scores that exponents cannot hold as they are."""
+    net = lm.Gru(60, np.ones(60), 5, 5)
+    net.wc += 40
+    net.wi[2] -= 60
+    h, y = np.ones((62, lm.HIDDEN), np.float32), np.arange(62)
+    h[::2] *= -1
+    a, b = net.log_probs(h, y), net.log_probs(h[::-1], y)
+    assert np.isfinite(a).all() and math.isclose(np.exp(np.where(h[:, 0] > 0, a, b).astype(float)).sum(), 1, rel_tol=1e-4)
+    assert math.isclose(net.output_gradient(h, y, [np.zeros_like(p) for p in net.learned()])[0], -a.sum(), rel_tol=1e-4)
+
+
 def test_language_model_learns():
     r = random.Random(0)
     texts = [np.array([2 + (k + i) % 10 for k in range(r.randint(5, 30))] + [1]) for i in range(300)]
