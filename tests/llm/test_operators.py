@@ -484,6 +484,33 @@ def test_packing(docs, texts):
     assert packing.pack(docs.limit(0)).count() == 0
 
 
+def test_packing_chunks(monkeypatch):
+    """Chunks of letters and marks need no pattern; all have the ids of the whole tokenizer, with memos that are full too."""
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(packing.tokenizer_path())
+    marks = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+    words_ = ["word", "Word", "WORD", "ÇA", "été", "naïve", "ß", "×", "a×b", "a÷", "don't", "DON'T", "x's", "rock'n'roll", "'s", "s'", "a<|endoftext|>", "a<|", "<|endoftext|>", "42", "a1", "1a", "ª", "µ", "ŒUVRE", "ﬁn", "İst", "a\u0301", "K", "日本", "🙂", "a🙂", "re-do", "_"]
+    texts = [w + tail for w in words_ for tail in ["", *marks, "!!", "'s", "''", "$$$", ".%%%", ",'", "<<", "<|", "|>", "»", "é!", "!é"]]
+    texts += [" ".join(texts), *marks]
+    for memo in (packing.MEMO, 3):
+        monkeypatch.setattr(packing, "MEMO", memo)
+        packing._tokenizer.clear()
+        for _ in range(2):
+            for t, raw in zip(texts, packing.encode_bytes([t.encode() for t in texts], "word_bpe_49k.json"), strict=True):
+                assert np.frombuffer(raw, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids, t
+    matched = []
+
+    class Counted:
+        fullmatch = staticmethod(lambda s, plain=packing.PLAIN: matched.append(s) or plain.fullmatch(s))
+
+    monkeypatch.setattr(packing, "PLAIN", Counted)
+    packing._tokenizer.clear()
+    packing.encode_bytes([b"Plain words, with marks!! and $$$ or l'eau; a1"], "word_bpe_49k.json")
+    assert matched == ["$$$", "l'eau;", "a1"]
+    packing._tokenizer.clear()
+
+
 @pytest.mark.parametrize("seed", range(6))
 def test_packing_plan(seed):
     r = random.Random(seed)

@@ -15,6 +15,7 @@ packed each.  An empty table gives an empty result.
 from __future__ import annotations
 
 import re
+import struct
 import zlib
 from bisect import bisect_left, insort
 from collections import defaultdict
@@ -34,13 +35,13 @@ PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 MEMO = 200_000
 BUCKET_ROWS = 2_000
 
-_tokenizer: dict[str, object] = {}
-_chunks: dict[bytes, bytes] = {}
-_runs: dict[str, bytes] = {}
+_tokenizer: dict[str, dict[bytes, bytes]] = {}
 #: The tokenizer file's own pre-token pattern.
 PRE_TOKENS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Texts of these characters are already in normal form C and have one-to-one lower case.
 PLAIN = re.compile("[!-~À-ÿ]+")
+#: Bytes of which a run at a chunk's end is one pre-token; without `<`, as that may begin a control string.
+MARKS = bytes(c for c in range(33, 127) if not chr(c).isalnum() and c != ord("<"))
 
 
 def _visible_bytes() -> dict[int, str]:
@@ -56,20 +57,49 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+class _Memo(dict):
+    """What `make` gives for a key, kept for the first MEMO keys."""
+
+    def __init__(self, make):
+        self.make = make
+
+    def __missing__(self, key):
+        out = self.make(key)
+        if len(self) < MEMO:
+            self[key] = out
+        return out
+
+
 def _encoder(name: str):
+    """Ids of chunks between white space, by chunk."""
     if name not in _tokenizer:
         import regex
         from tokenizers import Tokenizer
 
         whole = Tokenizer.from_file(tokenizer_path(name))
-        for memo in (_tokenizer, _chunks, _runs):
-            memo.clear()
-        _tokenizer[name] = (whole, whole.model, regex.compile(PRE_TOKENS).findall, _visible_bytes())
-    return _tokenizer[name]
+        model, split, visible = whole.model, regex.compile(PRE_TOKENS).findall, _visible_bytes()
 
+        def packed(ids: list[int]) -> bytes:
+            return struct.pack(f"<{len(ids)}I", *ids)
 
-def _ids(ids) -> bytes:
-    return b"".join([i.to_bytes(4, "little") for i in ids])
+        def run(p: str) -> bytes:
+            return packed([t.id for t in model.tokenize(p if p.isascii() else p.translate(visible))])
+
+        runs = _Memo(run)
+
+        def chunk(w: bytes) -> bytes:
+            body = w.rstrip(MARKS)
+            s = body.decode("utf-8", "replace")
+            if body.isalpha() or s.isalpha() and PLAIN.fullmatch(s):  # letters, or letters and a run of marks
+                return runs[s.lower()] if len(body) == len(w) else runs[s.lower()] + runs[w[len(body) :].decode()]
+            s = w.decode("utf-8", "replace")
+            if "<|" in s or not PLAIN.fullmatch(s):
+                return packed(whole.encode(s, add_special_tokens=False).ids)
+            return b"".join([runs[p] for p in split(s.lower())])
+
+        _tokenizer.clear()
+        _tokenizer[name] = _Memo(chunk)
+    return _tokenizer[name]
 
 
 def encode_bytes(texts: list[bytes | None], name: str) -> list[bytes]:
@@ -77,28 +107,12 @@ def encode_bytes(texts: list[bytes | None], name: str) -> list[bytes]:
 
     This tokenizer's pre-tokenizer never joins across white space, so a text's ids are those of
     its chunks between white space, and a chunk met before is looked up.  A new chunk of plain
-    characters is split as the pre-tokenizer would, so that only its new letter runs need merges;
-    any other chunk goes through the whole tokenizer.
+    characters is split as the pre-tokenizer would, so that only its new letter runs need merges,
+    and without a pattern if it has only letters and then marks; any other chunk goes through the
+    whole tokenizer.
     """
-    whole, model, split, visible = _encoder(name)
-
-    def run(p: str) -> bytes:
-        out = _ids([t.id for t in model.tokenize(p.translate(visible))])
-        if len(_runs) < MEMO:
-            _runs[p] = out
-        return out
-
-    def chunk(w: bytes) -> bytes:
-        s = w.decode("utf-8", "replace")
-        if "<|" in s or not PLAIN.fullmatch(s):
-            out = _ids(whole.encode(s, add_special_tokens=False).ids)
-        else:
-            out = b"".join([_runs.get(p) or run(p) for p in split(s.lower())])
-        if len(_chunks) < MEMO:
-            _chunks[w] = out
-        return out
-
-    return [b"".join([_chunks[w] if w in _chunks else chunk(w) for w in (text or b"").split()]) for text in texts]
+    of = _encoder(name).__getitem__
+    return [b"".join(map(of, (text or b"").split())) for text in texts]
 
 
 def pieces_of(batches, name: str, capacity: int):
