@@ -7,11 +7,13 @@ import re
 import time
 import zlib
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import numpy as np
 import pytest
 
 from typedcom.llm import chat, embeddings, langid, licenses, lm, mixing, packing, pii, quality, queries, simhash
+from typedcom.plans import durable
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, n long, size long, key long, fp long, bucket string"
 
@@ -619,6 +621,31 @@ def test_language_model_rounds_average_by_tokens(spark):
     assert lm.round_of(net, words_, docs.select("text").limit(0)) is net
 
 
+def test_language_model_networks_are_averaged_without_tables(spark, monkeypatch):
+    """A round writes no file, which would cost a process of the executor each; in groups of any size the average is the same."""
+    docs = spark.createDataFrame([(words(30, 9000 + i),) for i in range(60)], "text string").repartition(5)
+    kept = lambda: sorted(p for p in Path(durable.own_folder(spark).removeprefix("file:")).rglob("*.parquet"))
+    vocabulary, before, found = words(30, 9000).split()[:10], kept(), []
+    for fan in (64, 2):
+        monkeypatch.setattr(lm, "FAN", fan)
+        found.append(lm.round_of(lm.Gru(10, np.full(10, 500.0), 1, 300), vocabulary, docs).packed())
+    assert kept() == before
+    assert np.allclose(*found, atol=1e-5) and not np.allclose(found[0], lm.Gru(10, np.full(10, 500.0), 1, 300).packed(), atol=1e-3)
+
+
+def test_language_model_counts_sum_after_the_shuffle(spark, docs, monkeypatch):
+    """Sums of words follow their shuffle, so no task of the workers that count holds a table of words in the JVM too; counts are those of all training words."""
+    plans, plain = [], lm.cut
+    monkeypatch.setattr(lm, "cut", lambda df, tag: plans.append((tag, df._jdf.queryExecution().executedPlan().toString())) or plain(df, tag))
+    counts, *_ = lm.fit(docs)
+    plan = dict(plans)["counts"]
+    assert plan.count("Exchange") == 1 and plan.index("HashAggregate") < plan.index("Exchange") < plan.index("MapInArrow")
+    assert "HashAggregate" not in plan[plan.index("Exchange") :]
+    learn = docs.where(~lm.held_out(docs["doc_id"])).collect()
+    ascii_lower = lambda t: "".join(c.lower() if "A" <= c <= "Z" else c for c in t)
+    assert {r["word"]: r["n"] for r in counts.collect()} == Counter(w for r in learn for w in re.findall(r"[^ \t\n\x0b\f\r]+", ascii_lower(r["text"] or "")))
+
+
 def test_language_model_trains_on_every_text(spark, monkeypatch):
     rows = [(i, f"text{i} {words(20, 7000 + i)}") for i in range(300)] + [(None, "text without an id")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")

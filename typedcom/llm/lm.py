@@ -426,15 +426,15 @@ def averaged(pdf):
 def round_of(net: Gru, words: list[str], texts: DataFrame) -> Gru:
     """One round: every part of the texts trains, then the networks are averaged, FAN at a time."""
     sent = texts.sparkSession.sparkContext.broadcast((net, words))
-    made = cut(texts.mapInArrow(task("typedcom.llm.lm:trained_on", sent), NETWORK), "networks")
-    n = made.agg(F.count(F.lit(1)).alias("n"), F.max("part").alias("top")).first()
-    width = (n["top"] or 0) + 1
-    while n["n"] and width > 1:
-        made = cut(made.withColumn("part", F.floor(F.col("part") / FAN)).groupBy("part").applyInPandas(task("typedcom.llm.lm:averaged"), NETWORK), "networks")
-        width = -(-width // FAN)
-    row = made.first()  # one row is left
-    if row is not None:
-        net.unpack(np.frombuffer(row["weights"], "<f8"))
+    made, width, parts = texts.mapInArrow(task("typedcom.llm.lm:trained_on", sent), NETWORK), FAN, texts.rdd.getNumPartitions()
+    while True:  # by shuffles: a network is a single row, for which a file of a table costs a process or more
+        made = made.groupBy(F.floor(F.col("part") / width)).applyInPandas(task("typedcom.llm.lm:averaged"), NETWORK)
+        if width >= parts:
+            break
+        width *= FAN
+    left = made.toPandas()  # one row, or none without texts
+    if len(left):
+        net.unpack(np.frombuffer(averaged(left)["weights"][0], "<f8"))
     sent.unpersist()
     return net
 
@@ -527,7 +527,9 @@ def fit(docs: DataFrame):
     """Counts of all training words, then the model: (counts table, the head's words and counts, network, totals)."""
     learn = docs.where(~held_out(F.col("doc_id")))
     texts = learn.select("text")
-    counts = cut(texts.mapInArrow(task("typedcom.llm.lm:counts_of"), "word string, n long").groupBy("word").agg(F.sum("n").alias("n")), "counts")
+    # a worker's parts seldom share a word, so words are moved before they are summed: no task holds a second table of them
+    parts = texts.mapInArrow(task("typedcom.llm.lm:counts_of"), "word string, n long").repartition("word")
+    counts = cut(parts.groupBy("word").agg(F.sum("n").alias("n")), "counts")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v")).first()
     ends = learn.count()
     # the head: all words above the least count that leaves at most HEAD of them, from a histogram of a few thousand classes
