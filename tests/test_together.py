@@ -8,7 +8,9 @@ import pytest
 
 from typedcom.functions import measures as ms
 from typedcom.model import TypedGraph
+from typedcom.operators import search as se
 from typedcom.plans.together import together
+from typedcom.rules import RuleSet
 
 
 def graph(spark, labels, edges):
@@ -48,3 +50,13 @@ def test_similarity_of_a_graph_without_edges(spark):
     g = graph(spark, {1: "A", 2: "A", 3: "B"}, [])
     found = spark.createDataFrame([(1, v, x) for v, x in ((1, "A"), (2, "A"), (3, "B"))], "community_id long, id long, label string")
     assert [tuple(r) for r in ms.community_similarity(g, found).collect()] == [(1, "A", 0.0, 1)]
+
+
+def test_searches_share_a_reader(spark):
+    """One table of typed degrees for searches by different rules on the same labels; it is still there after them."""
+    g = graph(spark, dict.fromkeys(range(1, 10), "A"), [(1, 2), (1, 3), (2, 3), (4, 5), (5, 6), (4, 6), (6, 7), (8, 9)])
+    q = g.vertices.selectExpr("id AS query_id", "id AS q")
+    read = se.Reader(g, RuleSet.core(1, "A"))
+    both = together([lambda k=k: {r["q"]: r["size"] for r in se.search_local_indexed(g, RuleSet.core(k, "A"), q, send_below=0, read=read).collect()} for k in (1, 2)])
+    assert both == [dict.fromkeys(range(1, 10), 2), {v: 3 if v < 7 else 0 for v in range(1, 10)}]
+    assert read.counts.count() == 9
