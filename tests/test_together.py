@@ -60,3 +60,12 @@ def test_searches_share_a_reader(spark):
     both = together([lambda k=k: {r["q"]: r["size"] for r in se.search_local_indexed(g, RuleSet.core(k, "A"), q, send_below=0, read=read).collect()} for k in (1, 2)])
     assert both == [dict.fromkeys(range(1, 10), 2), {v: 3 if v < 7 else 0 for v in range(1, 10)}]
     assert read.counts.count() == 9
+
+
+def test_mined_sets_are_detected_and_searched_together(spark, sf, monkeypatch):
+    from typedcom.registry import spark_queries as sq
+
+    parts = []
+    monkeypatch.setattr(sq, "together", lambda calls: parts.append(len(calls)) or together(calls))
+    row = sq.f1_summary_search(spark, sf).first()
+    assert len(parts) == 2 and parts[0] == parts[1] > 1 and 0 < row["min_f1"] <= row["max_f1"] <= 1
