@@ -8,6 +8,8 @@ import pytest
 
 from typedcom.functions import measures as ms
 from typedcom.model import TypedGraph
+from typedcom.operators import baselines as bl
+from typedcom.operators import kernels
 from typedcom.operators import search as se
 from typedcom.plans.together import together
 from typedcom.rules import RuleSet
@@ -69,3 +71,33 @@ def test_mined_sets_are_detected_and_searched_together(spark, sf, monkeypatch):
     monkeypatch.setattr(sq, "together", lambda calls: parts.append(len(calls)) or together(calls))
     row = sq.f1_summary_search(spark, sf).first()
     assert len(parts) == 2 and parts[0] == parts[1] > 1 and 0 < row["min_f1"] <= row["max_f1"] <= 1
+
+
+@pytest.mark.parametrize("few", [True, False])
+def test_cores_and_their_components(spark, few):
+    """In one task, or set at a time: as peeling each core from the start gives them."""
+    r = random.Random(7)
+    edges = sorted({tuple(sorted(r.sample(range(1 + b, 19 + b), 2))) for b in (0, 20) for _ in range(60 + b)} | {(41, 42), (42, 43), (18, 21)})
+    g = graph(spark, dict.fromkeys(range(1, 46), "A"), edges)
+    below = {} if few else {"finish_below": 0}
+    cores = bl.core_numbers(g, **below)
+    have, parts = {x["id"]: x["d"] for x in cores.collect()}, bl.core_components(g, cores, *([] if few else [0]))
+    want = dict.fromkeys(range(1, 46), 0)
+    for k in range(1, 45):
+        left = [v for v, n in kernels.peel(kernels.Graph.of(dict.fromkeys(want, "A"), edges, [("A", "A", k)])).items() if n == kernels.INF]
+        want |= dict.fromkeys(left, k)
+    assert have == want and [k for k, _ in parts] == list(range(max(want.values()), 0, -1))
+    for k, c in parts:
+        inside = {v for v, n in want.items() if n >= k}
+        ids = kernels.component_ids(kernels.Graph.of(dict.fromkeys(want, "A"), edges, [], {"A"}), inside)
+        assert sorted((x["id"], x["component_id"]) for x in c.collect()) == sorted(ids.items())
+
+
+def test_an_edge_is_joined_in_one_core_only(spark, monkeypatch):
+    """Cores are neither peeled one by one nor joined from all their edges."""
+    g = graph(spark, dict.fromkeys(range(1, 8), "A"), [(a, b) for a in range(1, 6) for b in range(a + 1, 6)] + [(5, 6), (6, 7)])
+    monkeypatch.setattr(bl, "detect_frontier", None)
+    read = []
+    monkeypatch.setattr(bl, "components", lambda e, *ends, own=bl.components: read.append(e.count()) or own(e, *ends))
+    parts = bl.core_components(g, bl.core_numbers(g), 0)
+    assert {k: c.count() for k, c in parts} == {4: 5, 3: 5, 2: 5, 1: 7} and read == [10, 2]
