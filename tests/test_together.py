@@ -101,3 +101,16 @@ def test_an_edge_is_joined_in_one_core_only(spark, monkeypatch):
     monkeypatch.setattr(bl, "components", lambda e, *ends, own=bl.components: read.append(e.count()) or own(e, *ends))
     parts = bl.core_components(g, bl.core_numbers(g), 0)
     assert {k: c.count() for k, c in parts} == {4: 5, 3: 5, 2: 5, 1: 7} and read == [10, 2]
+
+
+def test_batches_of_a_stream_are_joined_in_the_session_of_the_queries(spark, tmp_path, monkeypatch):
+    from typedcom.streaming import stream as st
+
+    g = graph(spark, dict.fromkeys(range(1, 5), "A"), [(1, 2), (1, 3), (2, 3)])
+    spark.createDataFrame([("del", 1, 3), ("add", 3, 4)], "op string, src long, dst long").coalesce(1).write.parquet(str(tmp_path / "in"))
+    adaptive, seen, update = [], [], st.update_searches
+    monkeypatch.setattr(st, "update_searches", lambda g, s, kept, changes: adaptive.append(changes.sparkSession.conf.get("spark.sql.adaptive.enabled")) or update(g, s, kept, changes))
+    q = g.vertices.selectExpr("id AS query_id", "id AS q")
+    stream = spark.readStream.schema("op string, src long, dst long").parquet(str(tmp_path / "in"))
+    st.stream_search(stream, g, RuleSet.core(1, "A"), q, lambda df, i: seen.append(sorted((r["q"], r["size"]) for r in df.collect())), str(tmp_path / "cp")).awaitTermination()
+    assert seen == [[(1, 2), (2, 2), (3, 2), (4, 2)]] and adaptive == ["true"]

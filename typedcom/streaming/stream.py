@@ -12,7 +12,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from ..model import TypedGraph, vertex_id
 from ..operators.dynamic import GraphStore
 from ..operators.search import open_searches, update_searches
-from ..plans.durable import drop, own_folder
+from ..plans.durable import cut, drop, own_folder
 from ..rules import RuleSet
 from ..sources.builders import event_keys
 
@@ -104,13 +104,16 @@ def stream_search(changes: DataFrame, g: TypedGraph, s: RuleSet, queries: DataFr
     Searches are opened once, on the graph that is given; a batch takes up the stored states of those
     queries that watch an end of a change.  A batch that is replayed after a failure has the same id,
     so a sink keyed by id is idempotent; an application that starts again gives the graph as of its
-    checkpoint.
+    checkpoint.  A batch comes in a session of the stream's, which plans without adaptive execution; it
+    is written once and read in the session of the queries, where all joins with the graph are planned.
     """
     store = GraphStore(g)
     kept = [open_searches(store.g, s, queries)]
 
     def each(batch: DataFrame, batch_id: int) -> None:
-        now, real = store.apply(batch.select("op", "src", "dst"))
+        came = cut(batch.select("op", "src", "dst"), "batch")
+        now, real = store.apply(queries.sparkSession.read.schema(came.schema).parquet(came._typedcom_path))
+        drop(came)
         new = update_searches(now, s, kept[0], real)
         sink(new.drop("state", "watch", "wait").withColumn("batch_id", F.lit(batch_id)), batch_id)
         drop(kept[0])
